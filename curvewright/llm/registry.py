@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, packing
+from curvewright.llm import bytebpe, packing, quality, simhash
 
 
 def queries():
     return {
         "op2_byte_bpe": bytebpe.op2_byte_bpe,
         "op5_packing": packing.op5_packing,
+        "op7_simhash": simhash.op7_simhash,
+        "op10_quality_rules": quality.op10_quality_rules,
     }
 
 
