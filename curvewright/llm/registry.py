@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, packing, quality, simhash
+from curvewright.llm import bytebpe, packing, quality, simhash, urlfilter
 
 
 def queries():
     return {
+        "op1_url_filter": urlfilter.op1_url_filter,
         "op2_byte_bpe": bytebpe.op2_byte_bpe,
         "op5_packing": packing.op5_packing,
         "op7_simhash": simhash.op7_simhash,
@@ -15,4 +16,4 @@ def queries():
 
 
 def oracle_sql():
-    return {}
+    return {"op1_url_filter": urlfilter.OP1_SQL}
