@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, packing, quality, simhash, urlfilter
+from curvewright.llm import bytebpe, media, packing, quality, simhash, urlfilter
 
 
 def queries():
@@ -11,6 +11,7 @@ def queries():
         "op2_byte_bpe": bytebpe.op2_byte_bpe,
         "op5_packing": packing.op5_packing,
         "op7_simhash": simhash.op7_simhash,
+        "op8_media": media.op8_media,
         "op10_quality_rules": quality.op10_quality_rules,
     }
 
