@@ -19,6 +19,7 @@ as documents of their own; every token is in exactly one piece.
 
 from __future__ import annotations
 
+import re
 from functools import lru_cache
 from itertools import chain
 
@@ -32,40 +33,69 @@ from curvewright.session import ship
 
 #: Texts of these characters alone are in composed form and lower-case one to one.
 PLAIN = "\\t\\n\\r\\x20-\\x7e\\xa1-\\xff"
-CACHE_ENTRIES = 300_000
+CACHE_ENTRIES = 400_000
+
+
+class Chunks(dict):
+    """Ids of runs without white space, encoded when first met; the least recent half goes when it is full."""
+
+    def __init__(self, encode, entries: int):
+        super().__init__()
+        self.encode, self.entries = encode, entries
+
+    def __missing__(self, chunk: str) -> tuple:
+        if chunk[-1] in ".,!?" and chunk[-2:-1].isalpha():  # one mark after a letter is a pre-token of its own
+            return self[chunk[:-1]] + self[chunk[-1]]
+        if len(self) >= self.entries:
+            for old in list(self)[: self.entries // 2]:
+                del self[old]
+        ids = self[chunk] = self.encode(chunk)
+        return ids
 
 
 class Words:
-    """The word-level BPE of a tokenizer file, with a bounded memory of words already encoded."""
+    """The word-level BPE of a tokenizer file.
+
+    No pre-token of its pattern reaches over white space, so each run without white space is encoded on its
+    own, once, through a bounded memory. Its merges are the vocabulary's ranks if the mark of a word's end is
+    one more byte (0xff, which no text has): that merge comes first, as all its results have the lowest ranks.
+    Texts with other than plain characters go through the tokenizer itself.
+    """
 
     def __init__(self, path: str):
         import json
 
         import regex
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.full = Tokenizer.from_file(path)
         self.full.encode_special_tokens = True
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        self.split = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
-        self.odd = regex.compile(f"[^{PLAIN}]").search
-        self.known: dict[str, tuple] = {}
-
-    def many(self, texts: list[str]) -> list[np.ndarray]:
-        known, split = self.known, self.split
-        if len(known) > CACHE_ENTRIES:
-            known.clear()
-        words = [None if self.odd(t) else split(t.lower()) for t in texts]
-        fresh = list(set(chain.from_iterable(w for w in words if w)) - known.keys())
-        for at in range(0, len(fresh), 2000):
-            part = fresh[at : at + 2000]
-            known.update(zip(part, (tuple(e.ids) for e in self.full.encode_batch_fast(part, add_special_tokens=False))))
-        get = known.__getitem__
-        return [
-            np.array(self.full.encode(t, add_special_tokens=False).ids, dtype="<u4") if w is None else np.fromiter(chain.from_iterable(map(get, w)), dtype="<u4")
-            for t, w in zip(texts, words)
-        ]
+        split = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
+        unusual = re.compile(f"[^{PLAIN}]").search
+        self.odd = lambda text: any(c in text for c in "\x1c\x1d\x1e\x1f") if text.isascii() else unusual(text)
+        suffix = spec["model"]["end_of_word_suffix"]
+        byte = byte_of_letter()
+        ranks = {}
+        for token, rank in spec["model"]["vocab"].items():
+            ends = token.endswith(suffix) and token != suffix
+            ranks[bytes(map(byte.__getitem__, token.removesuffix(suffix) if ends else token)) + b"\xff" * ends] = rank
+        piece = tiktoken.Encoding("words", pat_str=r"[\s\S]+", mergeable_ranks=ranks, special_tokens={})._core_bpe.encode_single_piece
+        self.known = Chunks(lambda chunk: tuple(chain.from_iterable(piece(w.encode() + b"\xff") for w in split(chunk))), CACHE_ENTRIES)
+
+    def ids(self, text: str) -> np.ndarray:
+        if self.odd(text):
+            return np.array(self.full.encode(text, add_special_tokens=False).ids, dtype="<u4")
+        return np.fromiter(chain.from_iterable(map(self.known.__getitem__, text.lower().split())), dtype="<u4")
+
+
+def byte_of_letter() -> dict[str, int]:
+    """Byte-level vocabularies write each byte as one printable letter; those without one follow from U+0100."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {chr(b): b for b in shown} | {chr(256 + n): b for n, b in enumerate(hidden)}
 
 
 @lru_cache(maxsize=2)
@@ -269,11 +299,10 @@ def pack(
         for batch in batches:
             key_type = batch.column(0).type
             keys, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for lo in range(0, len(texts), 256):
-                for doc, ids in zip(keys[lo : lo + 256], book.many([t or "" for t in texts[lo : lo + 256]])):
-                    ids = np.concatenate([ids, end])
-                    held.append(Piece(doc, ids, 0, len(ids)))
-                    tokens += len(ids)
+            for doc, text in zip(keys, texts):
+                ids = np.concatenate([book.ids(text or ""), end])
+                held.append(Piece(doc, ids, 0, len(ids)))
+                tokens += len(ids)
                 if tokens >= window_tokens:
                     packer.window(held)
                     held, tokens = [], 0
