@@ -40,7 +40,7 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     can reach, so a lost executor costs a re-read and never a recomputation.
     """
     path = scratch_path(df.sparkSession, label)
-    df.write.mode("overwrite").parquet(path)
+    df.write.mode("overwrite").option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
