@@ -17,6 +17,6 @@ def utf8(column: pa.Array) -> list[bytes]:
     return [b"" if v is None else v for v in column.cast(pa.binary()).to_pylist()]
 
 
-def fold(doc_id: str, modulus: int):
-    """The cross-validation fold of a row: crc32 of its key as text."""
-    return F.crc32(F.col(doc_id).cast("string")) % modulus
+def fold(key, modulus: int):
+    """The cross-validation fold of a row: crc32 of its key column as text."""
+    return F.crc32(key.cast("string")) % modulus

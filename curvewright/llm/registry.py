@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, media, packing, quality, simhash, urlfilter
+from curvewright.llm import bytebpe, media, ngramlm, packing, quality, simhash, urlfilter
 
 
 def queries():
@@ -12,6 +12,7 @@ def queries():
         "op5_packing": packing.op5_packing,
         "op7_simhash": simhash.op7_simhash,
         "op8_media": media.op8_media,
+        "op9_deleted_interpolation": ngramlm.op9_deleted_interpolation,
         "op10_quality_rules": quality.op10_quality_rules,
     }
 
