@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, media, ngramlm, packing, quality, simhash, urlfilter
+from curvewright.llm import bytebpe, media, ngramlm, packing, quality, simhash, suffixdedup, urlfilter
 
 
 def queries():
     return {
         "op1_url_filter": urlfilter.op1_url_filter,
         "op2_byte_bpe": bytebpe.op2_byte_bpe,
+        "op3_suffix_array_dedup": suffixdedup.op3_suffix_array_dedup,
         "op5_packing": packing.op5_packing,
         "op7_simhash": simhash.op7_simhash,
         "op8_media": media.op8_media,
