@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, media, ngramlm, packing, quality, simhash, suffixdedup, urlfilter
+from curvewright.llm import bytebpe, language, media, ngramlm, packing, quality, simhash, suffixdedup, urlfilter
 
 
 def queries():
@@ -11,6 +11,7 @@ def queries():
         "op2_byte_bpe": bytebpe.op2_byte_bpe,
         "op3_suffix_array_dedup": suffixdedup.op3_suffix_array_dedup,
         "op5_packing": packing.op5_packing,
+        "op6_language_id": language.op6_language_id,
         "op7_simhash": simhash.op7_simhash,
         "op8_media": media.op8_media,
         "op9_deleted_interpolation": ngramlm.op9_deleted_interpolation,
