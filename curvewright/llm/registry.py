@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from curvewright.llm import bytebpe, language, media, ngramlm, packing, quality, simhash, suffixdedup, urlfilter
+from curvewright.llm import bytebpe, language, media, ngramlm, packing, paragraphs, quality, simhash, suffixdedup, urlfilter
 
 
 def queries():
@@ -10,6 +10,7 @@ def queries():
         "op1_url_filter": urlfilter.op1_url_filter,
         "op2_byte_bpe": bytebpe.op2_byte_bpe,
         "op3_suffix_array_dedup": suffixdedup.op3_suffix_array_dedup,
+        "op4_paragraph_minhash": paragraphs.op4_paragraph_minhash,
         "op5_packing": packing.op5_packing,
         "op6_language_id": language.op6_language_id,
         "op7_simhash": simhash.op7_simhash,
