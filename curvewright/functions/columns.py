@@ -86,10 +86,20 @@ def h1_value(x, y, n: int) -> Column:
     row = [F.element_at(F.array(F.lit(0), F.lit(1), F.lit(3), F.lit(2)), (digit(b) + 1).cast("int")) for b in range(n - 1, -1, -1)]
     arr = F.array(*row)
     for i in range(1, n):
-        arr = F.transform(F.array(arr), lambda a, i=i: F.transform(a, lambda d, j: F.when(j < i, d).when((F.element_at(a, i) == 0) & (d % 2 == 1), 4 - d).when((F.element_at(a, i) == 3) & (d % 2 == 0), 2 - d).otherwise(d)))[0]
+        arr = F.element_at(F.transform(F.array(arr), _exchanged(i)), 1)
     return F.aggregate(arr, F.lit(0).cast("long"), lambda v, d: v * 4 + d)
 
 
+def _exchanged(i: int):
+    return lambda a: F.transform(a, _exchange(a, i))
+
+
+def _exchange(a: Column, i: int):
+    """Digits after the ``i``-th as it exchanges them: a 0 swaps 1 and 3, a 3 swaps 0 and 2."""
+    head = F.element_at(a, F.lit(i))
+    return lambda d, j: F.when(j < i, d).when((head == 0) & (d % 2 == 1), 4 - d).when((head == 3) & (d % 2 == 0), 2 - d).otherwise(d)
+
+
 def _fold(df: DataFrame, source: str, name: str, spec: CurveSpec, out: np.ndarray, nxt: np.ndarray) -> DataFrame:
     """Runs a machine over the digits of column ``source``: one projection for each level."""
     m = spec.machine

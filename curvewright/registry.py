@@ -2,20 +2,256 @@
 
 from __future__ import annotations
 
-FLAGSHIP = "part_by_size"
+from pyspark.sql import functions as F
 
+from curvewright.functions import grid, tablefunctions
+from curvewright.functions.columns import arrow_value, decode, encode, h1_value, r_value, successor, value_column, wide_value, z_value
+from curvewright.functions.curves import CurveSpec
+from curvewright.operators import layout, measures, nearest
+from curvewright.operators.relational import SHARED_SQL, run_shared
+from curvewright.plans import ranges, sqltwin
+from curvewright.session import load
+from curvewright.sources.grid_source import read_grid, roundtrip
+from curvewright.streaming import curvestream
 
-def part_by_size(spark, sf_dir):
-    from pyspark.sql import functions as F
+FLAGSHIP = "range_query_h_li2"
+KINDS = ("z", "r", "h")
 
-    from curvewright.session import load
+#: Boxes of the registered workloads, by binding.
+BOXES = {
+    "li2": [(1, (5, 2), (20, 7)), (2, (0, 0), (49, 3)), (3, (30, 8), (33, 10)), (4, (25, 5), (25, 5))],
+    "li3": [(1, (5, 2, 1), (20, 7, 6))],
+    "or2": [(1, (10, 5), (30, 20)), (2, (0, 30), (63, 31)), (3, (40, 40), (47, 47)), (4, (60, 62), (63, 63))],
+    "pa2": [(1, (10, 10), (30, 60)), (2, (1, 0), (50, 9)), (3, (40, 90), (45, 99))],
+    "ev2": [(1, (100, 20), (300, 80)), (2, (0, 0), (719, 10)), (3, (500, 100), (520, 140))],
+}
+KEYS = {"li2": ["l_orderkey", "l_linenumber"], "li3": ["l_orderkey", "l_linenumber"], "li4": ["l_orderkey", "l_linenumber"], "or2": ["o_orderkey"], "pa2": ["p_partkey"], "ev2": ["event_id"], "cu2": ["c_custkey"], "su2": ["s_suppkey"]}
 
-    return load(spark, sf_dir, "part", "p_size").groupBy("p_size").agg(F.count("*").alias("n"))
+
+def _coded(spark, sf_dir, name, kind, policy="default"):
+    df, n, cols = grid.bound(spark, sf_dir, name)
+    spec = CurveSpec(kind, n, len(cols), policy)
+    return encode(df, cols, spec, "v"), spec, cols
+
+
+def _stored(spark, sf_dir, name, kind):
+    """The binding as a store in curve order: intervals then reach the scan, where on a computed value they would
+    repeat its expression."""
+    coded, spec, cols = _coded(spark, sf_dir, name, kind)
+    return layout.clustered(coded, "v", salt=KEYS[name]), spec, cols
+
+
+def _coded_sql(name, kind, policy="default"):
+    _, n, _, axes = grid.BINDINGS[name]
+    return sqltwin.rows_sql(grid.bound_sql(name), CurveSpec(kind, n, len(axes), policy))
+
+
+def build() -> tuple[dict, dict]:
+    q: dict = {}
+    sql: dict = {}
+
+    def add(name, run, twin=None):
+        q[name] = run
+        if twin:
+            sql[name] = twin
+
+    # encoders over the tables
+    for name in ("li2", "li3", "li4", "or2"):
+        for kind in KINDS:
+            add(f"{kind}_value_{name}", lambda s, d, name=name, kind=kind: _coded(s, d, name, kind)[0], _coded_sql(name, kind))
+    add("h_value_closed_form_li4", lambda s, d: _coded(s, d, "li4", "h", "closed_form")[0], _coded_sql("li4", "h", "closed_form"))
+    add("h_value_as_printed_li4", lambda s, d: _coded(s, d, "li4", "h", "as_printed")[0], _coded_sql("li4", "h", "as_printed"))
+
+    def direct(make, name):
+        def run(s, d):
+            df, n, cols = grid.bound(s, d, name)
+            return df.withColumn("v", make(cols, n))
+        return run
+
+    add("h1_value_li2", direct(lambda c, n: h1_value(c[0], c[1], n), "li2"), _coded_sql("li2", "h"))
+    add("h_value_fold_li2", direct(lambda c, n: value_column(c, CurveSpec("h", n, 2)), "li2"), _coded_sql("li2", "h"))
+    add("h_value_arrow_li4", direct(lambda c, n: arrow_value(CurveSpec("h", n, 4))(*c), "li4"), _coded_sql("li4", "h"))
+    add("z_value_expression_li3", direct(lambda c, n: z_value(c, n), "li3"), _coded_sql("li3", "z"))
+    add("r_value_expression_li3", direct(lambda c, n: r_value(c, n), "li3"), _coded_sql("li3", "r"))
+    add("h_value_wide_li4", direct(lambda c, n: F.conv(F.hex(wide_value(CurveSpec("h", n, 4))(*c)), 16, 10).cast("long"), "li4"), _coded_sql("li4", "h"))
+    add("h_value_em4", _embedding_values(4), None)
+    add("h_value_em5", _embedding_values(5), None)
+    for kind in KINDS:
+        def back(s, d, kind=kind):
+            coded, spec, cols = _coded(s, d, "li3", kind)
+            return decode(coded, "v", spec, ["d0", "d1", "d2"]).select("l_orderkey", "l_linenumber", "d0", "d1", "d2")
+        add(f"{kind}_inverse_roundtrip", back, f"SELECT l_orderkey, l_linenumber, c0 AS d0, c1 AS d1, c2 AS d2 FROM ({grid.bound_sql('li3')}) AS b")
+        spec = CurveSpec(kind, 3, 2)
+        add(f"curve_path_{kind}_n3", lambda s, d, spec=spec: measures.cells(s, spec), f"SELECT v, c0, c1 FROM ({sqltwin.grid_sql(spec)}) AS g")
+        add(f"successor_{kind}_n3", lambda s, d, spec=spec: successor(measures.cells(s, spec), ["c0", "c1"], spec, ["d0", "d1"]),
+            f"SELECT v, c0, c1, lead(c0) OVER (ORDER BY v) AS d0, lead(c1) OVER (ORDER BY v) AS d1 FROM ({sqltwin.grid_sql(spec)}) AS g")
+        add(f"predecessor_{kind}_n3", lambda s, d, spec=spec: successor(measures.cells(s, spec), ["c0", "c1"], spec, ["d0", "d1"], -1),
+            f"SELECT v, c0, c1, lag(c0) OVER (ORDER BY v) AS d0, lag(c1) OVER (ORDER BY v) AS d1 FROM ({sqltwin.grid_sql(spec)}) AS g")
+        add(f"grid_source_{kind}", lambda s, d, kind=kind: read_grid(s, kind, 4, 2), f"SELECT v, c0, c1 FROM ({sqltwin.grid_sql(CurveSpec(kind, 4, 2))}) AS g")
+        add(f"bits_{kind}_li2", lambda s, d, kind=kind: _bits(s, d, kind), f"SELECT l_orderkey, l_linenumber, lpad(bin(v), 12, '0') AS bits FROM ({_coded_sql('li2', kind)}) AS b")
+
+    # measures over complete grids
+    shapes = [(2, n, None) for n in (1, 2, 3)] + [(3, n, None) for n in (1, 2)] + [(4, 2, 3), (4, 3, 3)]
+    for kind in KINDS:
+        for k, n, side in shapes:
+            spec = CurveSpec(kind, n, k)
+            label = f"avg_clusters_{kind}_{k}d_n{n}" + ("_shape3" if side else "")
+            add(label, lambda s, d, spec=spec, side=side: measures.avg_clusters(s, spec, side), sqltwin.clusters_sql(spec, side, measures.num_queries(n, k, side)))
+        spec = CurveSpec(kind, 4, 2)
+        add(f"avg_clusters_{kind}_2d_n4", lambda s, d, spec=spec: measures.avg_clusters(s, spec), sqltwin.clusters_sql(spec, None, measures.num_queries(4, 2)))
+        spec = CurveSpec(kind, 2, 2)
+        add(f"avg_clusters_{kind}_enumerated", lambda s, d, spec=spec: measures.avg_clusters(s, spec, method="enumerate"), sqltwin.clusters_sql(spec, None, measures.num_queries(2, 2)))
+        for k, n in ((2, 1), (2, 2), (2, 3), (2, 4), (3, 1), (3, 2), (3, 3), (3, 4), (4, 1), (4, 2)):
+            spec = CurveSpec(kind, n, k)
+            add(f"avg_neighbor_{kind}_{k}d_n{n}", lambda s, d, spec=spec: measures.avg_max_neighbor_distance(s, spec), sqltwin.neighbors_sql(spec, spec.side // 2))
+        spec = CurveSpec(kind, 3, 3)
+        add(f"continuity_{kind}", lambda s, d, spec=spec: measures.continuity(s, spec),
+            f"WITH g AS (SELECT c0, c1, c2, lead(c0) OVER (ORDER BY v) AS d0, lead(c1) OVER (ORDER BY v) AS d1, lead(c2) OVER (ORDER BY v) AS d2 FROM ({sqltwin.grid_sql(spec)}) AS g), s AS (SELECT CAST(abs(c0-d0)+abs(c1-d1)+abs(c2-d2) AS BIGINT) AS d FROM g WHERE d0 IS NOT NULL) SELECT count(*) FILTER (WHERE d <> 1) AS jumps, max(d) AS longest FROM s")
+        add(f"sampled_clusters_{kind}", lambda s, d, kind=kind: measures.sampled_clusters(s, CurveSpec(kind, 6, 2), 2000))
+    spec = CurveSpec("h", 3, 2)
+    add("avg_clusters_h_border_n3", lambda s, d: measures.avg_clusters(s, CurveSpec("h", 3, 2), method="border"), sqltwin.clusters_sql(spec, None, measures.num_queries(3, 2)))
+    for k, n in ((5, 1), (5, 2)):
+        add(f"avg_clusters_h_{k}d_n{n}_shape2", lambda s, d, k=k, n=n: measures.avg_clusters(s, CurveSpec("h", n, k), 2), sqltwin.clusters_sql(CurveSpec("h", n, k), 2, measures.num_queries(n, k, 2)))
+    add("num_queries", lambda s, d: s.createDataFrame([(k, n, measures.num_queries(n, k)) for k in (2, 3) for n in (1, 2, 3, 4)], "k int, n int, q long"),
+        "SELECT CAST(k AS INTEGER) AS k, CAST(n AS INTEGER) AS n, CAST(pow((1 << n) * ((1 << n) + 1) // 2, k) AS BIGINT) AS q FROM (VALUES (2), (3)) AS a(k), (VALUES (1), (2), (3), (4)) AS b(n)")
+
+    # queries on stored points
+    for kind in KINDS:
+        for name in ("li2", "or2", "li3"):
+            q_, lo, hi = BOXES[name][0]
+            def box(s, d, kind=kind, name=name, lo=lo, hi=hi):
+                stored, spec, cols = _stored(s, d, name, kind)
+                return ranges.range_query(stored, spec, cols, lo, hi).select(*KEYS[name], *cols)
+            names = ", ".join(KEYS[name] + [f"c{j}" for j in range(len(lo))])
+            add(f"range_query_{kind}_{name}", box, f"SELECT {names} FROM ({grid.bound_sql(name)}) AS b WHERE {sqltwin.box_sql(lo, hi)}")
+        add(f"range_query_capped_{kind}_or2", lambda s, d, kind=kind: (lambda c: ranges.range_query(c[0], c[1], c[2], *BOXES["or2"][0][1:], max_ranges=4).select("o_orderkey"))(_stored(s, d, "or2", kind)),
+            f"SELECT o_orderkey FROM ({grid.bound_sql('or2')}) AS b WHERE {sqltwin.box_sql(*BOXES['or2'][0][1:])}")
+        for name in ("pa2", "ev2"):
+            add(f"range_batch_{kind}_{name}", lambda s, d, kind=kind, name=name: (lambda c: ranges.range_query_batch(c[0], c[1], BOXES[name]).select("qid", *KEYS[name]))(_coded(s, d, name, kind)),
+                f"SELECT CAST(qid AS INTEGER) AS qid, {KEYS[name][0]} FROM ({grid.bound_sql(name)}) AS b JOIN {sqltwin.boxes_sql(BOXES[name])} ON c0 BETWEEN a0 AND b0 AND c1 BETWEEN a1 AND b1")
+        add(f"range_runs_{kind}_or2", lambda s, d, kind=kind: (lambda c: layout.data_clusters(c[0], c[1], BOXES["or2"], "v", KEYS["or2"]))(_coded(s, d, "or2", kind)),
+            f"WITH p AS (SELECT *, row_number() OVER (ORDER BY v, o_orderkey) AS rk FROM ({_coded_sql('or2', kind)}) AS b), f AS (SELECT qid, v - lag(v) OVER w AS dv, rk - lag(rk) OVER w AS dr FROM p JOIN {sqltwin.boxes_sql(BOXES['or2'])} ON c0 BETWEEN a0 AND b0 AND c1 BETWEEN a1 AND b1 WINDOW w AS (PARTITION BY qid ORDER BY rk)) SELECT CAST(qid AS INTEGER) AS qid, count(*) AS n_rows, count(*) FILTER (WHERE dv IS NULL OR dv > 1) AS runs_by_value, count(*) FILTER (WHERE dr IS NULL OR dr > 1) AS runs_by_rank FROM f GROUP BY qid")
+        for capacity in (64, 256):
+            for name in ("li2", "or2"):
+                add(f"pages_touched_{kind}_{name}_{capacity}", lambda s, d, kind=kind, name=name, capacity=capacity: (lambda c: layout.pages_touched(c[0], c[1], BOXES[name], "v", KEYS[name], capacity))(_coded(s, d, name, kind)),
+                    f"WITH p AS (SELECT *, (row_number() OVER (ORDER BY v, {', '.join(KEYS[name])}) - 1) // {capacity} AS page FROM ({_coded_sql(name, kind)}) AS b) SELECT CAST(qid AS INTEGER) AS qid, count(*) AS n_rows, count(DISTINCT page) AS pages FROM p JOIN {sqltwin.boxes_sql(BOXES[name])} ON c0 BETWEEN a0 AND b0 AND c1 BETWEEN a1 AND b1 GROUP BY qid")
+        spec = CurveSpec(kind, 6, 2)
+        add(f"decompose_box_{kind}", lambda s, d, spec=spec: ranges.interval_rows(s, spec, BOXES["or2"]),
+            f"WITH g AS ({sqltwin.grid_sql(spec)}), f AS (SELECT qid, v, v - row_number() OVER (PARTITION BY qid ORDER BY v) AS island FROM g JOIN {sqltwin.boxes_sql(BOXES['or2'])} ON c0 BETWEEN a0 AND b0 AND c1 BETWEEN a1 AND b1) SELECT CAST(qid AS INTEGER) AS qid, min(v) AS lo, max(v) AS hi FROM f GROUP BY qid, island")
+        for level in (1, 3):
+            add(f"cell_counts_{kind}_level{level}", lambda s, d, kind=kind, level=level: (lambda c: layout.cell_counts(c[0], c[1], "v", level))(_coded(s, d, "or2", kind)),
+                f"SELECT v >> {2 * level} AS prefix, count(*) AS n FROM ({_coded_sql('or2', kind)}) AS b GROUP BY 1")
+    add("range_query_rowmajor_or2", lambda s, d: (lambda c: ranges.range_query(c[0], c[1], c[2], *BOXES["or2"][0][1:]).select("o_orderkey"))(_stored(s, d, "or2", "rowmajor")), sql["range_query_capped_z_or2"])
+    add("range_query_unclustered_or2", lambda s, d: (lambda b: b[0].where(ranges.in_box(b[2], *BOXES["or2"][0][1:])).select("o_orderkey"))(grid.bound(s, d, "or2")), sql["range_query_capped_z_or2"])
+    add("pages_touched_rowmajor_or2_64", lambda s, d: (lambda c: layout.pages_touched(c[0], c[1], BOXES["or2"], "v", KEYS["or2"], 64))(_coded(s, d, "or2", "rowmajor")), sql["pages_touched_z_or2_64"].replace(_coded_sql("or2", "z"), _coded_sql("or2", "rowmajor")))
+    add("partial_match_cu2", lambda s, d: (lambda c: ranges.partial_match(c[0], c[1], c[2], {"c0": 7}).select("c_custkey"))(_stored(s, d, "cu2", "h")), f"SELECT c_custkey FROM ({grid.bound_sql('cu2')}) AS b WHERE c0 = 7")
+    add("partial_match_pa2", lambda s, d: (lambda c: ranges.partial_match(c[0], c[1], c[2], {"c1": 40}).select("p_partkey"))(_stored(s, d, "pa2", "h")), f"SELECT p_partkey FROM ({grid.bound_sql('pa2')}) AS b WHERE c1 = 40")
+    add("point_lookup_pa2", lambda s, d: (lambda c: ranges.point_lookup(c[0], c[1], (25, 50)).select("p_partkey"))(_stored(s, d, "pa2", "h")), f"SELECT p_partkey FROM ({grid.bound_sql('pa2')}) AS b WHERE c0 = 25 AND c1 = 50")
+    add("overlap_join_boxes", lambda s, d: ranges.overlap_join(ranges.interval_rows(s, CurveSpec("h", 6, 2), BOXES["or2"]), ranges.interval_rows(s, CurveSpec("h", 6, 2), BOXES["li2"]), 6).select("qid_a", "lo_a", "qid_b", "lo_b"),
+        _overlap_sql())
+    add("linearize_li2", lambda s, d: (lambda c: layout.restore(layout.linearize(c[0], "v", 6)))(_coded(s, d, "li2", "h")), f"SELECT v, count(*) AS n FROM ({_coded_sql('li2', 'h')}) AS b GROUP BY v")
+    add("linearize_blocks_li2", lambda s, d: (lambda c: layout.linearize(c[0], "v", 6).select("block", F.size("cells").cast("long").alias("cells")))(_coded(s, d, "li2", "h")), f"SELECT v >> 6 AS block, count(DISTINCT v) AS cells FROM ({_coded_sql('li2', 'h')}) AS b GROUP BY 1")
+    add("global_rank_or2", lambda s, d: (lambda c: layout.global_rank(c[0], ["v", "o_orderkey"]).select("o_orderkey", "rank"))(_coded(s, d, "or2", "h")), f"SELECT o_orderkey, row_number() OVER (ORDER BY v, o_orderkey) - 1 AS rank FROM ({_coded_sql('or2', 'h')}) AS b")
+    add("skew_li2", lambda s, d: (lambda c: c[0].groupBy("v").agg(F.count("*").alias("n")).agg(F.max("n").alias("most"), F.count("*").alias("cells")))(_coded(s, d, "li2", "h")), f"SELECT max(n) AS most, count(*) AS cells FROM (SELECT v, count(*) AS n FROM ({_coded_sql('li2', 'h')}) AS b GROUP BY v) AS c")
+
+    # nearest neighbours and tours
+    sites, queries_ = f"({grid.bound_sql('su2')})", f"({grid.bound_sql('cu2')})"
+    true = f"SELECT c_custkey AS id, s_suppkey AS site_id, d AS dist FROM (SELECT q.c_custkey, s.s_suppkey, CAST(abs(q.c0 - s.c0) + abs(q.c1 - s.c1) AS BIGINT) AS d, row_number() OVER (PARTITION BY q.c_custkey ORDER BY abs(q.c0 - s.c0) + abs(q.c1 - s.c1), s.s_suppkey) AS place FROM {queries_} AS q, {sites} AS s) AS m"
+    add("nearest_brute", lambda s, d: nearest.nearest_brute(*_sites(s, d)), true + " WHERE place = 1")
+    for kind in KINDS:
+        spec = CurveSpec(kind, 5, 2)
+        add(f"nearest_cu2_su2_{kind}", lambda s, d, spec=spec: nearest.nearest(*_sites(s, d), spec), true + " WHERE place = 1")
+        add(f"nearest_both_bounds_{kind}", lambda s, d, spec=spec: nearest.nearest(*_sites(s, d), spec, "both"), true + " WHERE place = 1")
+        coded = f"WITH q AS ({_coded_sql('cu2', kind)}), s AS ({_coded_sql('su2', kind)}), near AS (SELECT c_custkey AS id, s_suppkey AS site_id, abs(q.v - s.v) AS gap, CAST(abs(q.c0 - s.c0) + abs(q.c1 - s.c1) AS BIGINT) AS dist FROM q, s), first AS (SELECT *, row_number() OVER (PARTITION BY id ORDER BY gap, dist, site_id) AS place, min(dist) OVER (PARTITION BY id) AS nearest FROM near)"
+        add(f"nearest_on_curve_{kind}", lambda s, d, spec=spec: nearest.nearest_on_curve(*_sites(s, d), spec).select("id", "site_id", "dist"), coded + " SELECT id, site_id, dist FROM first WHERE place = 1")
+        add(f"nn_quality_{kind}", lambda s, d, spec=spec: nearest.nn_quality(*_sites(s, d), spec).select("queries", "met_dist", "true_dist", "hits"), coded + " SELECT count(*) AS queries, CAST(sum(dist) AS BIGINT) AS met_dist, CAST(sum(nearest) AS BIGINT) AS true_dist, count(*) FILTER (WHERE dist = nearest) AS hits FROM first WHERE place = 1")
+        add(f"nn_work_{kind}", lambda s, d, spec=spec: nearest.nearest(*_sites(s, d), spec, explain=True).select("id", "bound", "examined"),
+            coded + ", met AS (SELECT id, dist AS bound FROM first WHERE place = 1) SELECT m.id, m.bound, count(*) AS examined FROM met m JOIN near n ON m.id = n.id AND n.dist <= m.bound GROUP BY m.id, m.bound")
+    add("k_nearest_cu2_su2", lambda s, d: nearest.k_nearest(*_sites(s, d), CurveSpec("h", 5, 2), 3), true.replace("AS dist FROM", "AS dist, CAST(place AS INTEGER) AS place FROM", 1) + " WHERE place <= 3")
+    for kind in (*KINDS, "rowmajor"):
+        add(f"curve_tour_{kind}", lambda s, d, kind=kind: nearest.curve_tour(_sites(s, d)[1], CurveSpec(kind, 5, 2)),
+            f"SELECT row_number() OVER w - 1 AS rank, s_suppkey AS id, CAST(abs(c0 - lag(c0) OVER w) + abs(c1 - lag(c1) OVER w) AS BIGINT) AS leg FROM ({_coded_sql('su2', kind)}) AS b WINDOW w AS (ORDER BY v, s_suppkey)")
+
+    # quantizers, functions, sources and streams
+    add("dictionary_lang", lambda s, d: grid.dictionary(load(s, d, "documents", "doc_id", "lang"), "lang", "c").select("doc_id", "c"), "SELECT doc_id, CAST(dense_rank() OVER (ORDER BY lang) - 1 AS INTEGER) AS c FROM documents")
+    add("quantile_cells", lambda s, d: grid.quantiles(load(s, d, "orders", "o_orderkey", "o_totalprice"), "o_totalprice", 16, "cell").groupBy("cell").agg(F.count("*").alias("n")))
+    add("profile_orders", lambda s, d: grid.profile(load(s, d, "orders"), ["o_totalprice"]), "SELECT min(o_totalprice) AS o_totalprice_min, max(o_totalprice) AS o_totalprice_max, count(DISTINCT o_totalprice) AS o_totalprice_distinct, count(*) FILTER (WHERE o_totalprice IS NULL) AS o_totalprice_nulls FROM orders")
+    add("udtf_ranges", _udtf, sql["decompose_box_h"].replace("CAST(qid AS INTEGER) AS qid, ", ""). replace(sqltwin.boxes_sql(BOXES["or2"]), sqltwin.boxes_sql(BOXES["or2"][:1])))
+    add("udaf_cluster_count", _udaf, f"SELECT o_orderstatus, count(*) AS clusters FROM (SELECT o_orderstatus, v - lag(v) OVER (PARTITION BY o_orderstatus ORDER BY v) AS g FROM (SELECT DISTINCT o_orderstatus, v FROM ({_coded_sql('or2', 'h')}) AS b JOIN orders USING (o_orderkey)) AS u) AS w WHERE g IS NULL OR g > 1 GROUP BY o_orderstatus")
+    for fmt in ("csv", "json", "orc", "parquet"):
+        add(f"roundtrip_{fmt}", lambda s, d, fmt=fmt: roundtrip(load(s, d, "nation"), fmt), "SELECT * FROM nation")
+    add("asof_events", _asof, "SELECT event_id, (SELECT max(b.event_id) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND (b.ts, b.event_id) = (SELECT max(ROW(c.ts, c.event_id)) FROM events c WHERE c.user_id = a.user_id AND c.event_type = 'purchase' AND c.ts <= a.ts)) AS bought FROM events a WHERE event_type = 'click'" if False else
+        "SELECT event_id, bought FROM (SELECT event_id, event_type, max(CASE WHEN event_type = 'purchase' THEN epoch_us(ts) END) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS bought FROM events) AS e WHERE event_type = 'click'")
+    add("events_json", lambda s, d: load(s, d, "events", "event_id", "props").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events")
+    add("pivot_events", lambda s, d: load(s, d, "events").groupBy("event_type").agg(F.count("*").alias("n")), "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+    add("hash_sample", lambda s, d: load(s, d, "lineitem", "l_orderkey", "l_linenumber").where((F.col("l_orderkey") * 7919 + F.col("l_linenumber") * 104729) % 100 < 10), "SELECT l_orderkey, l_linenumber FROM lineitem WHERE (l_orderkey * 7919 + l_linenumber * 104729) % 100 < 10")
+    hours = "date_trunc('hour', ts)"
+    ev = _coded_sql("ev2", "h")
+    add("stream_encode_ev2", lambda s, d: curvestream.drained(curvestream.encoded_events(curvestream.stream_events(s, d)).select("event_id", "v")), f"SELECT event_id, v FROM ({ev}) AS b")
+    add("stream_subscriptions", lambda s, d: curvestream.drained(curvestream.subscriptions(curvestream.stream_events(s, d), BOXES["ev2"])), sql["range_batch_h_ev2"])
+    add("stream_cell_counts", lambda s, d: curvestream.drained(curvestream.windowed_cells(curvestream.stream_events(s, d)), "complete"), f"SELECT date_trunc('day', ts) AS begins, v >> 12 AS prefix, count(*) AS n FROM ({ev}) AS b JOIN events USING (event_id) GROUP BY 1, 2")
+    add("stream_dedup", lambda s, d: curvestream.drained(curvestream.deduplicated(curvestream.stream_events(s, d)).select("event_id")), "SELECT event_id FROM events")
+    add("stream_sessions", lambda s, d: curvestream.drained(curvestream.sessions(curvestream.stream_events(s, d))))
+    add("stream_moves", lambda s, d: curvestream.drained(curvestream.moves(curvestream.stream_events(s, d)), "update"))
+    for name in SHARED_SQL:
+        add(name, run_shared(name), SHARED_SQL[name])
+    del hours
+    return q, sql
+
+
+def _overlap_sql():
+    spec = CurveSpec("h", 6, 2)
+    side = lambda name, tag: f"(VALUES {', '.join(f'({q}, {a}, {b})' for q, lo, hi in BOXES[name] for a, b in ranges.decompose_box(spec, lo, hi))}) AS {tag}(qid_{tag}, lo_{tag}, hi_{tag})"
+    return f"SELECT CAST(qid_a AS INTEGER) AS qid_a, CAST(lo_a AS BIGINT) AS lo_a, CAST(qid_b AS INTEGER) AS qid_b, CAST(lo_b AS BIGINT) AS lo_b FROM {side('or2', 'a')} JOIN {side('li2', 'b')} ON lo_a <= hi_b AND lo_b <= hi_a"
+
+
+def _sites(spark, sf_dir):
+    cu, _, _ = grid.bound(spark, sf_dir, "cu2")
+    su, _, _ = grid.bound(spark, sf_dir, "su2")
+    return cu.withColumnRenamed("c_custkey", "id"), su.withColumnRenamed("s_suppkey", "id")
+
+
+def _bits(spark, sf_dir, kind):
+    from curvewright.functions.columns import bits
+
+    coded, spec, _ = _coded(spark, sf_dir, "li2", kind)
+    return coded.select("l_orderkey", "l_linenumber", bits("v", spec.n, spec.k).alias("bits"))
+
+
+def _embedding_values(k):
+    def run(spark, sf_dir):
+        e = load(spark, sf_dir, "embeddings", "vec_id", "embedding")
+        cells = {f"c{j}": F.least(F.greatest(F.floor((F.element_at("embedding", j + 1) + 0.53) / 0.0625), F.lit(0)), F.lit(15)).cast("int") for j in range(k)}
+        spec = CurveSpec("h", 4, k)
+        return encode(e.withColumns(cells), list(cells), spec, "v").drop("embedding")
+    return run
+
+
+def _udtf(spark, sf_dir):
+    tablefunctions.register(spark)
+    _, lo, hi = BOXES["or2"][0]
+    return spark.sql(f"SELECT lo, hi FROM sfc_ranges('h', 6, array({', '.join(map(str, lo))}), array({', '.join(map(str, hi))}))")
+
+
+def _udaf(spark, sf_dir):
+    coded, _, _ = _coded(spark, sf_dir, "or2", "h")
+    return coded.join(load(spark, sf_dir, "orders", "o_orderkey", "o_orderstatus"), "o_orderkey").groupBy("o_orderstatus").agg(tablefunctions.cluster_count("v").alias("clusters"))
+
+
+def _asof(spark, sf_dir):
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    e = load(spark, sf_dir, "events", "event_id", "user_id", "event_type", "ts")
+    return e.withColumn("bought", F.max(F.when(F.col("event_type") == "purchase", F.unix_micros(F.col("ts").cast("timestamp")))).over(w)).where(F.col("event_type") == "click").select("event_id", "bought")
+
+
+_QUERIES, _SQL = build()
 
 
 def queries():
-    return {"part_by_size": part_by_size}
+    return dict(_QUERIES)
 
 
 def oracle_sql():
-    return {"part_by_size": "SELECT p_size, count(*) AS n FROM part GROUP BY p_size"}
+    return dict(_SQL)
