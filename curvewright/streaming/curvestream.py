@@ -8,6 +8,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from curvewright.functions.columns import encode
 from curvewright.functions.curves import CurveSpec
@@ -37,9 +38,10 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     name = f"drain_{uuid.uuid4().hex}"
     run = stream.writeStream.outputMode(mode).queryName(name).option("checkpointLocation", marks).trigger(availableNow=True).foreachBatch(keep).start()
     run.awaitTermination()
+    given = spark.read.schema(T.StructType([*stream.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(out)
     if mode == "append":
-        return spark.read.schema(stream.schema.add("batch", "int")).parquet(out).drop("batch")
-    last = spark.read.schema(stream.schema.add("batch", "int")).parquet(out)
+        return given.drop("batch")
+    last = given
     return last.where(F.col("batch") == last.agg(F.max("batch")).first()[0]).drop("batch")
 
 
