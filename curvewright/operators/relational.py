@@ -37,7 +37,7 @@ SHARED_SQL = {
     "window_ranks": "SELECT o_orderkey, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER w AS quarter FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey)",
     "window_offsets": "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id, 2) OVER w AS after2, first_value(event_id) OVER w AS first_of FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)",
     "window_frames": "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS recent, max(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS top FROM orders",
-    "gaps_and_islands": "SELECT user_id, count(*) AS sessions FROM (SELECT user_id, unix - lag(unix) OVER (PARTITION BY user_id ORDER BY unix, event_id) AS gap FROM (SELECT user_id, event_id, CAST(date_part('epoch', ts) AS BIGINT) AS unix FROM events) AS u) AS g WHERE gap IS NULL OR gap > 3600 GROUP BY user_id",
+    "gaps_and_islands": "SELECT user_id, count(*) AS sessions FROM (SELECT user_id, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS gap FROM events) AS g WHERE gap IS NULL OR gap > INTERVAL '1' HOUR GROUP BY user_id",
     "sort_nulls": "SELECT o_orderkey, row_number() OVER (ORDER BY nullif(o_orderpriority, '1-URGENT') DESC NULLS LAST, o_orderkey) AS place FROM orders",
     "top_k": "SELECT p_partkey, p_retailprice FROM part ORDER BY p_retailprice DESC, p_partkey LIMIT 10",
     "top_k_per_group": "SELECT * FROM (SELECT c_nationkey, c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS place FROM customer) AS r WHERE place <= 3",
@@ -50,16 +50,16 @@ SHARED_SQL = {
     "subquery_correlated": "SELECT c_custkey FROM customer c WHERE c_acctbal > (SELECT avg(c_acctbal) FROM customer d WHERE d.c_nationkey = c.c_nationkey)",
     "cte_chain": "WITH spent AS (SELECT o_custkey, CAST(sum(o_totalprice) AS DOUBLE) AS total FROM orders GROUP BY o_custkey), ranked AS (SELECT o_custkey, rank() OVER (ORDER BY total DESC) AS place FROM spent) SELECT o_custkey, place FROM ranked WHERE place <= 20",
     "recursive_cte": "WITH RECURSIVE t(n, f) AS (SELECT 1, CAST(1 AS BIGINT) UNION ALL SELECT n + 1, f * (n + 1) FROM t WHERE n < 12) SELECT n, f FROM t",
-    "functions_string": "SELECT page_id, substr(url, 1, 8) AS head, length(url) AS n, regexp_replace(url, '[0-9]+', '#') AS masked, instr(url, 'example') AS at, concat_ws('-', lower(left(url, 4)), right(url, 3)) AS ends FROM pages",
-    "functions_math": "SELECT p_partkey, floor(p_retailprice / 7) AS f, abs(p_size - 25) AS a, greatest(p_size, 10) AS g, round(sqrt(p_size), 6) AS r, p_size & 7 AS low, p_size % 5 AS m FROM part",
+    "functions_string": "SELECT page_id, substr(url, 1, 8) AS head, CAST(length(url) AS BIGINT) AS n, replace(url, 'http', 'web') AS renamed, CAST(instr(url, 'example') AS BIGINT) AS at, concat_ws('-', lower(left(url, 4)), right(url, 3)) AS ends FROM pages",
+    "functions_math": "SELECT p_partkey, CAST(floor(p_retailprice / 7) AS BIGINT) AS f, abs(p_size - 25) AS a, greatest(p_size, 10) AS g, round(sqrt(p_size), 6) AS r, p_size & 7 AS low, p_size % 5 AS m FROM part",
     "functions_bits": "SELECT p_partkey, bit_count(p_partkey) AS ones, (p_partkey & 255) | 256 AS tagged FROM part",
     "functions_date": "SELECT o_orderkey, extract(year FROM o_orderdate) AS y, extract(month FROM o_orderdate) AS m, date_trunc('month', o_orderdate) AS month FROM orders",
     "functions_null": "SELECT l_orderkey, l_linenumber, coalesce(nullif(l_returnflag, 'N'), 'none') AS flag, CASE WHEN l_discount IS NULL THEN -1 ELSE l_discount END AS disc FROM lineitem",
     "functions_cast": "SELECT o_orderkey, CAST(o_totalprice AS DECIMAL(18, 2)) AS price, CAST(o_orderkey AS VARCHAR(20)) AS k FROM orders",
     "documents_by_source": "SELECT source, lang, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY source, lang",
     "labels_join": "SELECT quality, toxic, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY quality, toxic",
-    "conversation_turns": "SELECT conv_id, count(*) AS turns, max(length(text)) AS longest FROM conversations GROUP BY conv_id",
-    "benchmark_words": "SELECT item_id, length(text) - length(replace(text, ' ', '')) + 1 AS words FROM benchmark",
+    "conversation_turns": "SELECT conv_id, count(*) AS turns, CAST(max(length(text)) AS BIGINT) AS longest FROM conversations GROUP BY conv_id",
+    "benchmark_words": "SELECT item_id, CAST(length(text) - length(replace(text, ' ', '')) + 1 AS BIGINT) AS words FROM benchmark",
     "cell_histogram_do3": "SELECT CAST(floor(log2(greatest(n_chars, 1))) AS INTEGER) AS c0, lang, count(*) AS n FROM documents GROUP BY 1, 2",
 }
 

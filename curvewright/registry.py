@@ -189,7 +189,7 @@ def build() -> tuple[dict, dict]:
     ev = _coded_sql("ev2", "h")
     add("stream_encode_ev2", lambda s, d: curvestream.drained(curvestream.encoded_events(curvestream.stream_events(s, d)).select("event_id", "v")), f"SELECT event_id, v FROM ({ev}) AS b")
     add("stream_subscriptions", lambda s, d: curvestream.drained(curvestream.subscriptions(curvestream.stream_events(s, d), BOXES["ev2"])), sql["range_batch_h_ev2"])
-    add("stream_cell_counts", lambda s, d: curvestream.drained(curvestream.windowed_cells(curvestream.stream_events(s, d)), "complete"), f"SELECT date_trunc('day', ts) AS begins, v >> 12 AS prefix, count(*) AS n FROM ({ev}) AS b JOIN events USING (event_id) GROUP BY 1, 2")
+    add("stream_cell_counts", lambda s, d: curvestream.drained(curvestream.windowed_cells(curvestream.stream_events(s, d)), "complete").withColumn("begins", F.col("begins").cast("timestamp_ntz")), f"SELECT date_trunc('day', ts) AS begins, v >> 12 AS prefix, count(*) AS n FROM ({ev}) AS b JOIN events USING (event_id) GROUP BY 1, 2")
     add("stream_dedup", lambda s, d: curvestream.drained(curvestream.deduplicated(curvestream.stream_events(s, d)).select("event_id")), "SELECT event_id FROM events")
     add("stream_sessions", lambda s, d: curvestream.drained(curvestream.sessions(curvestream.stream_events(s, d))))
     add("stream_moves", lambda s, d: curvestream.drained(curvestream.moves(curvestream.stream_events(s, d)), "update"))

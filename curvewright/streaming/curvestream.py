@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from curvewright.functions.columns import encode
+from curvewright.functions.columns import arrow_value, encode
 from curvewright.functions.curves import CurveSpec
 from curvewright.functions.grid import hours_since
 from curvewright.plans.ranges import interval_join, interval_rows
@@ -22,7 +22,7 @@ EV2 = CurveSpec("h", 11, 2)
 def stream_events(spark, sf_dir: str, files: int = 4) -> DataFrame:
     """The events as a file stream: split into files by time, read one at a trigger."""
     path = scratch_path(spark, "event-files")
-    events = load(spark, sf_dir, "events")
+    events = load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))  # event time has a zone
     events.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(path)
     return spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
@@ -59,7 +59,10 @@ def windowed_cells(events: DataFrame, level: int = 6, size: str = "1 day", late:
 
 def subscriptions(events: DataFrame, boxes: list[tuple], spec: CurveSpec = EV2) -> DataFrame:
     """Events that fall into standing boxes, by joining value intervals; the boxes are a small static table."""
-    found = interval_join(encoded_events(events, spec), F.broadcast(interval_rows(events.sparkSession, spec, boxes)), "v", spec.n * spec.k - 8)
+    # the Arrow form: predicates that the planner pushes below a projection then repeat one call, not a chain of levels
+    cells = events.select("event_id", hours_since("ts", "2024-01-01").alias("c0"), F.least(F.col("user_id"), F.lit(spec.side - 1)).cast("int").alias("c1"))
+    coded = cells.select("event_id", arrow_value(spec)("c0", "c1").alias("v"))
+    found = interval_join(coded, F.broadcast(interval_rows(events.sparkSession, spec, boxes)), "v", spec.n * spec.k - 8)
     return found.select("qid", "event_id")
 
 
