@@ -1,10 +1,11 @@
 """Media columns: content-addressed payloads in tar shards.
 
-A payload is stored once, under its digest, as a member of a tar file; tables carry digest, shard, offset
-and length only. Copies are dropped twice: within each task that encodes, before anything moves, and where the
-rows of a digest meet. Shards are written to a temporary name, renamed when whole, and their content
-depends on nothing but their rows, so a repeated task writes the same bytes. Metadata columns come from range
-reads of a member's first bytes; payloads from a range read of the member.
+A payload is stored under its digest, as a member of a tar file; tables carry digest, shard, offset and length
+only. Each task writes what it reads to a shard of its own, every payload once, so payloads never cross the
+network; where tasks have met the same payload, the index keeps the first shard's member and the others are never
+read. Shards are written to a temporary name, renamed when whole, and their content depends on nothing but the
+task's rows, so a repeated task writes the same bytes. Metadata columns come from range reads of a member's
+first bytes; payloads from a range read of the member.
 
 The stored form is an 8-bit grey PNG: samples are the payload's bytes, in rows of 192. Files are reached
 through Arrow's file systems, so a shared folder can be a mounted disk, HDFS or an object store.
@@ -49,7 +50,7 @@ def to_png(payload: bytes) -> bytes:
     lines = np.zeros((len(rows), WIDTH + 1), np.uint8)
     lines[:, 1:] = rows
     head = struct.pack(">IIBBBBB", WIDTH, len(rows), 8, 0, 0, 0, 0)
-    return SIGNATURE + _chunk(b"IHDR", head) + _chunk(b"IDAT", zlib.compress(lines, 1)) + _chunk(b"IEND", b"")
+    return SIGNATURE + _chunk(b"IHDR", head) + _chunk(b"IDAT", zlib.compress(lines, 4)) + _chunk(b"IEND", b"")
 
 
 def png_header(start: bytes) -> dict:
@@ -92,25 +93,13 @@ def opened(uri: str):
     return system.open_input_file(path)
 
 
-def store(docs: DataFrame, folder: str, shards: int, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """Writes every distinct payload into tar shards under ``folder``: ``digest``, ``shard``, ``offset``, ``length``.
+def store(docs: DataFrame, folder: str, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """Writes payloads into tar shards under ``folder``: ``digest``, ``shard``, ``offset``, ``length`` of each distinct one.
 
     The returned plan writes when it runs; materialize it once and use what it returned.
     """
     ship(docs.sparkSession)
 
-    def encode(batches):
-        seen: set[bytes] = set()
-        for batch in batches:
-            out = []
-            for text in utf8(batch.column(0)):
-                payload = padded(text)
-                digest = hashlib.sha256(payload).digest()
-                if digest not in seen:
-                    seen.add(digest)
-                    out.append((digest.hex(), to_png(payload)))
-            yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in out], pa.string()), pa.array([p for _, p in out], pa.binary())], ["digest", "media"])
-
     def write(batches):
         from pyarrow import fs
         from pyspark import TaskContext
@@ -119,20 +108,23 @@ def store(docs: DataFrame, folder: str, shards: int, text_col: str = "text", id_
         task = TaskContext.get()
         name = f"shard-{task.partitionId():06d}.tar"
         part = f"{base}/.{name}.{task.taskAttemptId()}"
-        out, at, last = None, 0, None
+        out, at, seen = None, 0, set()
         for batch in batches:
             rows = []
-            for digest, media in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                if digest == last:
+            for text in utf8(batch.column(0)):
+                payload = padded(text)
+                digest = hashlib.sha256(payload).digest()
+                if digest in seen:
                     continue
-                last = digest
+                seen.add(digest)
+                media = to_png(payload)
                 if out is None:
                     system.create_dir(base)
                     out = system.open_output_stream(part)
-                member = tarfile.TarInfo(f"{digest}.png")
+                member = tarfile.TarInfo(f"{digest.hex()}.png")
                 member.size = len(media)
                 head = member.tobuf(tarfile.USTAR_FORMAT)
-                rows.append((digest, name, at + len(head), len(media)))
+                rows.append((digest.hex(), name, at + len(head), len(media)))
                 out.write(head + media + b"\0" * (-len(media) % 512))
                 at += len(head) + len(media) + -len(media) % 512
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*rows)) or [()] * 4, (pa.string(), pa.string(), pa.int64(), pa.int64()))], ["digest", "shard", "offset", "length"])
@@ -141,8 +133,9 @@ def store(docs: DataFrame, folder: str, shards: int, text_col: str = "text", id_
             out.close()
             system.move(part, f"{base}/{name}")
 
-    payloads = narrowed(docs, id_col, text_col).select("text").mapInArrow(encode, "digest string, media binary")
-    return payloads.repartition(shards, "digest").sortWithinPartitions("digest").mapInArrow(write, "digest string, shard string, offset bigint, length bigint")
+    members = narrowed(docs, id_col, text_col).select("text").mapInArrow(write, "digest string, shard string, offset bigint, length bigint")
+    first = members.groupBy("digest").agg(F.min(F.struct("shard", "offset", "length")).alias("m"))
+    return first.select("digest", "m.shard", "m.offset", "m.length")
 
 
 def read_headers(index: DataFrame, folder: str) -> DataFrame:
@@ -191,7 +184,7 @@ def op8_media(spark, sf_dir):
 
     docs = load(spark, sf_dir, "documents", "doc_id", "text")
     folder = scratch_path(spark, "media")
-    index = materialize(store(docs, folder, int(spark.conf.get("spark.sql.shuffle.partitions"))), "media-index")
+    index = materialize(store(docs, folder), "media-index")
     found = read_features(read_headers(index, folder), folder)
     return digests(docs).join(found, "digest").select(
         "doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "width", "height",
