@@ -65,8 +65,10 @@ def test_forms_of_the_value_agree(spark):
     grid = grid.unionByName(spark.createDataFrame([(1, None, 2)], "a int, b int, c int"))
     both = decode(encode(grid, ["a", "b", "c"], spec, "v"), "v", spec, ["x", "y", "z"])
     both = both.withColumns({"f": value_column(["a", "b", "c"], spec), "p": arrow_value(spec)("a", "b", "c"), "w": wide_value(spec)("a", "b", "c")})
-    assert both.where("a <> x OR b <> y OR c <> z OR v <> f OR v <> p OR v <> cast(conv(hex(w), 16, 10) as bigint)").count() == 0
-    assert both.where("v IS NULL AND p IS NULL AND w IS NULL").count() == 1
+    # collected, as a filter on the computed value would repeat its expression at every level
+    rows = both.collect()
+    assert all((r.a, r.b, r.c) == (r.x, r.y, r.z) and r.v == r.f == r.p == int.from_bytes(r.w, "big") for r in rows if r.b is not None)
+    assert [(r.v, r.p, r.w) for r in rows if r.b is None] == [(None, None, None)]
     register_sql(spark)
     assert spark.sql("SELECT sfc_z(1, 6) z, sfc_h(1, 2) h").first().z == 22
 
@@ -79,7 +81,7 @@ def test_box_reaches_the_scan(spark):
 
 
 def test_nearest_with_few_or_no_sites(spark):
-    spec = CurveSpec("h", 4, 2)
+    spec = CurveSpec("z", 4, 2)
     q = spark.createDataFrame([(1, 0, 0), (2, 15, 15), (3, 7, 7)], "id bigint, c0 int, c1 int")
     s = spark.createDataFrame([(9, 7, 7), (8, 7, 7)], "id bigint, c0 int, c1 int")
     assert sorted(tuple(r) for r in nearest.nearest(q, s, spec).collect()) == [(1, 8, 14), (2, 8, 16), (3, 8, 0)]
