@@ -60,6 +60,17 @@ def bucket_edges(values: np.ndarray, buckets: int) -> np.ndarray:
     return np.concatenate([[0], np.searchsorted(values, cuts), [len(values)]]).astype(np.int64)
 
 
+def relax() -> None:
+    """Gives freed memory back to the system; workers live on between groups and would hold it."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # other C libraries have no such call
+        pass
+
+
 def mixed(h: np.ndarray) -> np.ndarray:
     """A finalizer under which every bit of the result depends on every bit of the input."""
     h = h ^ (h >> U64(30))

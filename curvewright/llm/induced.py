@@ -215,9 +215,10 @@ def induce(text: np.ndarray, seeds, cap: int, memory: int, emit) -> None:
 def leftmost_smaller(text: np.ndarray) -> np.ndarray:
     """Positions whose suffix is smaller than the next one's, right after one whose suffix is larger."""
     n = len(text)
-    step = np.sign(text[1:].astype(np.int16) - text[:-1].astype(np.int16)).astype(np.int8)
-    step = np.concatenate([step, np.array([-1], np.int8)])  # nothing follows the last letter: it is larger
-    where = np.where(step != 0, np.arange(n), n - 1)
+    step = np.full(n, -1, np.int8)  # nothing follows the last letter: it is larger
+    step[:-1] = (text[1:] > text[:-1]).view(np.int8) - (text[1:] < text[:-1]).view(np.int8)
+    kind = np.int32 if n < 1 << 31 else np.int64
+    where = np.where(step != 0, np.arange(n, dtype=kind), kind(n - 1))
     decided = np.minimum.accumulate(where[::-1])[::-1]
     small = step[decided] > 0
     return np.flatnonzero(small[1:] & ~small[:-1]) + 1
@@ -237,7 +238,7 @@ def ordered_seeds(text: np.ndarray, lms: np.ndarray, cap: int, memory: int) -> n
         if found is not None:
             yield found, np.zeros(len(found), np.uint8)
 
-    rank_of = np.full(len(text) + 1, -1, np.int64)
+    rank_of = np.full(len(text) + 1, -1, np.int32 if len(text) < 1 << 31 else np.int64)
     rank_of[lms] = np.arange(len(lms))
     order: list[np.ndarray] = []
 

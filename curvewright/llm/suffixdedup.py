@@ -26,18 +26,43 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from curvewright.llm.blocks import (
-    BASE, BYTE_VALUE, INVERSE, U64, blocked, bucket_edges, count_blocks, mixed, pack, pack_sorted, powers, unpack, unpack_sorted,
+    BASE, BYTE_VALUE, INVERSE, U64, blocked, bucket_edges, count_blocks, mixed, pack, pack_sorted, powers, relax, unpack, unpack_sorted,
 )
 from curvewright.llm.columns import utf8
 from curvewright.llm.induced import span_hashes_wide, suffix_order
 from curvewright.session import ship
 
-SLAB = 1 << 19
+SLAB = 1 << 18
 PLACE = (1 << 20) - 1
 NEVER = np.iinfo(np.int64).max
 SCHEMA = "block int, kind int, bucket int, a binary, b binary, c binary"
 
 
+def before(sizes: np.ndarray) -> np.ndarray:
+    """The sum of the sizes before each."""
+    return (np.cumsum(sizes) - sizes).astype(np.int64)
+
+
+def spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The positions of all runs, end to end; 32-bit where they fit, as there is one for each byte."""
+    total = int(sizes.sum())
+    kind = np.int32 if not len(starts) or int(starts.max()) + total < 1 << 31 else np.int64
+    out = np.repeat((starts - before(sizes)).astype(kind), sizes)
+    out += np.arange(total, dtype=kind)
+    return out
+
+
+def runs_of(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray, step: int = 1 << 14) -> np.ndarray:
+    """The bytes of all runs, end to end, gathered some runs at a time."""
+    out = np.empty(int(sizes.sum()), np.uint8)
+    at = 0
+    for lo in range(0, len(starts), step):
+        part = data[spread(starts[lo : lo + step], sizes[lo : lo + step])]
+        out[at : at + len(part)] = part
+        at += len(part)
+    return out
+
+
 def gram_hashes(data: np.ndarray, gram: int) -> np.ndarray:
     """The hash of every ``gram`` bytes of ``data``."""
     prefix = np.zeros(len(data) + 1, U64)
@@ -62,10 +87,14 @@ class Block:
     def __init__(self, table, length: int, gram: int):
         texts = utf8(table.column("text").combine_chunks())
         keys = table.column("doc_id").to_pylist()
+        # rows may arrive in another order each time; slabs, and with them runs, must not depend on it
+        order = sorted(range(len(keys)), key=lambda i: (keys[i] is None, keys[i] or 0, texts[i]))
+        texts, keys = [texts[i] for i in order], [keys[i] for i in order]
+        self.ids = keys
         self.keys = np.array([NEVER if k is None else k for k in keys], np.int64)
         self.known = np.array([k is not None for k in keys], bool)
         self.sizes = np.array([len(t) for t in texts], np.int64)
-        self.starts = np.concatenate([[0], np.cumsum(self.sizes)[:-1]]).astype(np.int64)
+        self.starts = before(self.sizes)
         self.data = np.frombuffer(b"".join(texts), np.uint8)
         self.length, self.gram = length, gram
         run_at, run_end, run_hash = [], [], []
@@ -102,7 +131,8 @@ class Block:
         fresh[1:] = (picked[1:] != picked[:-1]) | (doc[1:] != doc[:-1]) | ~inside[:-1]
         at = np.flatnonzero(fresh & inside)
         ends_here = np.flatnonzero(inside & np.concatenate([fresh[1:] | ~inside[1:], [True]])) + 1
-        return at, ends_here, hashes[picked[at].astype(np.int64)]
+        # the picked hashes are small ones; mixed again they are dealt evenly
+        return at, ends_here, mixed(hashes[picked[at].astype(np.int64)])
 
     def documents_by_anchor(self) -> np.ndarray:
         """In how many of the block's documents each anchor is."""
@@ -120,7 +150,7 @@ class Regions:
         of_run = verdict[block.anchor_of] if len(block.anchor_of) else np.zeros(0, np.uint8)
         warm, hot = np.flatnonzero(of_run == 1), np.flatnonzero(of_run == 2)
         n = (block.run_end - block.run_at)[hot]
-        window = np.repeat(block.run_at[hot] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum()) if len(hot) else np.zeros(0, np.int64)
+        window = np.repeat(block.run_at[hot] - before(n), n) + np.arange(n.sum()) if len(hot) else np.zeros(0, np.int64)
         self.at = np.concatenate([block.run_at[warm], window]).astype(np.int64)
         self.windows = np.concatenate([(block.run_end - block.run_at)[warm], np.ones(len(window), np.int64)])
         self.doc = np.concatenate([block.run_doc[warm], np.repeat(block.run_doc[hot], n)]).astype(np.int64)
@@ -143,9 +173,7 @@ class Regions:
         self.first_windows = self.windows[first]
 
     def bytes_of(self, block: Block, a: int, b: int) -> bytes:
-        sizes = self.first_size[a:b]
-        shift = np.repeat(self.first_at[a:b] - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes)
-        return block.data[shift + np.arange(len(shift))].tobytes() if b > a else b""
+        return runs_of(block.data, self.first_at[a:b], self.first_size[a:b]).tobytes()
 
 
 def _table(rows, names="block kind bucket a b c".split()):
@@ -163,9 +191,9 @@ def window_minima(strings: np.ndarray, sizes: np.ndarray, keys: np.ndarray, leng
     text[fill] = strings
     text[fill & (text == 0)] = 255  # no UTF-8 text has this byte; zero ends a string
     counts = sizes - length + 1
-    first = np.concatenate([[0], np.cumsum(counts)[:-1]]).astype(np.int64)
-    slot = np.full(len(text), -1, np.int64)
-    slot[np.repeat(begins - first, counts) + np.arange(counts.sum())] = np.arange(counts.sum())
+    first = before(counts)
+    slot = np.full(len(text), -1, np.int32 if len(text) < 1 << 31 else np.int64)
+    slot[spread(begins, counts)] = np.arange(counts.sum(), dtype=slot.dtype)
     key_of = np.repeat(keys, counts)
     least = np.empty(len(key_of), np.int64)
     open_slots: list[np.ndarray] = []
@@ -210,11 +238,12 @@ def window_minima(strings: np.ndarray, sizes: np.ndarray, keys: np.ndarray, leng
 
 def remove_repeats(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 50, gram: int = 24, hot: int = 256,
-    block_bytes: int = 6 << 20, memory: int = 128 << 20,
+    block_bytes: int = 2 << 20, memory: int = 16 << 20,
 ) -> DataFrame:
     """``doc_id``, ``n_bytes``, ``spans`` (start and length of every maximal removed run) and ``kept`` bytes of every row."""
     ship(docs.sparkSession)
     blocks = count_blocks(docs, block_bytes, text_col)
+    shards = -(-blocks // 2)  # what may repeat is a small part of the texts
     rows = blocked(docs, blocks, id_col, text_col)
     rows = rows.withColumn("doc_id", F.col("doc_id").cast("bigint"))
 
@@ -241,8 +270,9 @@ def remove_repeats(
         if not texts.num_rows:
             return _table([])
         block = Block(texts, length, gram)
-        found = block.regions(verdicts(replies), blocks)
+        found = block.regions(verdicts(replies), shards)
         me = texts.column("block")[0].as_py()
+        relax()
         return _table([
             (me, 1, k, pa.compress(found.bytes_of(block, a, b) or b"\0", codec="zstd", asbytes=True), pack(found.first_size[a:b].astype(np.uint16)), pack(found.least_key[a:b]))
             for k, (a, b) in enumerate(zip(found.edges, found.edges[1:]))
@@ -251,10 +281,14 @@ def remove_repeats(
     def sort_regions(table):
         sizes = [unpack(b, np.uint16).astype(np.int64) for b in table.column("b").to_pylist()]
         keys = np.concatenate([unpack(c, np.int64) for c in table.column("c").to_pylist()])
-        data = np.concatenate([np.frombuffer(pa.decompress(a, max(1, int(s.sum())), codec="zstd"), np.uint8)[: int(s.sum())] for a, s in zip(table.column("a").to_pylist(), sizes)])
+        data, at = np.empty(sum(int(s.sum()) for s in sizes), np.uint8), 0
+        for a, s in zip(table.column("a"), sizes):
+            n = int(s.sum())
+            data[at : at + n] = np.frombuffer(pa.decompress(a.as_buffer(), max(1, n), codec="zstd"), np.uint8)[:n]
+            at += n
         size = np.concatenate(sizes)
         counts = size - length + 1
-        begins = np.concatenate([[0], np.cumsum(size)[:-1]]).astype(np.int64)
+        begins = before(size)
         from curvewright.llm.blocks import span_hashes
 
         # a region that several blocks sent is sorted once, with its smallest key
@@ -265,16 +299,18 @@ def remove_repeats(
         which = np.empty(len(order), np.int64)
         which[order] = np.cumsum(new) - 1
         first = order[new]
-        shift = np.repeat(begins[first] - np.concatenate([[0], np.cumsum(size[first])[:-1]]).astype(np.int64), size[first]) if len(first) else np.zeros(0, np.int64)
-        least = window_minima(data[shift + np.arange(len(shift))], size[first], keys[first], length, memory)
-        from_ = np.concatenate([[0], np.cumsum(counts[first])[:-1]]).astype(np.int64)[which] if len(first) else which
+        distinct = runs_of(data, begins[first], size[first])
+        del data, own, order, new
+        relax()
+        least = window_minima(distinct, size[first], keys[first], length, memory)
+        from_ = before(counts[first])[which] if len(first) else which
         out = []
         at = 0
         for me, k, s in zip(table.column("block").to_pylist(), table.column("bucket").to_pylist(), sizes):
             n = counts[at : at + len(s)]
-            shift = np.repeat(from_[at : at + len(s)] - np.concatenate([[0], np.cumsum(n)[:-1]]).astype(np.int64), n) if len(s) else np.zeros(0, np.int64)
-            out.append((me, 1, k, pack(least[shift + np.arange(len(shift))]), b"", b""))
+            out.append((me, 1, k, pack(least[spread(from_[at : at + len(s)], n)]), b"", b""))
             at += len(s)
+        relax()
         return _table(out)
 
     def cut(texts, replies):
@@ -283,19 +319,21 @@ def remove_repeats(
         if not texts.num_rows:
             return pa.Table.from_arrays([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.list_(span), pa.binary())], names)
         block = Block(texts, length, gram)
-        found = block.regions(verdicts(replies), blocks)
+        found = block.regions(verdicts(replies), shards)
         back = sorted((k, a) for kind, k, a in zip(*(replies.column(c).to_pylist() for c in ("kind", "bucket", "a"))) if kind == 1)
         least = np.concatenate([unpack(a, np.int64) for _, a in back]) if back else np.zeros(0, np.int64)
-        from_ = np.concatenate([[0], np.cumsum(found.first_windows)[:-1]]).astype(np.int64)
+        from_ = before(found.first_windows)
         n = found.windows
-        ahead = np.concatenate([[0], np.cumsum(n)[:-1]]).astype(np.int64)
+        ahead = before(n)
         step = np.arange(n.sum()) - np.repeat(ahead, n) if len(n) else np.zeros(0, np.int64)
         window = np.repeat(found.at, n) + step
         goes = least[np.repeat(from_[found.which], n) + step] < np.repeat(block.keys[found.doc], n) if len(n) else np.zeros(0, bool)
         gone = window[goes]
         size = len(block.data)
-        level = np.cumsum(np.bincount(gone, minlength=size + 1) - np.bincount(gone + length, minlength=size + 1)[: size + 1]) if len(gone) else np.zeros(size + 1, np.int64)
-        covered = level[:size] > 0
+        step = np.bincount(gone, minlength=size + 1)
+        step -= np.bincount(gone + length, minlength=size + 1)
+        covered = np.cumsum(step, out=step)[:size] > 0
+        del window, goes, gone, step, least
         head = np.zeros(size, bool)
         head[block.starts[block.sizes > 0]] = True
         begin = np.flatnonzero(covered & (head | ~np.concatenate([[False], covered[:-1]]))) if size else np.zeros(0, np.int64)
@@ -304,8 +342,9 @@ def remove_repeats(
         # equal starts belong to empty texts before the one that has bytes, which is the last of them
         offsets = np.searchsorted(of, np.arange(len(block.keys) + 1))
         spans = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.StructArray.from_arrays([pa.array(begin - block.starts[of], pa.int64()), pa.array(end - begin, pa.int64())], ["start", "length"]))
+        relax()
         kept = [block.data[a : a + s][~covered[a : a + s]].tobytes() for a, s in zip(block.starts.tolist(), block.sizes.tolist())]
-        return pa.Table.from_arrays([texts.column("doc_id").combine_chunks(), pa.array(block.sizes, pa.int64()), spans, pa.array(kept, pa.binary())], names)
+        return pa.Table.from_arrays([pa.array(block.ids, pa.int64()), pa.array(block.sizes, pa.int64()), spans, pa.array(kept, pa.binary())], names)
 
     texts = rows.groupBy("block")
     anchors = texts.applyInArrow(send_anchors, SCHEMA)

@@ -170,3 +170,34 @@ def test_paragraph_bounds():
     assert [text[a : a + n].decode() for a, n in zip(p.at, p.size)] == ["This sentence has seven words here!", "another line with six words now"]
     assert p.minima(np.arange(2)).shape == (2, len(paragraphs.SEEDS))
     assert len(paragraphs.Paragraphs(b"", 5).at) == 0
+
+
+def test_blocks_do_not_depend_on_row_order(monkeypatch):
+    import pyarrow as pa
+
+    from curvewright.llm import suffixdedup
+
+    monkeypatch.setattr(suffixdedup, "SLAB", 300)
+    rnd = random.Random(9)
+    rows = [(k, "".join(rnd.choice("abcdef ") for _ in range(rnd.randint(0, 400)))) for k in [None, 5, 5, *range(10, 30)]]
+    seen = []
+    for _ in range(3):
+        rnd.shuffle(rows)
+        block = suffixdedup.Block(pa.table({"doc_id": pa.array([k for k, _ in rows], pa.int64()), "text": pa.array([t for _, t in rows])}), 50, 24)
+        found = block.regions(np.ones(len(block.anchors), np.uint8), 3)
+        seen.append((block.ids, block.anchors.tolist(), block.documents_by_anchor().tolist(), found.first_windows.tolist(), found.least_key.tolist(), [found.bytes_of(block, a, b) for a, b in zip(found.edges, found.edges[1:])]))
+        covered = np.zeros(len(block.data), bool)
+        for a, b in zip(block.run_at, block.run_end):
+            covered[a:b] = True
+        want = np.zeros(len(block.data), bool)
+        for k, a, n in zip(block.ids, block.starts, block.sizes):
+            want[a : max(a, a + n - 49)] = k is not None
+        assert (covered == want).all()
+    assert seen[0] == seen[1] == seen[2]
+
+
+def test_no_regions_at_all():
+    from curvewright.llm import suffixdedup
+
+    none = np.zeros(0, np.int64)
+    assert len(suffixdedup.window_minima(np.zeros(0, np.uint8), none, none, 50, 1 << 20)) == 0
