@@ -16,6 +16,9 @@ from curvewright.session import materialize
 #: Least share of its main language that a document needs.
 LEAST_SHARE = 0.5
 
+#: Jaccard similarity of two documents' five-word shingles from which they are near-duplicates.
+SIMILARITY = 0.8
+
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose main language is a known one and makes up half of them at least."""
@@ -30,8 +33,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of near-duplicates, by shingles of five words, the document of the least key."""
-    found = simhash.near_duplicates(docs, width=5)
+    """Of each component of near-duplicates, by shingles of five words at Jaccard 0.8 or more, the document of the least key."""
+    found = simhash.alike(docs, SIMILARITY)
     return only(docs, found.where(F.col("doc_id") == F.col("component_id")).select("doc_id")).dropDuplicates(["doc_id"])
 
 

@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from curvewright.llm import setjoin
+from curvewright.llm.blocks import mixed
 from curvewright.llm.columns import narrowed, utf8
 from curvewright.llm.graph import components
 from curvewright.session import materialize, ship
@@ -29,25 +31,36 @@ SEED = 42
 SLAB = 1 << 16
 
 
-def fingerprint(text: bytes, width: int) -> int:
-    """Majority bits of the XXH64 values of all ``width``-word shingles, as a signed 64-bit number."""
+def shingle_slabs(text: bytes, width: int):
+    """XXH64 values of all ``width``-word shingles, in slabs; one of fewer words is one shingle."""
     from xxhash import xxh64_intdigest
 
     words = text.lower().split()
     if not words:
-        return 0
+        return
     line = b" ".join(words)
     n = max(1, len(words) - width + 1)
     ends = np.cumsum([len(w) + 1 for w in words])
     starts = [0, *ends[: n - 1].tolist()]
     stops = (ends[min(width, len(words)) - 1 :] - 1).tolist()
-    ones = np.zeros(64, dtype=np.int64)
     for at in range(0, n, SLAB):
-        h = np.array([xxh64_intdigest(line[a:b], SEED) for a, b in zip(starts[at : at + SLAB], stops[at : at + SLAB])], dtype="<u8")
+        yield np.array([xxh64_intdigest(line[a:b], SEED) for a, b in zip(starts[at : at + SLAB], stops[at : at + SLAB])], dtype="<u8")
+
+
+def majority(slabs) -> int:
+    """Majority bits of hash values, as a signed 64-bit number; zero where there is none."""
+    ones, n = np.zeros(64, dtype=np.int64), 0
+    for h in slabs:
+        n += len(h)
         ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(ones * 2 > n, bitorder="little").view("<i8")[0])
 
 
+def fingerprint(text: bytes, width: int) -> int:
+    """Majority bits of the XXH64 values of all ``width``-word shingles."""
+    return majority(shingle_slabs(text, width))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3) -> DataFrame:
     """``doc_id`` and ``fp`` (signed 64-bit) of every row."""
     ship(docs.sparkSession)
@@ -97,6 +110,70 @@ def near_duplicates(
     return prints.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
+def shingle_set(text: bytes, width: int) -> tuple[np.ndarray, int, int]:
+    """A text's distinct shingles in order of value, a hash of this set, and the fingerprint."""
+    slabs = list(shingle_slabs(text, width))
+    members = np.unique(np.concatenate(slabs)) if slabs else np.zeros(0, np.uint64)
+    # xor keeps set hashes of few members apart only if members are mixed first
+    return members, int(np.bitwise_xor.reduce(mixed(members)).view(np.int64)) if len(members) else 0, majority(slabs)
+
+
+def alike(docs: DataFrame, similarity: float, id_col: str = "doc_id", text_col: str = "text", width: int = 5, hot: int = setjoin.HOT) -> DataFrame:
+    """``doc_id``, ``u`` (hash of the shingle set) and ``component_id``, the least key reachable over pairs whose
+    shingle sets have a Jaccard similarity of ``similarity`` at least, for every row."""
+    ship(docs.sparkSession)
+    rows = narrowed(docs, id_col, text_col)
+    key = rows.schema["doc_id"].dataType.simpleString()
+
+    def prints(batches):
+        for batch in batches:
+            found = [shingle_set(t, width) for t in utf8(batch.column(1))]
+            tallies = pa.array([setjoin.tally(f[0]) for f in found], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([f[i] for f in found], pa.int64()) for i in (1, 2)), tallies], ["doc_id", "u", "fp", "k"])
+
+    def stored(crowded):
+        def work(batches):
+            seen: set[int] = set()
+            for batch in batches:
+                us, sizes, sets = [], [], [np.zeros(0, np.uint64)]
+                for text in utf8(batch.column(0)):
+                    members, u, _ = shingle_set(text, width)
+                    if u not in seen and len(members):
+                        seen.add(u)
+                        us.append(u)
+                        sizes.append(len(members))
+                        sets.append(members)
+                owner, members = setjoin.prefixes(np.concatenate(sets), np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), similarity, crowded)
+                us, sizes = np.array(us, np.int64), np.array(sizes, np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(members.view(np.int64)), pa.array(us[owner]), pa.array(sizes[owner])], ["key", "u", "m"])
+
+        return rows.where("doc_id IS NOT NULL").select("text").mapInArrow(work, "key bigint, u bigint, m int")
+
+    def sets_of(wanted):
+        def work(batches):
+            for batch in batches:
+                found = [(u, *shingle_set(t, width)[:2]) for t, u in zip(utf8(batch.column(0)), batch.column(1).to_pylist())]
+                kept = [(u, members.view(np.int64)) for u, members, own in found if u == own]
+                yield pa.RecordBatch.from_arrays([pa.array([u for u, _ in kept], pa.int64()), pa.array([s for _, s in kept], pa.list_(pa.int64()))], ["u", "s"])
+
+        return rows.join(wanted, "doc_id").select("text", "u").mapInArrow(work, "u bigint, s array<bigint>").dropDuplicates(["u"])
+
+    seen = materialize(rows.mapInArrow(prints, f"doc_id {key}, u bigint, fp bigint, k binary"), "shingle-prints")
+    firsts = materialize(seen.groupBy("u").agg(F.min("doc_id").alias("doc_id"), F.min("fp").alias("fp")), "shingle-firsts")
+    keyed = firsts.where("doc_id IS NOT NULL")
+    members = setjoin.candidates(stored, hot)
+    tallies = materialize(seen.where("doc_id IS NOT NULL").select("u", "k").join(members.select("u").distinct(), "u").dropDuplicates(["u"]), "shingle-tallies")
+    sets = lambda us: sets_of(us.join(firsts, "u").select("u", "doc_id"))
+    # alike sets meet in ``members``, so pairs of fingerprints with a set that is not there are none
+    close = links(keyed.groupBy("fp").agg(F.min("u").alias("rep")))
+    same = keyed.join(keyed.groupBy("fp").agg(F.min("u").alias("a")), "fp").where("u <> a").select("a", F.col("u").alias("b"))
+    known = materialize(setjoin.verified(close.unionByName(same), tallies, sets, similarity), "fingerprint-links")
+    roots = components(setjoin.links(members, tallies, sets, similarity, known), "a", "b")
+    named = firsts.join(roots, firsts.u == roots.node, "left").select("u", "doc_id", F.coalesce("root", "u").alias("root"))
+    least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    return seen.select("doc_id", "u").join(named.join(least, "root").select("u", "component_id"), "u").select("doc_id", "u", "component_id")
+
+
 def op7_simhash(spark, sf_dir):
     """Fingerprint and near-duplicate component of every document."""
     from curvewright.session import load

@@ -246,3 +246,37 @@ def _groups(fps):
                 queue.append(left.pop(k))
         out.append(group)
     return out
+
+
+def _components(edges, nodes):
+    root = {d: d for d in nodes}
+
+    def find(d):
+        while root[d] != d:
+            d = root[d]
+        return d
+
+    for a, b in edges:
+        a, b = find(a), find(b)
+        root[max(a, b)] = min(a, b)
+    return {d: find(d) for d in nodes}
+
+
+def test_near_duplicates_by_jaccard(spark):
+    import random
+
+    rnd, rows = random.Random(8), []
+    for base in range(40):
+        words = [f"w{rnd.randrange(5000)}" for _ in range(rnd.choice([3, 30, 60, 150, 400]))]
+        for _ in range(5):
+            copy = list(words)
+            for _ in range(rnd.randint(0, max(1, len(words) // 40))):
+                copy[rnd.randrange(len(copy))] = f"x{rnd.randrange(5000)}"
+            rows.append((len(rows), " ".join(copy) + (" the same closing line of nine words for all" if base % 4 == 0 else "")))
+    sets = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for d, w in ((d, t.split()) for d, t in rows)}
+    pairs = [(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    prints = {d: simhash.fingerprint(t.encode(), 5) for d, t in rows}
+    assert sum(bin((prints[a] ^ prints[b]) & (1 << 64) - 1).count("1") > 3 for a, b in pairs) > len(pairs) // 3
+    want = _components(pairs, sets)
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    assert {r.doc_id: r.component_id for r in simhash.alike(docs, 0.8, hot=2).collect()} == want
