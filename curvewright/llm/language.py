@@ -6,8 +6,8 @@ Which languages it has is a choice of model: the sets made of its strongest one,
 are fitted in turn, and the best likelihood after a penalty for each further language decides. The prediction is
 the language of the largest proportion in the chosen set, and that proportion is its score.
 
-Learning uses at most about ``sample_docs`` labelled texts, picked by a hash of their key; everything else covers
-whole texts of all documents. The tables that go to the executors have ``languages * SLOTS`` numbers.
+Learning uses at most about ``sample_docs`` labelled texts of each language, picked by a hash of their key, and all of
+a language that has fewer; everything else covers whole texts of all documents. The tables that go to the executors have ``languages * SLOTS`` numbers.
 
 Defined results: a text that is null or has no letter is ``und`` with score 0, as is every text where there is
 nothing to learn from; repeated rows are predicted row by row.
@@ -58,9 +58,11 @@ def learn(docs: DataFrame, learns, id_col: str = "doc_id", text_col: str = "text
     ship(docs.sparkSession)
     rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text"), docs[lang_col].cast("string").alias("lang")).where(F.col("lang").isNotNull())
     rows = rows.where(learns(F.col("doc_id")))
-    n = rows.select("lang").count()
-    if n > sample_docs:
-        rows = rows.where(F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(1 << 30)) < int((1 << 30) * sample_docs / n))
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    large = {lang: n for lang, n in sizes.items() if n > sample_docs}
+    if large:
+        rates = F.create_map(*(F.lit(x) for lang, n in large.items() for x in (lang, int((1 << 30) * sample_docs / n))))
+        rows = rows.where(F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(1 << 30)) < F.coalesce(rates[F.col("lang")], F.lit(1 << 30)))
 
     def count(batches):
         sums: dict[str, np.ndarray] = {}

@@ -280,3 +280,9 @@ def test_near_duplicates_by_jaccard(spark):
     want = _components(pairs, sets)
     docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
     assert {r.doc_id: r.component_id for r in simhash.alike(docs, 0.8, hot=2).collect()} == want
+
+
+def test_rare_language_is_learned(spark):
+    rows = [(i, "plain words in a row", "en") for i in range(400)] + [(1000, "des mots en rang", "fr")]
+    names, _ = language.learn(spark.createDataFrame(rows, "doc_id bigint, text string, lang string"), lambda key: F.lit(True), sample_docs=8)
+    assert names == ["en", "fr"]
