@@ -6,6 +6,7 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -19,11 +20,12 @@ def load(spark: SparkSession, sf_dir: str, table: str, *columns: str) -> DataFra
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder named by ``spark.checkpoint.dir``; a temporary one only where that is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """The shared folder named by ``spark.checkpoint.dir``; a temporary one only where that is unset and all runs in one process."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
-        held = spark.sparkContext.getCheckpointDir()
-        root = held or "file://" + tempfile.mkdtemp(prefix="curvewright-")
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        root = "file://" + tempfile.mkdtemp(prefix="curvewright-")
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -33,6 +35,10 @@ def scratch_path(spark: SparkSession, label: str) -> str:
     return f"{scratch_root(spark)}/curvewright/{label}-{uuid.uuid4().hex}"
 
 
+#: Paths of the scratch tables written inside each :func:`settled` that is under way, the innermost last.
+_written: list[list[str]] = []
+
+
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Writes ``df`` as Parquet under the shared scratch folder and reads it back.
 
@@ -41,9 +47,25 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     """
     path = scratch_path(df.sparkSession, label)
     df.write.mode("overwrite").option("compression", "zstd").parquet(path)
+    if _written:
+        _written[-1].append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def settled(spark: SparkSession, make: Callable[[], DataFrame], label: str) -> DataFrame:
+    """What ``make`` returns, materialized; the scratch tables that were written on the way are deleted."""
+    _written.append([])
+    try:
+        out = materialize(make(), label)
+    finally:
+        paths = _written.pop()
+    for path in paths[:-1]:
+        discard(spark, path)
+    if _written:
+        _written[-1].append(paths[-1])
+    return out
+
+
 def discard(spark: SparkSession, path: str) -> None:
     """Deletes a scratch folder through Hadoop's file system, whatever store it is in."""
     jvm = spark.sparkContext._jvm
