@@ -17,6 +17,13 @@ def utf8(column: pa.Array) -> list[bytes]:
     return [b"" if v is None else v for v in column.cast(pa.binary()).to_pylist()]
 
 
+def parts(batches, rows: int = 1024):
+    """The batches cut into smaller ones, so that what a task holds as Python objects stays small."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def fold(key, modulus: int):
     """The cross-validation fold of a row: crc32 of its key column as text."""
     return F.crc32(key.cast("string")) % modulus

@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from curvewright.session import materialize
+from curvewright.session import materialize, settled
 
 
 def _mark(edges: DataFrame) -> tuple:
@@ -20,24 +20,30 @@ def _mark(edges: DataFrame) -> tuple:
     return row[0], row[1]
 
 
+def _stars(now: DataFrame) -> DataFrame:
+    """One large-star and one small-star step."""
+    both = now.select(F.col("u").alias("n"), F.col("v").alias("m")).union(now.select(F.col("v").alias("n"), F.col("u").alias("m")))
+    least = both.groupBy("n").agg(F.min("m").alias("lo")).select("n", F.least("n", "lo").alias("lo"))
+    large = both.where("m > n").join(least, "n").select(F.col("m").alias("u"), F.col("lo").alias("v")).distinct()
+    large = materialize(large, "large-star")
+    least = large.groupBy("u").agg(F.min("v").alias("lo"))
+    small = large.join(least, "u").where("v != lo").select(F.col("v").alias("u"), F.col("lo").alias("v"))
+    return small.union(least.select("u", F.col("lo").alias("v"))).distinct()
+
+
 def components(edges: DataFrame, a: str, b: str, rounds: int = 64) -> DataFrame:
     """``node`` and ``root`` (the least node of its component) of every node that has an edge to another.
 
     Edges with a null end and loops link nothing; repeated edges count once.
     """
+    spark = edges.sparkSession
     now = edges.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
     now = materialize(now, "edges")
     before = _mark(now)
     for _ in range(rounds):
         if not before[0]:
             break
-        both = now.select(F.col("u").alias("n"), F.col("v").alias("m")).union(now.select(F.col("v").alias("n"), F.col("u").alias("m")))
-        least = both.groupBy("n").agg(F.min("m").alias("lo")).select("n", F.least("n", "lo").alias("lo"))
-        large = both.where("m > n").join(least, "n").select(F.col("m").alias("u"), F.col("lo").alias("v")).distinct()
-        large = materialize(large, "large-star")
-        least = large.groupBy("u").agg(F.min("v").alias("lo"))
-        small = large.join(least, "u").where("v != lo").select(F.col("v").alias("u"), F.col("lo").alias("v"))
-        now = materialize(small.union(least.select("u", F.col("lo").alias("v"))).distinct(), "small-star")
+        now = settled(spark, lambda: _stars(now), "small-star")  # noqa: B023
         after = _mark(now)
         if after == before:
             break

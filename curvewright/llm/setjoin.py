@@ -1,28 +1,46 @@
-"""Which sets of shingles are alike: an exact similarity join.
+"""Which sets of shingles are alike: candidates by bands of minima, exact verification, components.
 
-Two sets of Jaccard similarity ``similarity`` or more share one at least of the first ``m - ceil(similarity * m) + 1``
-of their ``m`` members, in any order that is the same for all sets. Each set is stored under those members, its
-prefix, so no such pair is missed. Of what meets under a member, pairs whose counts of members by bucket cannot add up
-to enough common ones go; the others are verified on the whole sets. The order is by hash, but
-members that many sets have under their prefix come last (``crowded``): this leaves the result as it is and keeps groups small.
+Two sets of Jaccard similarity ``s`` have equal minima under a random order with probability ``s``. A band is ``BAND_ROWS`` minima
+under orders of its own; sets that agree on a whole band are candidates. ``bands_for`` tunes the number of bands so that a
+pair at the threshold is a candidate with the probability wanted; pairs above it are so more often.
 
-Only components are asked for, so a group need not be compared with itself entirely: its members are
+Only components are asked for, so a group that shares a band need not be compared with itself entirely: its members are
 compared with one of them, twice with different leaders, and after that only members that are in different components.
+Every compared pair is verified on the whole sets.
 """
 
 from __future__ import annotations
 
+from math import ceil, log
+
 import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from curvewright.llm.blocks import U64
+from curvewright.llm.blocks import U64, mixed
 from curvewright.llm.graph import components
 from curvewright.session import materialize
 
-HOT = 200
-BUCKETS = 256
+BAND_ROWS = 4
+STEP = U64(0x9E3779B97F4A7C15)
+
+
+def bands_for(similarity: float, recall: float) -> int:
+    """How many bands make a pair at ``similarity`` a candidate with probability ``recall``."""
+    return max(1, ceil(log(1 - recall) / log(1 - similarity**BAND_ROWS)))
+
+
+def band_values(members: np.ndarray, offsets: np.ndarray, n_bands: int) -> np.ndarray:
+    """Band values, one row for each set; sets lie end to end in ``members`` and none is empty."""
+    out = np.zeros((len(offsets) - 1, n_bands), U64)
+    seeds = mixed(np.arange(1, n_bands * BAND_ROWS + 1, dtype=U64) * STEP)
+    for b in range(n_bands if len(out) else 0):
+        key = np.full(len(out), b + 1, U64)
+        for seed in seeds[b * BAND_ROWS : (b + 1) * BAND_ROWS]:
+            # members are well mixed hashes, so one product is enough to order them anew
+            key = mixed(key * STEP + np.minimum.reduceat((members ^ seed) * (seed | U64(1)), offsets[:-1]))
+        out[:, b] = key
+    return out
 
 
 def distinct_sets(shingles: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -36,91 +54,32 @@ def distinct_sets(shingles: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray
     return s[fresh], np.concatenate([[0], np.cumsum(np.bincount(o[fresh], minlength=n))]).astype(np.int64)
 
 
-def prefixes(members: np.ndarray, offsets: np.ndarray, similarity: float, crowded: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of each of the ``distinct_sets`` the number (index) and the members of its prefix; ``crowded`` is sorted."""
-    m = np.diff(offsets)
-    owner = np.repeat(np.arange(len(m)), m)
-    if len(crowded) and len(members):
-        at = np.minimum(np.searchsorted(crowded, members), len(crowded) - 1)
-        members = members[np.argsort(owner * 2 + (crowded[at] == members), kind="stable")]
-    size = m - np.ceil(similarity * m - 1e-9).astype(np.int64) + 1
-    keep = np.arange(len(members)) - np.repeat(offsets[:-1], m) < np.repeat(size, m)
-    return owner[keep], members[keep]
-
-
-def shared(rows: DataFrame) -> DataFrame:
-    """The distinct rows (``key``, ``u``, ``m``) whose key another ``u`` has too."""
-
-    def work(batches):
-        held = None  # the last row, and whether it has been given out
-        for batch in batches:
-            key, u, m = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(3))
-            given = np.zeros(len(key), bool)
-            if held is not None:
-                key, u, m, given = (np.concatenate([[h], x]).astype(x.dtype) for h, x in zip(held, (key, u, m, given)))
-            if not len(key):
-                continue
-            fresh = np.ones(len(key), bool)
-            fresh[1:] = (key[1:] != key[:-1]) | (u[1:] != u[:-1])
-            key, u, m, given = key[fresh], u[fresh], m[fresh], given[fresh]
-            meets = np.zeros(len(key), bool)
-            meets[1:] = key[1:] == key[:-1]
-            meets[:-1] |= meets[1:]
-            held = key[-1], u[-1], m[-1], meets[-1] | given[-1]
-            out = meets & ~given
-            yield pa.RecordBatch.from_arrays([pa.array(key[out], pa.int64()), pa.array(u[out], pa.int64()), pa.array(m[out], pa.int32())], ["key", "u", "m"])
-
-    return rows.repartition("key").sortWithinPartitions("key", "u").mapInArrow(work, "key bigint, u bigint, m int")
-
-
-def candidates(rows, hot: int = HOT) -> DataFrame:
-    """Sets that meet another one (``key``, ``u``, ``m``, the set's size); ``rows`` gives such rows for crowded members."""
-    many = rows(np.zeros(0, U64)).groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > hot)
-    crowded = np.sort(np.array([r.key for r in many.select("key").toLocalIterator()], dtype=np.int64).view(U64))
-    return materialize(shared(rows(crowded)), "set-members")
-
-
-def tally(members: np.ndarray) -> bytes | None:
-    """How many members fall in each of ``BUCKETS``, by value; none where a count is beyond a byte."""
-    counts = np.bincount((members >> U64(56)).astype(np.int64), minlength=BUCKETS)
-    return counts.astype(np.uint8).tobytes() if counts.max() < 256 else None
-
-
-def possible(pairs: DataFrame, tallies: DataFrame, similarity: float) -> DataFrame:
-    """The pairs ``a``, ``b`` but those whose ``tallies`` (``u``, ``k``) leave no room for enough common members."""
-
-    def work(batches):
-        for batch in batches:
-            ka, kb = (batch.column(i).to_pylist() for i in (2, 3))
-            known = np.array([x is not None and y is not None for x, y in zip(ka, kb)], bool)
-            left, right = (np.frombuffer(b"".join(x if ok else bytes(BUCKETS) for x, ok in zip(k, known)), np.uint8).reshape(-1, BUCKETS) for k in (ka, kb))
-            common = np.minimum(left, right).sum(axis=1, dtype=np.int64)
-            either = np.maximum(left, right).sum(axis=1, dtype=np.int64)
-            yield batch.select([0, 1]).filter(pa.array(~known | (common >= similarity * either)))
-
-    left, right = tallies.select(F.col("u").alias("a"), F.col("k").alias("ka")), tallies.select(F.col("u").alias("b"), F.col("k").alias("kb"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "ka", "kb").mapInArrow(work, "a bigint, b bigint")
-
-
-def verified(pairs: DataFrame, tallies: DataFrame, sets_of, similarity: float) -> DataFrame:
+def candidates(bands: DataFrame) -> DataFrame:
+    """Of the rows ``key`` (band value), ``u``, ``m`` (a set and its size) those whose key another ``u`` has too."""
+    # the least and the greatest tell, without collecting a group
+    shared = bands.groupBy("key").agg(F.min("u").alias("lo"), F.max("u").alias("hi")).where("lo < hi").select("key")
+    return materialize(bands.join(shared, "key").select("key", "u", "m"), "band-members")
+
+
+def verified(pairs: DataFrame, sets_of, similarity: float) -> DataFrame:
     """Those of the pairs ``a``, ``b`` whose sets are alike; ``sets_of`` gives the sets (``u``, ``s``) of some ``u``."""
-    pairs = materialize(possible(pairs, tallies, similarity), "set-pairs")
+    pairs = materialize(pairs, "set-pairs")
     sets = materialize(sets_of(pairs.select(F.col("a").alias("u")).union(pairs.select("b")).distinct()), "shingle-sets")
     left, right = sets.select(F.col("u").alias("a"), F.col("s").alias("sa")), sets.select(F.col("u").alias("b"), F.col("s").alias("sb"))
     common = F.size(F.array_intersect("sa", "sb"))
     return pairs.join(left, "a").join(right, "b").where(common >= similarity * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
-def links(members: DataFrame, tallies: DataFrame, sets_of, similarity: float, known: DataFrame | None = None, leaders: int = 2) -> DataFrame:
-    """Verified pairs ``a``, ``b`` that join all alike sets into their components, with the pairs already ``known``."""
+def links(members: DataFrame, sets_of, similarity: float, known: DataFrame | None = None, leaders: int = 2) -> DataFrame:
+    """Verified pairs ``a``, ``b`` that join all alike candidates into their components, with the pairs already ``known``."""
     found = known
     for turn in range(leaders + 1):
         now = members.withColumn("root", F.col("u"))
         if found is not None:
             roots = components(found, "a", "b")
             now = members.join(roots, members.u == roots.node, "left").select("key", "u", "m", F.coalesce("root", "u").alias("root"))
-            mixed = now.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
-            now = materialize(now.join(mixed, "key"), "set-members-open")
+            apart = now.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
+            now = materialize(now.join(apart, "key"), "set-members-open")
             if now.isEmpty():
                 return found
         one = now.toDF("key", "a", "ma", "ra")
@@ -133,6 +92,6 @@ def links(members: DataFrame, tallies: DataFrame, sets_of, similarity: float, kn
             met = apart.join(one, ["key", "ra"]).join(now.toDF("key", "b", "mb", "rb"), ["key", "rb"])
         sized = F.least("ma", "mb") >= similarity * F.greatest("ma", "mb") - 1e-9
         pairs = met.where(sized).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        more = materialize(verified(pairs, tallies, sets_of, similarity), "set-links")
+        more = materialize(verified(pairs, sets_of, similarity), "set-links")
         found = more if found is None else found.unionByName(more)
     return found

@@ -23,9 +23,9 @@ from pyspark.sql import functions as F
 
 from curvewright.llm import setjoin
 from curvewright.llm.blocks import mixed
-from curvewright.llm.columns import narrowed, utf8
+from curvewright.llm.columns import narrowed, parts, utf8
 from curvewright.llm.graph import components
-from curvewright.session import materialize, ship
+from curvewright.session import materialize, settled, ship
 
 SEED = 42
 SLAB = 1 << 16
@@ -68,7 +68,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     key = rows.schema["doc_id"].dataType.simpleString()
 
     def work(batches):
-        for batch in batches:
+        for batch in parts(batches):
             fps = [fingerprint(t, width) for t in utf8(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.int64())], ["doc_id", "fp"])
 
@@ -105,7 +105,7 @@ def near_duplicates(
     """``doc_id``, ``fp`` and ``component_id``, the least key reachable over links, for every row."""
     prints = materialize(fingerprints(docs, id_col, text_col, width), "fingerprints")
     distinct = prints.groupBy("fp").agg(F.min("doc_id").alias("rep"))
-    roots = components(links(distinct.where("rep IS NOT NULL"), distance, segments), "a", "b")
+    roots = settled(docs.sparkSession, lambda: components(links(distinct.where("rep IS NOT NULL"), distance, segments), "a", "b"), "fingerprint-roots")
     named = distinct.join(roots, distinct.rep == roots.node, "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
     return prints.join(named, "fp").select("doc_id", "fp", "component_id")
 
@@ -118,57 +118,58 @@ def shingle_set(text: bytes, width: int) -> tuple[np.ndarray, int, int]:
     return members, int(np.bitwise_xor.reduce(mixed(members)).view(np.int64)) if len(members) else 0, majority(slabs)
 
 
-def alike(docs: DataFrame, similarity: float, id_col: str = "doc_id", text_col: str = "text", width: int = 5, hot: int = setjoin.HOT) -> DataFrame:
+def alike(docs: DataFrame, similarity: float, id_col: str = "doc_id", text_col: str = "text", width: int = 5, recall: float = 0.9995) -> DataFrame:
     """``doc_id``, ``u`` (hash of the shingle set) and ``component_id``, the least key reachable over pairs whose
-    shingle sets have a Jaccard similarity of ``similarity`` at least, for every row."""
+    shingle sets have a Jaccard similarity of ``similarity`` at least, for every row.
+
+    Pairs of close fingerprints come from multi-index hashing. Most pairs just above ``similarity`` differ in many more bits than
+    an index can enumerate, so the others come from bands of minima of the shingle sets (:mod:`setjoin`), by which a pair at the
+    threshold is missed with probability ``1 - recall``. All are verified exactly.
+    """
     ship(docs.sparkSession)
     rows = narrowed(docs, id_col, text_col)
     key = rows.schema["doc_id"].dataType.simpleString()
+    n_bands = setjoin.bands_for(similarity, recall)
+    names = [f"b{i}" for i in range(n_bands)]
 
     def prints(batches):
-        for batch in batches:
+        for batch in parts(batches):
             found = [shingle_set(t, width) for t in utf8(batch.column(1))]
-            tallies = pa.array([setjoin.tally(f[0]) for f in found], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([f[i] for f in found], pa.int64()) for i in (1, 2)), tallies], ["doc_id", "u", "fp", "k"])
-
-    def stored(crowded):
-        def work(batches):
-            seen: set[int] = set()
-            for batch in batches:
-                us, sizes, sets = [], [], [np.zeros(0, np.uint64)]
-                for text in utf8(batch.column(0)):
-                    members, u, _ = shingle_set(text, width)
-                    if u not in seen and len(members):
-                        seen.add(u)
-                        us.append(u)
-                        sizes.append(len(members))
-                        sets.append(members)
-                owner, members = setjoin.prefixes(np.concatenate(sets), np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), similarity, crowded)
-                us, sizes = np.array(us, np.int64), np.array(sizes, np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(members.view(np.int64)), pa.array(us[owner]), pa.array(sizes[owner])], ["key", "u", "m"])
-
-        return rows.where("doc_id IS NOT NULL").select("text").mapInArrow(work, "key bigint, u bigint, m int")
+            sizes = np.array([len(f[0]) for f in found], np.int64)
+            some = np.flatnonzero(sizes)
+            bands = np.zeros((len(found), n_bands), np.uint64)
+            if len(some):
+                offsets = np.concatenate([[0], np.cumsum(sizes[some])])
+                bands[some] = setjoin.band_values(np.concatenate([found[i][0] for i in some]), offsets, n_bands)
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), *(pa.array([f[i] for f in found], pa.int64()) for i in (1, 2)), pa.array(sizes, pa.int32()), *(pa.array(np.ascontiguousarray(b).view(np.int64)) for b in bands.T)],
+                ["doc_id", "u", "fp", "m", *names],
+            )
 
     def sets_of(wanted):
         def work(batches):
-            for batch in batches:
+            for batch in parts(batches):
                 found = [(u, *shingle_set(t, width)[:2]) for t, u in zip(utf8(batch.column(0)), batch.column(1).to_pylist())]
                 kept = [(u, members.view(np.int64)) for u, members, own in found if u == own]
                 yield pa.RecordBatch.from_arrays([pa.array([u for u, _ in kept], pa.int64()), pa.array([s for _, s in kept], pa.list_(pa.int64()))], ["u", "s"])
 
-        return rows.join(wanted, "doc_id").select("text", "u").mapInArrow(work, "u bigint, s array<bigint>").dropDuplicates(["u"])
-
-    seen = materialize(rows.mapInArrow(prints, f"doc_id {key}, u bigint, fp bigint, k binary"), "shingle-prints")
-    firsts = materialize(seen.groupBy("u").agg(F.min("doc_id").alias("doc_id"), F.min("fp").alias("fp")), "shingle-firsts")
-    keyed = firsts.where("doc_id IS NOT NULL")
-    members = setjoin.candidates(stored, hot)
-    tallies = materialize(seen.where("doc_id IS NOT NULL").select("u", "k").join(members.select("u").distinct(), "u").dropDuplicates(["u"]), "shingle-tallies")
-    sets = lambda us: sets_of(us.join(firsts, "u").select("u", "doc_id"))
-    # alike sets meet in ``members``, so pairs of fingerprints with a set that is not there are none
-    close = links(keyed.groupBy("fp").agg(F.min("u").alias("rep")))
-    same = keyed.join(keyed.groupBy("fp").agg(F.min("u").alias("a")), "fp").where("u <> a").select("a", F.col("u").alias("b"))
-    known = materialize(setjoin.verified(close.unionByName(same), tallies, sets, similarity), "fingerprint-links")
-    roots = components(setjoin.links(members, tallies, sets, similarity, known), "a", "b")
+        asked = wanted.join(firsts, "u").select("u", "doc_id")
+        return rows.join(asked, "doc_id").select("text", "u").mapInArrow(work, "u bigint, s array<bigint>").dropDuplicates(["u"])
+
+    fields = f"doc_id {key}, u bigint, fp bigint, m int, " + ", ".join(f"{b} bigint" for b in names)
+    seen = materialize(rows.mapInArrow(prints, fields), "shingle-prints")
+    # equal sets have equal sizes, fingerprints up to repeats of shingles, and bands
+    firsts = materialize(seen.groupBy("u").agg(*(F.min(c).alias(c) for c in ("doc_id", "fp", "m", *names))), "shingle-firsts")
+    keyed = firsts.where("doc_id IS NOT NULL AND m > 0")
+
+    def near():
+        close = links(keyed.groupBy("fp").agg(F.min("u").alias("rep")))
+        same = keyed.join(keyed.groupBy("fp").agg(F.min("u").alias("a")), "fp").where("u <> a").select("a", F.col("u").alias("b"))
+        known = materialize(setjoin.verified(close.unionByName(same), sets_of, similarity), "fingerprint-links")
+        members = setjoin.candidates(keyed.select("u", "m", F.explode(F.array(*names)).alias("key")))
+        return components(setjoin.links(members, sets_of, similarity, known), "a", "b")
+
+    roots = settled(docs.sparkSession, near, "alike-roots")
     named = firsts.join(roots, firsts.u == roots.node, "left").select("u", "doc_id", F.coalesce("root", "u").alias("root"))
     least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     return seen.select("doc_id", "u").join(named.join(least, "root").select("u", "component_id"), "u").select("doc_id", "u", "component_id")
