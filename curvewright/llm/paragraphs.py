@@ -1,16 +1,21 @@
-"""Removal of near-repeated paragraphs by MinHash banding.
-
-A paragraph is a line, or a sentence where a line has several, of at least ``width`` words; shorter ones are never
-compared. Paragraphs with equal words are one from the start: each distinct paragraph is represented by its first
-occurrence, and only representatives are banded. A representative's signature is ``bands * rows`` minima over its
-``width``-word shingles; those that agree on a whole band are candidates, joined on the band, and each candidate
-pair is verified by the exact Jaccard similarity of its shingles. Bands are tuned so that a pair at the threshold
-is a candidate with probability ``1 - (1 - s ** rows) ** bands``, 0.994 by default. A band value that over ``hot``
-representatives share is split by further minima, so no group is compared with itself entirely. Verified pairs
-are clustered by components; of each class the earliest occurrence stays and all others are removed.
-
-Defined results: a null or empty text has no paragraphs; a document may lose a paragraph that it has twice; ties go to
-the smaller key, then the earlier place; rows with a null key are never removed from and remove nothing.
+"""Removal of near-repeated paragraphs by MinHash banding, and of repeated passages within paragraphs.
+
+*Paragraphs.* A paragraph is a line of at least ``least`` words; shorter lines join the next short ones of their run until
+they have that many. What stays shorter is never compared: a few shingles say nothing. Paragraphs of equal
+words are one from the start. A paragraph's signature is bands of minima over its ``width``-word shingles, as many as ``recall``
+at the threshold needs; those that agree on a whole band are candidates, and each candidate pair is verified by the
+exact Jaccard similarity of its shingles (:mod:`setjoin`, which compares no group with itself).
+Verified pairs are clustered by components; of each class the earliest occurrence stays, all others go.
+
+*Passages.* A repeated passage may begin and end within a paragraph whose rest is new. So, of each ``span`` neighbouring
+words, the one whose three words from there hash least begins a passage of ``span`` words. Which ones begin one depends on
+the words alone, so two texts that share ``2 * span - 1`` words share a passage at least, and the passages of longer
+stretches leave no gap. Equal passages are one class, of which the document of least key keeps its own.
+
+Defined results: a null or empty text has no paragraphs; of paragraphs or passages that one text has twice, the
+first stays; ties go to the smaller key; rows of equal key remove nothing from each other, but for one class of paragraphs
+that are alike and not equal the row of the smaller text hash; repeated rows are judged once and share the
+result; rows with a null key are never removed from and remove nothing.
 """
 
 from __future__ import annotations
@@ -20,181 +25,237 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from curvewright.llm.blocks import U64, mixed, span_hashes
+from curvewright.llm import setjoin
+from curvewright.llm.blocks import BASE, INVERSE, U64, mixed, powers, span_hashes
 from curvewright.llm.columns import narrowed, utf8
 from curvewright.llm.graph import components
 from curvewright.llm.ngramlm import SPACE
-from curvewright.session import materialize, ship
+from curvewright.llm.suffixdedup import before, sliding_least, spread
+from curvewright.session import materialize, settled, ship
 
-BAND_ROWS, BANDS, SPLITS = 2, 5, 8
+LEAST, SPAN = 20, 25
+SLAB = 1 << 19
+PLACE = (1 << 24) - 1
 STEP = U64(0x9E3779B97F4A7C15)
-SEEDS = mixed(np.arange(1, BANDS * BAND_ROWS + SPLITS + 1, dtype=U64) * STEP)
-SENTENCE_END = np.zeros(256, bool)
-SENTENCE_END[[ord(c) for c in ".!?"]] = True
 
 
-class Paragraphs:
-    """A text's paragraphs: byte ranges, hashes of their words, and shingle hashes."""
+class Units:
+    """The paragraphs and passages of some texts: who has them, where, and hashes of their words."""
 
-    def __init__(self, text: bytes, width: int):
-        data = np.frombuffer(text, np.uint8)
-        low = np.frombuffer(text.lower(), np.uint8)
+    def __init__(self, texts: list[bytes], width: int, least: int, span: int):
+        data = np.frombuffer(b"\n".join(texts).lower(), np.uint8)
+        self.begins = before(np.array([len(t) + 1 for t in texts], np.int64))
         solid = np.concatenate([[False], ~SPACE[data], [False]])
         flips = np.flatnonzero(solid[1:] != solid[:-1])
-        begin, end = flips[::2], flips[1::2]
-        n = len(begin)
-        words = span_hashes(low, begin, end) if n else np.zeros(0, U64)
-        lines = np.concatenate([[0], np.cumsum(data == 10)])
-        last = np.ones(n, bool)
-        if n > 1:
-            last[:-1] = SENTENCE_END[data[end[:-1] - 1]] | (lines[begin[1:]] != lines[end[:-1]])
-        stop = np.flatnonzero(last) + 1
-        start = np.concatenate([[0], stop[:-1]]).astype(np.int64) if n else np.zeros(0, np.int64)
-        keep = stop - start >= width
-        self.start, self.stop = start[keep], stop[keep]
-        self.at = begin[self.start] if len(self.start) else self.start
-        self.size = (end[self.stop - 1] - self.at) if len(self.start) else self.start
-        m = max(0, n - width + 1)
-        shingles = np.zeros(m, U64)
-        for j in range(width):
-            shingles = mixed(shingles * STEP + words[j : j + m])
-        # only shingles within a paragraph; each paragraph's are consecutive
-        counts = self.stop - self.start - width + 1
-        self.offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int64)
-        index = np.repeat(self.start - self.offsets[:-1], counts) + np.arange(self.offsets[-1]) if len(counts) else np.zeros(0, np.int64)
-        self.shingles = shingles[index]
-        place = np.arange(len(self.shingles)) - np.repeat(self.offsets[:-1], counts) if len(counts) else index
-        tagged = mixed(self.shingles + place.astype(U64) * STEP)
-        self.hash = np.bitwise_xor.reduceat(tagged, self.offsets[:-1]).view(np.int64) if len(counts) else np.zeros(0, np.int64)
-
-    def minima(self, which: np.ndarray) -> np.ndarray:
-        """Signatures (paragraph by seed) of some paragraphs."""
-        parts = np.concatenate([np.arange(self.offsets[w], self.offsets[w + 1]) for w in which]) if len(which) else np.zeros(0, np.int64)
-        size = self.offsets[which + 1] - self.offsets[which]
-        heads = np.concatenate([[0], np.cumsum(size)[:-1]]).astype(np.int64)
-        chosen = self.shingles[parts]
-        return np.stack([np.minimum.reduceat(mixed(chosen ^ s), heads) for s in SEEDS], axis=1) if len(which) else np.zeros((0, len(SEEDS)), U64)
-
-
-def _batches(docs, id_col, text_col, rows, schema, names, types):
-    source = narrowed(docs, id_col, text_col).withColumn("doc_id", F.col("doc_id").cast("bigint")).where("doc_id IS NOT NULL")
+        self.begin, self.end = flips[::2], flips[1::2]
+        n = len(self.begin)
+        self.words = span_hashes(data, self.begin, self.end) if n else np.zeros(0, U64)
+        self.doc = np.searchsorted(self.begins, self.begin, side="right") - 1
+        self.width = width
+        start, stop = self.paragraphs(data, least)
+        at = self.passages(span)
+        self.n_paragraphs = len(start)
+        self.start, self.stop = np.concatenate([start, at]), np.concatenate([stop, at + span])
+        summed = np.zeros(n + 1, U64)
+        np.cumsum(mixed(self.words) * powers(BASE, n), dtype=U64, out=summed[1:])
+        size = self.stop - self.start
+        self.hash = mixed((summed[self.stop] - summed[self.start]) * powers(INVERSE, n + 1)[self.start] + size.astype(U64) * STEP)
+        self.of = self.doc[self.start] if len(self.start) else self.start
+        self.at = (self.begin[self.start] - self.begins[self.of]) if len(self.start) else self.start
+        self.size = (self.end[self.stop - 1] - self.begin[self.start]) if len(self.start) else self.start
+
+    def paragraphs(self, data: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+        """First word and end of each paragraph."""
+        n = len(self.begin)
+        if not n:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        breaks = np.cumsum(data == 10)
+        line = breaks[self.begin]
+        heads = np.flatnonzero(np.concatenate([[True], line[1:] != line[:-1]]))
+        sizes = np.diff(np.append(heads, n))
+        whole = sizes >= least
+        starts, stops = [heads[whole]], [(heads + sizes)[whole]]
+        joined: list[tuple[int, int]] = []
+        at, upto, of = 0, -1, -1
+        for head, size, doc in zip(heads[~whole].tolist(), sizes[~whole].tolist(), self.doc[heads[~whole]].tolist()):
+            if head != upto or doc != of:
+                at = head
+            upto, of = head + size, doc
+            if upto - at >= least:
+                joined.append((at, upto))
+                at = upto
+        if joined:
+            a, b = np.array(joined, np.int64).T
+            starts.append(a)
+            stops.append(b)
+        start, stop = np.concatenate(starts).astype(np.int64), np.concatenate(stops).astype(np.int64)
+        order = np.argsort(start, kind="stable")
+        return start[order], stop[order]
+
+    def passages(self, span: int) -> np.ndarray:
+        """First words of the passages: in each ``span`` places where one could begin, that of the least hash."""
+        n = len(self.begin)
+        if n < span:
+            return np.zeros(0, np.int64)
+        last = np.searchsorted(self.doc, self.doc, side="right") - span  # the last place of its text where one could begin
+        place = np.arange(n)
+        able = place <= last
+        ahead = np.concatenate([self.words, np.zeros(2, U64)])
+        key = mixed(mixed(ahead[:n] * STEP + ahead[1 : n + 1]) * STEP + ahead[2:])
+        key = (key & ~U64(PLACE)) | (place & PLACE).astype(U64)
+        key[~able] = U64((1 << 64) - 1)
+        least = sliding_least(np.concatenate([key, np.full(span - 1, (1 << 64) - 1, U64)]), span)
+        first = np.concatenate([[True], self.doc[1:] != self.doc[:-1]])
+        whole = (place + span - 1 <= last) | (first & able)
+        chosen = (least[whole] & U64(PLACE)).astype(np.int64)
+        around = place[whole]
+        return np.unique(around + ((chosen - around) & PLACE))
+
+    def shingles(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The shingles of some units, end to end, and the units' offsets; fewer than ``width`` words are one shingle."""
+        counts = np.maximum(self.stop[which] - self.start[which] - self.width + 1, 1)
+        offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int64)
+        if not len(which):
+            return np.zeros(0, U64), offsets
+        n = len(self.words)
+        rolled = np.zeros(n, U64)
+        for j in range(self.width):
+            rolled[: n - j] = mixed(rolled[: n - j] * STEP + self.words[j:])
+        out = rolled[spread(self.start[which], counts)]
+        few = np.flatnonzero(self.stop[which] - self.start[which] < self.width)
+        out[offsets[few]] = self.hash[which[few]]
+        return out, offsets
+
+
+def groups(texts: list[bytes]):
+    """Texts some at a time, as first and end; the last texts of a group may make it longer than a slab."""
+    at, size = 0, 0
+    for i, text in enumerate(texts):
+        if size and size + len(text) > SLAB:
+            yield at, i
+            at, size = i, 0
+        size += len(text)
+    if at < len(texts):
+        yield at, len(texts)
+
+
+def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``doc_id``, ``text`` and ``r``, a hash of both, of the rows that have a key."""
+    rows = narrowed(docs, id_col, text_col).withColumn("doc_id", F.col("doc_id").cast("bigint"))
+    return rows.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("r")).where("doc_id IS NOT NULL")
+
+
+def occurrences(rows: DataFrame, width: int, least: int, span: int, n_bands: int) -> DataFrame:
+    """Every unit: ``paragraph`` or not, ``doc_id``, ``r``, ``at``, ``size`` (bytes), ``u`` (hash of its words), ``again`` (the
+    text had it before) and, of paragraphs, band values ``b0``, ``b1`` ..."""
+    names = [f"b{i}" for i in range(n_bands)]
 
     def work(batches):
         for batch in batches:
-            out = rows(batch)
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, types)], names)
-
-    return source.mapInArrow(work, schema)
-
-
-def occurrences(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """Every paragraph: ``doc_id``, ``no`` (its place), ``at``, ``size`` (bytes) and ``u`` (hash of its words)."""
-
-    def rows(batch):
-        doc, no, at, size, u = [], [], [], [], []
-        for key, text in zip(batch.column(0).to_pylist(), utf8(batch.column(1))):
-            p = Paragraphs(text, width)
-            doc.append(np.full(len(p.at), key, np.int64))
-            no.append(np.arange(len(p.at)))
-            at.append(p.at)
-            size.append(p.size)
-            u.append(p.hash)
-        join = lambda x: np.concatenate(x).astype(np.int64) if x else np.zeros(0, np.int64)
-        return [join(x) for x in (doc, no, at, size, u)]
-
-    return _batches(docs, id_col, text_col, rows, "doc_id bigint, no int, at bigint, size bigint, u bigint", ["doc_id", "no", "at", "size", "u"], [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()])
-
-
-def band_rows(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """``band`` values of paragraphs, each distinct one once a task: ``u``, ``band`` and further ``minima`` to split by."""
-    source = narrowed(docs, id_col, text_col).where("doc_id IS NOT NULL").select("text")
+            ids, rs, texts = batch.column(0).to_numpy(), batch.column(2).to_numpy(), utf8(batch.column(1))
+            for a, b in groups(texts):
+                found = Units(texts[a:b], width, least, span)
+                n = len(found.hash)
+                passage = np.arange(n) >= found.n_paragraphs  # one may be a whole paragraph; they are classes of their own
+                order = np.lexsort((found.at, found.hash, found.of, passage))
+                same = np.zeros(n, bool)
+                same[1:] = np.all([x[order][1:] == x[order][:-1] for x in (passage, found.hash, found.of)], axis=0)
+                again = np.empty(n, bool)
+                again[order] = same
+                values = setjoin.band_values(*found.shingles(np.arange(found.n_paragraphs)), n_bands).view(np.int64)
+                rest = pa.nulls(n - found.n_paragraphs, pa.int64())
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(~passage), pa.array(ids[a:b][found.of], pa.int64()), pa.array(rs[a:b][found.of], pa.int64()), pa.array(found.at, pa.int64()),
+                        pa.array(found.size, pa.int64()), pa.array(found.hash.view(np.int64)), pa.array(again),
+                        *(pa.concat_arrays([pa.array(np.ascontiguousarray(values[:, i])), rest]) for i in range(n_bands)),
+                    ],
+                    ["paragraph", "doc_id", "r", "at", "size", "u", "again", *names],
+                )
+
+    fields = "paragraph boolean, doc_id bigint, r bigint, at bigint, size bigint, u bigint, again boolean, " + ", ".join(f"{b} bigint" for b in names)
+    return rows.mapInArrow(work, fields)
+
+
+def shingle_sets(rows: DataFrame, wanted: DataFrame, width: int, least: int, span: int) -> DataFrame:
+    """``u`` and its distinct shingles ``s`` for the paragraphs ``wanted`` (``u``, and ``r`` of a text that has it)."""
+    asked = wanted.groupBy("r").agg(F.collect_list("u").alias("us"))  # as many as one text has, at most
 
     def work(batches):
-        seen: set[int] = set()
         for batch in batches:
-            us, bands, splits = [], [], []
-            for text in utf8(batch.column(0)):
-                p = Paragraphs(text, width)
-                fresh = [i for i, u in enumerate(p.hash.tolist()) if u not in seen and not seen.add(u)]
-                if fresh:
-                    fresh = np.array(fresh)
-                    m = p.minima(fresh)
-                    for b in range(BANDS):
-                        key = np.full(len(fresh), mixed(np.array([b + 1], U64) * STEP)[0])
-                        for r in range(BAND_ROWS):
-                            key = mixed(key * STEP + m[:, b * BAND_ROWS + r])
-                        us.append(p.hash[fresh])
-                        bands.append(key.view(np.int64))
-            join = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(join(us), pa.int64()), pa.array(join(bands), pa.int64())], ["u", "band"])
-
-    return source.mapInArrow(work, "u bigint, band bigint")
-
-
-def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """``u`` and its distinct shingles (``s``), with the further minima (``m``), for the occurrences in ``wanted`` (``doc_id``, ``no``)."""
-    places = wanted.groupBy("doc_id").agg(F.collect_list("no").alias("nos"))
-    rows = narrowed(docs, id_col, text_col).withColumn("doc_id", F.col("doc_id").cast("bigint")).dropDuplicates(["doc_id"]).join(places, "doc_id").select("text", "nos")
-
-    def work(batches):
-        for batch in batches:
-            us, sets, minima = [], [], []
-            for text, nos in zip(utf8(batch.column(0)), batch.column(1).to_pylist()):
-                p = Paragraphs(text, width)
-                m = p.minima(np.array(nos))[:, BANDS * BAND_ROWS :].view(np.int64)
-                for i, no in enumerate(nos):
-                    us.append(int(p.hash[no]))
-                    sets.append(np.unique(p.shingles[p.offsets[no] : p.offsets[no + 1]]).view(np.int64).tolist())
-                    minima.append(m[i].tolist())
-            yield pa.RecordBatch.from_arrays([pa.array(us, pa.int64()), pa.array(sets, pa.list_(pa.int64())), pa.array(minima, pa.list_(pa.int64()))], ["u", "s", "m"])
-
-    return rows.mapInArrow(work, "u bigint, s array<bigint>, m array<bigint>")
-
-
-def near_links(docs: DataFrame, firsts: DataFrame, id_col: str, text_col: str, width: int, similarity: float, hot: int) -> DataFrame:
-    """Verified pairs ``a``, ``b`` of different paragraphs; ``firsts`` has each distinct ``u`` with its first occurrence."""
-    bands = band_rows(docs, id_col, text_col, width)
-    # a band value of one paragraph alone has no candidates; least and greatest tell without collecting the group
-    shared = bands.groupBy("band").agg(F.min("u").alias("lo"), F.max("u").alias("hi"), F.approx_count_distinct("u").alias("n")).where("lo < hi").select("band", "n")
-    members = materialize(bands.join(shared, "band").distinct(), "band-members")
-    wanted = members.select("u").distinct().join(firsts, "u").select("doc_id", "no")
-    sets = materialize(shingle_sets(docs, wanted, id_col, text_col, width), "shingle-sets")
-    crowded = members.where(F.col("n") > hot).join(sets.select("u", "m"), "u").select("u", F.posexplode("m").alias("i", "x"), "band").select("u", F.xxhash64("band", "i", "x").alias("band"))
-    keyed = members.where(F.col("n") <= hot).select("u", "band").unionByName(crowded)
-    pairs = keyed.toDF("a", "band").join(keyed.toDF("b", "band"), "band").where("a < b").select("a", "b").distinct()
-    left, right = sets.select(F.col("u").alias("a"), F.col("s").alias("sa")), sets.select(F.col("u").alias("b"), F.col("s").alias("sb"))
-    both = pairs.join(left, "a").join(right, "b")
-    common = F.size(F.array_intersect("sa", "sb"))
-    return both.where(common >= similarity * (F.size("sa") + F.size("sb") - common)).select("a", "b")
+            us, sets = [], []
+            for text, asked_of in zip(utf8(batch.column(0)), batch.column(1).to_pylist()):
+                found = Units([text], width, least, span)
+                hashes = found.hash[: found.n_paragraphs].view(np.int64)
+                _, which = np.unique(hashes, return_index=True)
+                which = which[np.isin(hashes[which], np.array(asked_of, np.int64))]
+                members, offsets = setjoin.distinct_sets(*found.shingles(which))
+                us.extend(hashes[which].tolist())
+                sets.extend(members[a:b].view(np.int64) for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()))
+            yield pa.RecordBatch.from_arrays([pa.array(us, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], ["u", "s"])
+
+    return rows.select("r", "text").join(asked, "r").select("text", "us").mapInArrow(work, "u bigint, s array<bigint>").dropDuplicates(["u"])
+
+
+def near_roots(rows: DataFrame, units: DataFrame, width: int, least: int, span: int, similarity: float, n_bands: int) -> DataFrame:
+    """``node`` and ``root``, the component of every distinct paragraph that is like another one."""
+    names = [f"b{i}" for i in range(n_bands)]
+    # equal paragraphs have equal bands, so any row's will do
+    firsts = materialize(units.where("paragraph").groupBy("u").agg(F.min("r").alias("r"), *(F.min(b).alias(b) for b in names)), "distinct-paragraphs")
+    members = setjoin.candidates(firsts.select("u", F.lit(0).alias("m"), F.explode(F.array(*names)).alias("key")))
+    sets = lambda us: shingle_sets(rows, us.join(firsts.select("u", "r"), "u"), width, least, span)
+    return components(setjoin.links(members, sets, similarity), "a", "b")
 
 
 def repeated(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, hot: int = 200,
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, recall: float = 0.99,
+    least: int = LEAST, span: int = SPAN,
 ) -> DataFrame:
-    """Paragraphs to remove: ``doc_id``, ``no``, ``at``, ``size`` (bytes) and ``first_doc``, where the class stays."""
+    """Paragraphs and passages to remove: ``doc_id``, ``r`` (hash of key and text), ``at``, ``size`` (bytes) and ``first_doc``, where the class stays."""
     ship(docs.sparkSession)
-    seen = materialize(occurrences(docs, id_col, text_col, width), "paragraphs")
-    firsts = materialize(seen.groupBy("u").agg(F.min(F.struct("doc_id", "no")).alias("f"), F.count("*").alias("n")).select("u", "f.doc_id", "f.no", "n"), "first-paragraphs")
-    roots = components(near_links(docs, firsts, id_col, text_col, width, similarity, hot), "a", "b")
-    near = firsts.join(roots, firsts.u == roots.node)
-    classes = near.groupBy("root").agg(F.min(F.struct("doc_id", "no")).alias("stays"))
-    of_near = near.join(classes, "root").select("u", "stays")
-    of_same = firsts.where("n > 1").join(of_near, "u", "left_anti").select("u", F.struct("doc_id", "no").alias("stays"))
-    stays = of_near.unionByName(of_same)
-    return seen.join(stays, "u").where(F.struct("doc_id", "no") > F.col("stays")).select("doc_id", "no", "at", "size", F.col("stays.doc_id").alias("first_doc"))
+    rows = keyed(docs, id_col, text_col)
+    n_bands = setjoin.bands_for(similarity, recall)
+    units = materialize(occurrences(rows, width, least, span, n_bands), "paragraphs")
+    roots = settled(docs.sparkSession, lambda: near_roots(rows, units, width, least, span, similarity, n_bands), "paragraph-roots")
+    place = ["doc_id", "r", "at", "size"]
+    firsts = units.groupBy("paragraph", "u").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc"), F.max("again").alias("twice"))
+    open_ = firsts.where("first_doc < last_doc OR twice").select("paragraph", "u", "first_doc")
+    equal = units.select("paragraph", "u", "again", *place).join(open_, ["paragraph", "u"]).where("again OR doc_id > first_doc").select(*place, "first_doc")
+    near = units.where("paragraph").select("u", "again", *place).join(roots, F.col("u") == F.col("node"))
+    stays = near.groupBy("root").agg(F.min(F.struct("doc_id", "r", "at")).alias("stays"))
+    alike = near.join(stays, "root").where("again OR doc_id > stays.doc_id OR (r = stays.r AND at > stays.at)")
+    return equal.unionByName(alike.select(*place, F.col("stays.doc_id").alias("first_doc"))).distinct()
+
+
+def covered(gone: DataFrame) -> DataFrame:
+    """``r``, the maximal removed ``spans`` (start and length) of its text, and ``first_docs``."""
+    held = gone.groupBy("r").agg(F.collect_list("at").alias("at"), F.collect_list("size").alias("size"), F.sort_array(F.collect_set("first_doc")).alias("first_docs"))
+
+    def work(batches):
+        span = pa.struct([("start", pa.int64()), ("length", pa.int64())])
+        for batch in batches:
+            spans = []
+            for at, size in zip(batch.column(1), batch.column(2)):
+                at, size = (x.values.to_numpy().astype(np.int64) for x in (at, size))
+                order = np.argsort(at, kind="stable")
+                begin, end = at[order], np.maximum.accumulate((at + size)[order])
+                fresh = np.concatenate([[True], begin[1:] > end[:-1]])
+                stop = end[np.append(np.flatnonzero(fresh)[1:] - 1, len(end) - 1)]
+                spans.append([{"start": a, "length": b - a} for a, b in zip(begin[fresh].tolist(), stop.tolist())])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(spans, pa.list_(span)), batch.column(3)], ["r", "spans", "first_docs"])
+
+    return held.mapInArrow(work, "r bigint, spans array<struct<start:bigint,length:bigint>>, first_docs array<bigint>")
 
 
 def op4_paragraph_minhash(spark, sf_dir):
-    """What each document loses: paragraphs, bytes, their places, and the documents where their classes stay."""
+    """What each document loses: removed runs, their bytes and places, and the documents where their classes stay."""
     from curvewright.session import load
 
     docs = load(spark, sf_dir, "documents", "doc_id", "text")
-    gone = repeated(docs).groupBy("doc_id").agg(
-        F.count("*").alias("n_removed"), F.sum("size").alias("removed_bytes"),
-        F.sort_array(F.collect_set("first_doc")).alias("first_docs"), F.sort_array(F.collect_list(F.struct(F.col("at").alias("start"), F.col("size").alias("length")))).alias("spans"),
-    )
-    every = docs.select("doc_id", F.octet_length(F.coalesce("text", F.lit(""))).cast("long").alias("n_bytes"))
-    return every.join(gone, "doc_id", "left").select(
-        "doc_id", "n_bytes", F.coalesce("n_removed", F.lit(0)).cast("long").alias("n_removed"), F.coalesce("removed_bytes", F.lit(0)).cast("long").alias("removed_bytes"),
-        F.coalesce(F.element_at("first_docs", 1), "doc_id").alias("class_id"), F.coalesce("first_docs", F.array().cast("array<bigint>")).alias("first_docs"), "spans",
+    gone = covered(repeated(docs))
+    every = docs.select("doc_id", F.xxhash64(F.col("doc_id").cast("bigint"), "text").alias("r"), F.octet_length(F.coalesce("text", F.lit(""))).cast("long").alias("n_bytes"))
+    size = F.aggregate("spans", F.lit(0).cast("long"), lambda total, s: total + s["length"])
+    return every.join(gone, "r", "left").select(
+        "doc_id", "n_bytes", F.coalesce(F.size("spans"), F.lit(0)).cast("long").alias("n_removed"), F.coalesce(size, F.lit(0)).cast("long").alias("removed_bytes"),
+        F.coalesce(F.get("first_docs", F.lit(0)), "doc_id").alias("class_id"), F.coalesce("first_docs", F.array().cast("array<bigint>")).alias("first_docs"), "spans",
     )
