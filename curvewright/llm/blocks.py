@@ -3,7 +3,8 @@
 Statistics over all n-grams or all windows of a corpus have about as many keys as the corpus has
 bytes; one row for each would cost many times the input. So documents are grouped by a hash of their key into
 blocks of a bounded number of bytes, each block reduces its keys to a sorted array of 64-bit hashes, and what
-moves is one compressed slice of that array for each pair of block and bucket of hash space. A key's copies within
+moves is one compressed slice of that array for each block and bucket of hash space that it has keys in: as many rows as
+blocks times buckets, and never more than keys. A key's copies within
 a block count once, so a key that a third of all documents hold sends a bucket one entry for each block at most.
 """
 
@@ -20,15 +21,20 @@ U64 = np.uint64
 MASK = (1 << 64) - 1
 
 
-def count_blocks(docs: DataFrame, block_bytes: int, text_col: str = "text") -> int:
-    """How many blocks of about ``block_bytes`` the texts make."""
-    row = docs.agg(F.sum(F.octet_length(text_col).cast("long")).alias("n")).first()
-    return max(1, -(-(row.n or 0) // block_bytes))
+def text_bytes(docs: DataFrame, text_col: str = "text") -> int:
+    """The bytes of all texts."""
+    return docs.agg(F.sum(F.octet_length(docs[text_col]).cast("long")).alias("n")).first().n or 0
+
+
+def count_of(size: int, each: int) -> int:
+    """How many parts of about ``each`` bytes make ``size``; one at least."""
+    return max(1, -(-size // each))
 
 
 def blocked(docs: DataFrame, blocks: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``block``, ``doc_id`` and ``text``; equal keys share a block."""
-    return narrowed(docs, id_col, text_col).select(F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int").alias("block"), "doc_id", "text")
+    """``block``, ``r`` (a hash of key and text), ``doc_id`` and ``text``; rows of one key spread by their texts, so no key makes a block of its own."""
+    r = F.xxhash64("doc_id", "text")
+    return narrowed(docs, id_col, text_col).select(F.pmod(r, F.lit(blocks)).cast("int").alias("block"), r.alias("r"), "doc_id", "text")
 
 
 def pack(values: np.ndarray) -> bytes:
@@ -54,9 +60,9 @@ def unpack_sorted(data: bytes) -> np.ndarray:
     return np.cumsum(unpack(data, U64), dtype=U64)
 
 
-def bucket_edges(values: np.ndarray, buckets: int) -> np.ndarray:
-    """Where each bucket's slice of a sorted hash array begins; hash space is cut evenly."""
-    cuts = np.array([(k << 64) // buckets for k in range(1, buckets)], dtype=U64)
+def bucket_edges(values: np.ndarray, buckets: int, bits: int = 64) -> np.ndarray:
+    """Where each bucket's slice of a sorted array of ``bits``-bit hashes begins; hash space is cut evenly."""
+    cuts = np.array([(k << bits) // buckets for k in range(1, buckets)], dtype=U64)
     return np.concatenate([[0], np.searchsorted(values, cuts), [len(values)]]).astype(np.int64)
 
 

@@ -250,18 +250,28 @@ def ordered_seeds(text: np.ndarray, lms: np.ndarray, cap: int, memory: int) -> n
     order_ = np.concatenate(order)[::-1]
     stops = np.minimum(np.concatenate([lms[1:] + 1, [len(text)]]), len(text))
     same = span_hashes_wide(text, lms, stops, span_hashes)[order_]
+    # a stretch's name is the place of the first one equal to it, so names of tied ones alone need to change
+    fresh = np.concatenate([[True], same[1:] != same[:-1]])
     names = np.empty(len(lms), np.int64)
-    names[order_] = np.concatenate([[0], np.cumsum(same[1:] != same[:-1])])
+    names[order_] = np.maximum.accumulate(np.where(fresh, np.arange(len(lms)), 0))
+    tied = order_[~(fresh & np.concatenate([fresh[1:], [True]]))]
     covered = 1
-    while True:
-        top = int(names.max()) + 1
-        if top == len(names) or 2 * (covered - 1) >= cap:
-            return lms[np.argsort(names, kind="stable")]
-        ahead = np.full(len(names), 0, np.int64)
-        ahead[: max(0, len(names) - covered)] = names[covered:] + 1
-        keys = names * (top + 1) + ahead
-        _, names = np.unique(keys, return_inverse=True)
+    while len(tied) and 2 * (covered - 1) < cap:
+        ahead = np.zeros(len(tied), np.int64)
+        inside = tied + covered < len(names)
+        ahead[inside] = names[tied[inside] + covered] + 1
+        by = np.argsort(names[tied] * (len(names) + 1) + ahead)
+        tied, ahead = tied[by], ahead[by]
+        old = names[tied]
+        first = np.concatenate([[True], old[1:] != old[:-1]])
+        fresh = first.copy()
+        fresh[1:] |= ahead[1:] != ahead[:-1]
+        place = np.arange(len(tied))
+        group = np.maximum.accumulate(np.where(first, place, 0))
+        names[tied] = old + np.maximum.accumulate(np.where(fresh, place, 0)) - group
+        tied = tied[~(fresh & np.concatenate([fresh[1:], [True]]))]
         covered *= 2
+    return lms[np.argsort(names, kind="stable")]
 
 
 def span_hashes_wide(text, starts, stops, hashes, slab: int = 1 << 20) -> np.ndarray:
@@ -279,6 +289,8 @@ def span_hashes_wide(text, starts, stops, hashes, slab: int = 1 << 20) -> np.nda
 
 def suffix_order(text: np.ndarray, cap: int, emit, memory: int = 256 << 20) -> None:
     """Suffixes of ``text`` from the largest to the smallest, with the length each shares with the one before."""
+    if not 0 < cap < 256:
+        raise ValueError("cap must be from 1 to 255, as shared lengths take one byte")
     if not len(text):
         return
     if len(text) > memory:
@@ -301,17 +313,35 @@ def suffix_order(text: np.ndarray, cap: int, emit, memory: int = 256 << 20) -> N
     induce(text, seeds, cap, memory, emit)
 
 
+def eights(text: np.ndarray) -> np.ndarray:
+    """The eight bytes from each position on as one number, lowest byte first; ``text`` has seven more bytes than positions."""
+    return np.ndarray((max(0, len(text) - 7),), "<u8", text, strides=(1,))
+
+
 def window_shared(text: np.ndarray, a: np.ndarray, b: np.ndarray, cap: int) -> np.ndarray:
     """Shared lengths of many pairs of suffixes, up to ``cap``; pairs drop out at their first difference."""
     n = len(text)
     shared = np.zeros(len(a), np.uint8)
-    live = np.arange(len(a))
-    for d in range(cap):
-        x, y = a[live] + d, b[live] + d
-        inside = (x < n) & (y < n)
-        live, x, y = live[inside], x[inside], y[inside]
-        live = live[text[x] == text[y]]
+    # the end of a text is no letter: a pair that reaches it is compared byte by byte
+    live = np.flatnonzero(np.maximum(a, b) + cap + 8 <= n)
+    rest = np.flatnonzero(np.maximum(a, b) + cap + 8 > n)
+    words = eights(text)
+    for d in range(0, cap, 8):
+        differ = words[a[live] + d] ^ words[b[live] + d]
+        unlike = differ != 0
+        low = differ[unlike]
+        low &= ~low + np.uint64(1)
+        shared[live[unlike]] = d + (np.bitwise_count(low - np.uint64(1)) >> 3)
+        live = live[~unlike]
         if not len(live):
             break
-        shared[live] = d + 1
-    return shared
+    shared[live] = cap
+    for d in range(cap if len(rest) else 0):
+        x, y = a[rest] + d, b[rest] + d
+        inside = (x < n) & (y < n)
+        rest, x, y = rest[inside], x[inside], y[inside]
+        rest = rest[text[x] == text[y]]
+        if not len(rest):
+            break
+        shared[rest] = d + 1
+    return np.minimum(shared, cap)

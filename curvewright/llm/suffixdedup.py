@@ -5,14 +5,22 @@ every suffix of a corpus together costs many times its size, so two exact steps
 
 *Anchors.* Each window of ``length`` bytes picks the least hash among its ``gram``-byte substrings. Equal windows
 pick equal grams, so a window can only repeat where its gram is an anchor in two documents. Blocks of documents
-exchange sorted arrays of anchor hashes (see :mod:`blocks`) and learn which of theirs those are.
+exchange sorted arrays of anchor hashes (see :mod:`blocks`) and learn which of theirs those are. Here a hash has only as
+many bits as tell the anchors of a corpus of this size apart; two that fall together make a region more to sort, no more.
 *Regions.* The stretch of windows that picked one such anchor is a region. A block sends each distinct region once,
 with its smallest key, to the shard of its anchor. Anchors that ``hot`` or more documents share would
-make a shard heavy, so their windows travel one by one, each to the shard of its own hash.
+make a shard heavy, so their windows travel one by one, each to the shard of its own hash. Either way equal windows reach
+one shard: they have one anchor, its count is the whole corpus's and so the same for all blocks, and both deals depend
+on bytes of the window alone. ``hot`` therefore moves work and never results.
 
 A shard then sorts the suffixes of all its regions by external induction (:mod:`induced`); windows whose
 suffixes share ``length`` bytes are neighbours, and the smallest key among them goes back to the blocks, which
-mark and cut what is covered. Texts cross the network once: all three uses of the blocks read one shuffle.
+mark and cut what is covered. Texts cross the network once: all three uses of the blocks read one shuffle. A message goes
+only where a block has something for a bucket, so messages number no more than anchors or regions do, whatever the
+number of blocks and buckets; rows are dealt to blocks by key and text, so no key makes a block of its own.
+
+What a task holds: one block's texts (one text at least) with about 12 bytes for each of theirs, or one shard's
+regions with about 40. Tuples and text of a sort spill to the task's own disk; a lost executor's tasks start anew.
 
 Defined results: matches never cross documents; null and empty texts have nothing removed; rows of equal key remove
 nothing from each other; a row with a null key is left whole and removes nothing.
@@ -26,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from curvewright.llm.blocks import (
-    BASE, BYTE_VALUE, INVERSE, U64, blocked, bucket_edges, count_blocks, mixed, pack, pack_sorted, powers, relax, unpack, unpack_sorted,
+    BASE, BYTE_VALUE, INVERSE, U64, blocked, bucket_edges, count_of, mixed, pack, pack_sorted, powers, relax, span_hashes, text_bytes, unpack, unpack_sorted,
 )
 from curvewright.llm.columns import utf8
 from curvewright.llm.induced import span_hashes_wide, suffix_order
@@ -84,12 +92,13 @@ def sliding_least(keys: np.ndarray, width: int) -> np.ndarray:
 class Block:
     """The texts of a block end to end, and the runs of windows that share an anchor."""
 
-    def __init__(self, table, length: int, gram: int):
+    def __init__(self, table, length: int, gram: int, bits: int = 64):
         texts = utf8(table.column("text").combine_chunks())
         keys = table.column("doc_id").to_pylist()
         # rows may arrive in another order each time; slabs, and with them runs, must not depend on it
         order = sorted(range(len(keys)), key=lambda i: (keys[i] is None, keys[i] or 0, texts[i]))
         texts, keys = [texts[i] for i in order], [keys[i] for i in order]
+        self.order = np.array(order, np.int64)
         self.ids = keys
         self.keys = np.array([NEVER if k is None else k for k in keys], np.int64)
         self.known = np.array([k is not None for k in keys], bool)
@@ -108,7 +117,7 @@ class Block:
         self.run_doc = np.searchsorted(self.starts, self.run_at, side="right") - 1
         keep = self.known[self.run_doc] if len(self.run_doc) else np.zeros(0, bool)
         self.run_at, self.run_end, self.run_hash, self.run_doc = (x[keep] for x in (self.run_at, self.run_end, self.run_hash, self.run_doc))
-        self.anchors, self.anchor_of = np.unique(self.run_hash, return_inverse=True)
+        self.anchors, self.anchor_of = np.unique(self.run_hash >> U64(64 - bits), return_inverse=True)
 
     def slabs(self):
         """Byte ranges that together contain every window; each overlaps the next by one window less a byte."""
@@ -157,8 +166,6 @@ class Regions:
         size = self.windows + block.length - 1
         order = np.argsort(self.at, kind="stable")
         own = np.empty(len(self.at), U64)
-        from curvewright.llm.blocks import span_hashes
-
         own[order] = span_hashes_wide(block.data, self.at[order], (self.at + size)[order], span_hashes)
         deal = np.concatenate([block.run_hash[warm], own[len(warm) :]])
         bucket = np.searchsorted(np.array([(k << 64) // buckets for k in range(1, buckets)], U64), deal, side="right")
@@ -237,21 +244,25 @@ def window_minima(strings: np.ndarray, sizes: np.ndarray, keys: np.ndarray, leng
 
 
 def remove_repeats(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 50, gram: int = 24, hot: int = 256,
-    block_bytes: int = 2 << 20, memory: int = 16 << 20,
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 50, gram: int = 24, hot: int = 1 << 14,
+    block_bytes: int = 8 << 20, shard_bytes: int = 4 << 20, bucket_bytes: int = 128 << 20, buckets: int = 32, memory: int = 16 << 20,
 ) -> DataFrame:
-    """``doc_id``, ``n_bytes``, ``spans`` (start and length of every maximal removed run) and ``kept`` bytes of every row."""
+    """``doc_id``, ``r`` (hash of key and text), ``n_bytes``, ``spans`` (start and length of every maximal removed run) and ``kept`` bytes of every row.
+
+    Blocks, shards and buckets each stand for so many bytes of text; there are ``buckets`` at least.
+    """
     ship(docs.sparkSession)
-    blocks = count_blocks(docs, block_bytes, text_col)
-    shards = -(-blocks // 2)  # what may repeat is a small part of the texts
-    rows = blocked(docs, blocks, id_col, text_col)
-    rows = rows.withColumn("doc_id", F.col("doc_id").cast("bigint"))
+    size = text_bytes(docs, text_col)
+    blocks, shards = count_of(size, block_bytes), count_of(size, shard_bytes)
+    buckets = max(buckets, count_of(size, bucket_bytes))
+    bits = min(64, max(16, size.bit_length() + 6))
+    rows = blocked(docs.withColumn(id_col, docs[id_col].cast("bigint")), blocks, id_col, text_col)
 
     def send_anchors(table):
-        block = Block(table, length, gram)
-        n, edges = block.documents_by_anchor(), bucket_edges(block.anchors, blocks)
+        block = Block(table, length, gram, bits)
+        n, edges = block.documents_by_anchor(), bucket_edges(block.anchors, buckets, bits)
         me = table.column("block")[0].as_py()
-        return _table([(me, 0, k, pack_sorted(block.anchors[a:b]), pack(n[a:b]), b"") for k, (a, b) in enumerate(zip(edges, edges[1:]))])
+        return _table([(me, 0, k, pack_sorted(block.anchors[a:b]), pack(n[a:b]), b"") for k, (a, b) in enumerate(zip(edges, edges[1:])) if a < b])
 
     def judge_anchors(table):
         sent = [unpack_sorted(a) for a in table.column("a").to_pylist()]
@@ -269,13 +280,13 @@ def remove_repeats(
     def send_regions(texts, replies):
         if not texts.num_rows:
             return _table([])
-        block = Block(texts, length, gram)
+        block = Block(texts, length, gram, bits)
         found = block.regions(verdicts(replies), shards)
         me = texts.column("block")[0].as_py()
         relax()
         return _table([
-            (me, 1, k, pa.compress(found.bytes_of(block, a, b) or b"\0", codec="zstd", asbytes=True), pack(found.first_size[a:b].astype(np.uint16)), pack(found.least_key[a:b]))
-            for k, (a, b) in enumerate(zip(found.edges, found.edges[1:]))
+            (me, 1, k, pa.compress(found.bytes_of(block, a, b), codec="zstd", asbytes=True), pack(found.first_size[a:b].astype(np.uint16)), pack(found.least_key[a:b]))
+            for k, (a, b) in enumerate(zip(found.edges, found.edges[1:])) if a < b
         ])
 
     def sort_regions(table):
@@ -284,13 +295,11 @@ def remove_repeats(
         data, at = np.empty(sum(int(s.sum()) for s in sizes), np.uint8), 0
         for a, s in zip(table.column("a"), sizes):
             n = int(s.sum())
-            data[at : at + n] = np.frombuffer(pa.decompress(a.as_buffer(), max(1, n), codec="zstd"), np.uint8)[:n]
+            data[at : at + n] = np.frombuffer(pa.decompress(a.as_buffer(), n, codec="zstd"), np.uint8)
             at += n
         size = np.concatenate(sizes)
         counts = size - length + 1
         begins = before(size)
-        from curvewright.llm.blocks import span_hashes
-
         # a region that several blocks sent is sorted once, with its smallest key
         own = span_hashes_wide(data, begins, begins + size, span_hashes)
         order = np.lexsort((keys, own))
@@ -314,11 +323,11 @@ def remove_repeats(
         return _table(out)
 
     def cut(texts, replies):
-        names = ["doc_id", "n_bytes", "spans", "kept"]
+        names = ["doc_id", "r", "n_bytes", "spans", "kept"]
         span = pa.struct([("start", pa.int64()), ("length", pa.int64())])
         if not texts.num_rows:
-            return pa.Table.from_arrays([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.list_(span), pa.binary())], names)
-        block = Block(texts, length, gram)
+            return pa.Table.from_arrays([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.int64(), pa.list_(span), pa.binary())], names)
+        block = Block(texts, length, gram, bits)
         found = block.regions(verdicts(replies), shards)
         back = sorted((k, a) for kind, k, a in zip(*(replies.column(c).to_pylist() for c in ("kind", "bucket", "a"))) if kind == 1)
         least = np.concatenate([unpack(a, np.int64) for _, a in back]) if back else np.zeros(0, np.int64)
@@ -344,7 +353,7 @@ def remove_repeats(
         spans = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.StructArray.from_arrays([pa.array(begin - block.starts[of], pa.int64()), pa.array(end - begin, pa.int64())], ["start", "length"]))
         relax()
         kept = [block.data[a : a + s][~covered[a : a + s]].tobytes() for a, s in zip(block.starts.tolist(), block.sizes.tolist())]
-        return pa.Table.from_arrays([pa.array(block.ids, pa.int64()), pa.array(block.sizes, pa.int64()), spans, pa.array(kept, pa.binary())], names)
+        return pa.Table.from_arrays([pa.array(block.ids, pa.int64()), texts.column("r").combine_chunks().take(pa.array(block.order)), pa.array(block.sizes, pa.int64()), spans, pa.array(kept, pa.binary())], names)
 
     texts = rows.groupBy("block")
     anchors = texts.applyInArrow(send_anchors, SCHEMA)
@@ -352,7 +361,7 @@ def remove_repeats(
     regions = texts.cogroup(judged.groupBy("block")).applyInArrow(send_regions, SCHEMA)
     sorted_ = regions.groupBy("bucket").applyInArrow(sort_regions, SCHEMA)
     replies = judged.unionByName(sorted_)
-    return texts.cogroup(replies.groupBy("block")).applyInArrow(cut, "doc_id bigint, n_bytes bigint, spans array<struct<start:bigint,length:bigint>>, kept binary")
+    return texts.cogroup(replies.groupBy("block")).applyInArrow(cut, "doc_id bigint, r bigint, n_bytes bigint, spans array<struct<start:bigint,length:bigint>>, kept binary")
 
 
 def op3_suffix_array_dedup(spark, sf_dir):
