@@ -1,31 +1,33 @@
 """Scores of texts under an n-gram model with deleted interpolation.
 
 Tokens are white-space separated words, A-Z lower-cased, and one end token for each text; a text's first word follows
-the end of another. A token's probability mixes three maximum-likelihood estimates: of the word after its
+the end of another. With order two a token's probability mixes three maximum-likelihood estimates: of the word after its
 context, of the word alone, and even chances over the vocabulary and one unknown word. The
 mixture depends on how often the context was seen: contexts fall into buckets by the logarithm of
-their count, and each bucket's three weights are learned by expectation-maximisation on held-out counts, where each
-training token is held out in turn: its own occurrence is deleted from the counts that predict it.
+their count, and each bucket's weights are learned by expectation-maximisation on held-out counts, where each
+training token is held out in turn: its own occurrence is deleted from the counts that predict it. Each
+order beyond two mixes its own estimate with the probability of the order below, by weights learned in the same way.
 
-Counts cover all training texts. Each block of documents sends its distinct words and pairs, as sorted
+Counts cover all training texts. Each block of documents sends its distinct n-grams, as sorted
 hash arrays with counts, to buckets of hash space and gets totals back (see :mod:`blocks`); a block never
-sees the vocabulary. Keys are 64-bit hashes: two of n distinct words collide with probability n^2 / 2^65.
+sees the vocabulary. Words have 64-bit hashes: two of n distinct words collide with probability n^2 / 2^65. Longer n-grams
+have 20 bits more than their number needs, so one in a million at most shares its count with another.
+For learning, counts above ``EXACT`` are rounded to ``PER_OCTAVE`` classes an octave; scores use exact counts.
 
 Defined results: a null or empty text is its end token; with no training texts every token is unknown and all
-probability is even; repeated rows count as often as they come.
+probability is even; repeated rows count as often as they come; a row with a null key is scored as ``trains`` says, and
+where that is null it is no training text.
 """
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from curvewright.llm.blocks import (
-    U64, blocked, bucket_edges, count_blocks, mixed, pack, pack_sorted, span_hashes, unpack, unpack_sorted,
+    U64, blocked, bucket_edges, count_of, mixed, pack, pack_sorted, span_hashes, text_bytes, unpack, unpack_sorted,
 )
 from curvewright.llm.columns import fold, utf8
 from curvewright.session import materialize, ship
@@ -89,19 +91,24 @@ def tokens(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Counted:
-    """A block's tokens: its distinct words and pairs in hash order, and where each token is among them."""
+    """A block's tokens: its distinct n-grams of each order in hash order, and where each token is among them."""
 
-    def __init__(self, texts: list[bytes], trains: np.ndarray):
+    def __init__(self, texts: list[bytes], trains: np.ndarray, order: int, bits: int):
         toks, self.lengths = tokens(texts)
-        context = np.concatenate([[END], toks[:-1]]).astype(U64)[: len(toks)]
-        pairs = mixed(context * U64(0x9FB21C651E98DF25) + toks)
         self.train = np.repeat(trains, self.lengths)
+        place = np.arange(len(toks)) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths)
         self.keys, self.places, self.counts = [], [], []
-        for keys in (toks, pairs):
-            distinct, place = np.unique(keys, return_inverse=True)
+        gram = toks
+        for n in range(order):
+            if n:
+                back = np.full(len(toks), END)
+                back[n:] = toks[: len(toks) - n] if n < len(toks) else back[n:]
+                back[place < n] = END
+                gram = mixed(gram * U64(0x9FB21C651E98DF25) + back)
+            distinct, at = np.unique(gram >> U64(64 - bits) if n else gram, return_inverse=True)
             self.keys.append(distinct)
-            self.places.append(place)
-            self.counts.append(np.bincount(place[self.train], minlength=len(distinct)).astype(np.uint32))
+            self.places.append(at)
+            self.counts.append(np.bincount(at[self.train], minlength=len(distinct)).astype(np.uint32))
 
 
 def grade(counts: np.ndarray) -> np.ndarray:
@@ -115,29 +122,36 @@ def graded(classes: np.ndarray) -> np.ndarray:
     return np.where(classes < EXACT, classes, EXACT * 2.0 ** ((classes - EXACT + 0.5) / PER_OCTAVE))
 
 
-def contexts_of(c1: np.ndarray, first: int) -> np.ndarray:
-    """Counts of the tokens before those of one text."""
-    return np.concatenate([[first], c1[:-1]])
+def contexts_of(counts: np.ndarray, starts: int) -> np.ndarray:
+    """How often what stands before each token of one text was seen: the text's start, or the n-gram that ends there."""
+    return np.concatenate([[starts], counts[:-1]])
 
 
-def count_tokens(docs: DataFrame, trains, id_col: str, text_col: str, block_bytes: int) -> DataFrame:
-    """A table of every document's tokens as counts: of each token and of each pair with the one before it.
+def count_tokens(docs: DataFrame, trains, id_col: str, text_col: str, order: int, block_bytes: int, bucket_bytes: int, buckets: int) -> DataFrame:
+    """A table of every document's tokens as counts ``c1``, ``c2`` ...: of each token, of it with the one before it, and so on.
 
-    ``total`` and ``vocabulary`` are the training tokens in all and the distinct ones; ``starts`` is how often
-    the context of a first token was seen.
+    ``known`` adds up over all rows to the number of distinct training tokens.
     """
-    blocks = count_blocks(docs, block_bytes, text_col)
+    size = text_bytes(docs, text_col)
+    blocks, buckets = count_of(size, block_bytes), max(buckets, count_of(size, bucket_bytes))
+    bits = min(64, size.bit_length() + 20)
+    widths = [64] + [bits] * (order - 1)
     rows = blocked(docs, blocks, id_col, text_col).withColumn("train", F.coalesce(trains(F.col("doc_id")), F.lit(False)))
     key = rows.schema["doc_id"].dataType
 
+    def counted(table):
+        train = np.asarray(table.column("train").combine_chunks().to_numpy(zero_copy_only=False), dtype=bool)
+        return Counted(utf8(table.column("text").combine_chunks()), train, order, bits)
+
     def send(table):
-        held = Counted(utf8(table.column("text").combine_chunks()), np.asarray(table.column("train").combine_chunks().to_numpy(zero_copy_only=False), dtype=bool))
+        held = counted(table)
         block = table.column("block")[0].as_py()
         out = []
-        for order in (0, 1):
-            edges = bucket_edges(held.keys[order], blocks)
+        for n in range(order):
+            edges = bucket_edges(held.keys[n], buckets, widths[n])
             for bucket, (a, b) in enumerate(zip(edges, edges[1:])):
-                out.append((block, order, bucket, pack_sorted(held.keys[order][a:b]), pack(held.counts[order][a:b])))
+                if a < b:
+                    out.append((block, n, bucket, pack_sorted(held.keys[n][a:b]), pack(held.counts[n][a:b])))
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary()))], ["block", "order", "bucket", "keys", "counts"])
 
     def total(table):
@@ -146,35 +160,30 @@ def count_tokens(docs: DataFrame, trains, id_col: str, text_col: str, block_byte
         distinct, place = np.unique(np.concatenate(sent), return_inverse=True)
         totals = np.bincount(place, weights=counts, minlength=len(distinct)).astype(np.uint64)
         back = np.split(totals[place], np.cumsum([len(s) for s in sent])[:-1])
-        n = table.num_rows
-        return pa.Table.from_arrays(
-            [table.column("block"), table.column("order"), table.column("bucket"), pa.array([pack(b) for b in back], pa.binary()), pa.array([int((totals > 0).sum())] * n, pa.int64()), pa.array([int(totals.sum())] * n, pa.int64())],
-            ["block", "order", "bucket", "totals", "known", "mass"],
-        )
+        known = np.zeros(table.num_rows, np.int64)  # told to one block alone
+        known[int(np.argmin(table.column("block").to_numpy()))] = int((totals > 0).sum())
+        return pa.Table.from_arrays([*(table.column(c) for c in ("block", "order", "bucket")), pa.array([pack(b) for b in back], pa.binary()), pa.array(known)], ["block", "order", "bucket", "totals", "known"])
 
-    fields = "doc_id {}, train boolean, n_tokens bigint, c1 binary, c2 binary, total bigint, vocabulary bigint, starts bigint".format(key.simpleString())
+    names = ["doc_id", "train", "n_tokens", "known", *(f"c{n + 1}" for n in range(order))]
+    fields = ", ".join(f"{n} {t}" for n, t in zip(names, [key.simpleString(), "boolean", "bigint", "bigint"] + ["binary"] * order))
 
     def receive(texts, replies):
         if texts.num_rows == 0:
-            return pa.Table.from_arrays([pa.array([], t) for t in (texts.schema.field("doc_id").type, pa.bool_(), pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int64())], [f.split()[0] for f in fields.split(", ")])
-        train = np.asarray(texts.column("train").combine_chunks().to_numpy(zero_copy_only=False), dtype=bool)
-        held = Counted(utf8(texts.column("text").combine_chunks()), train)
-        back = sorted(zip(*(replies.column(c).to_pylist() for c in ("order", "bucket", "totals", "known", "mass"))))
-        per_token = []
-        for order in (0, 1):
-            totals = np.concatenate([unpack(t, np.uint64) for o, _, t, _, _ in back if o == order])
-            per_token.append(totals[held.places[order]])
-        vocabulary, mass = (sum(r[k] for r in back if r[0] == 0) for k in (3, 4))
-        ends = np.cumsum(held.lengths)
-        starts = int(per_token[0][ends[0] - 1])
-        cut = [np.split(c, ends[:-1]) for c in per_token]
-        n = texts.num_rows
-        arrays = [texts.column("doc_id"), texts.column("train"), pa.array(held.lengths, pa.int64()), *(pa.array([_plain(x) for x in c], pa.binary()) for c in cut), pa.array([mass] * n, pa.int64()), pa.array([vocabulary] * n, pa.int64()), pa.array([starts] * n, pa.int64())]
-        return pa.Table.from_arrays(arrays, [f.split()[0] for f in fields.split(", ")])
+            return pa.Table.from_arrays([pa.array([], t) for t in (texts.schema.field("doc_id").type, pa.bool_(), pa.int64(), pa.int64(), *[pa.binary()] * order)], names)
+        held = counted(texts)
+        back = sorted(zip(*(replies.column(c).to_pylist() for c in ("order", "bucket", "totals", "known"))))
+        ends = np.cumsum(held.lengths)[:-1]
+        columns = []
+        for n in range(order):
+            totals = np.concatenate([unpack(t, np.uint64) for o, _, t, _ in back if o == n])
+            columns.append(pa.array([_plain(x) for x in np.split(totals[held.places[n]], ends)], pa.binary()))
+        known = np.zeros(texts.num_rows, np.int64)
+        known[0] = sum(r[3] for r in back if r[0] == 0)
+        return pa.Table.from_arrays([texts.column("doc_id"), texts.column("train"), pa.array(held.lengths, pa.int64()), pa.array(known), *columns], names)
 
     ship(docs.sparkSession)
     sent = rows.groupBy("block").applyInArrow(send, "block int, order int, bucket int, keys binary, counts binary")
-    replies = sent.groupBy("order", "bucket").applyInArrow(total, "block int, order int, bucket int, totals binary, known bigint, mass bigint")
+    replies = sent.groupBy("order", "bucket").applyInArrow(total, "block int, order int, bucket int, totals binary, known bigint")
     return rows.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(receive, fields)
 
 
@@ -191,21 +200,50 @@ def _counts(data: bytes) -> np.ndarray:
     return np.ascontiguousarray(planes.T).reshape(-1).view(f"<u{size}").astype(np.int64)
 
 
-def histogram(counted: DataFrame) -> DataFrame:
-    """How many training tokens have each class of (context, pair, word) counts with themselves deleted."""
+class Model:
+    """Weights by bucket: of the three estimates of order two, then of each further order's own estimate."""
+
+    def __init__(self, total: int, vocabulary: int):
+        self.total, self.vocabulary = total, vocabulary
+        self.weights = np.full((66, 3), 1 / 3)
+        self.weights[0] = (0.0, 0.5, 0.5)
+        if not total:
+            self.weights[:] = (0.0, 0.0, 1.0)
+        self.further: list[np.ndarray] = []
+
+    def chances(self, counts: list[np.ndarray], deleted: int = 0) -> np.ndarray:
+        """The probability of each token of one text, with ``deleted`` occurrences of it taken from the counts."""
+        starts = int(counts[0][-1])
+        context = contexts_of(counts[0], starts) - deleted
+        out = (self.weights[bucket_of(context)].T * estimates(context, counts[1] - deleted, counts[0] - deleted, self.total - deleted, self.vocabulary)).sum(axis=0)
+        for n, weights in enumerate(self.further, 2):
+            context = contexts_of(counts[n - 1], starts) - deleted
+            own = weights[bucket_of(context)]
+            out = own * np.where(context > 0, (counts[n] - deleted) / np.maximum(context, 1), 0.0) + (1 - own) * out
+        return out
+
+
+def histogram(counted: DataFrame, classes) -> tuple[np.ndarray, np.ndarray]:
+    """The three classes that ``classes`` gives each training token from its text's counts, and how many tokens have them.
+
+    What comes to the driver has at most ``CLASSES`` ** 3 rows, of which a corpus fills a small part
+    that grows with the logarithm of its size.
+    """
+    names = [c for c in counted.columns if c[0] == "c"]
 
     def work(batches):
         for batch in batches:
             keys = []
-            for train, c1, c2, starts in zip(*(batch.column(c).to_pylist() for c in ("train", "c1", "c2", "starts"))):
-                if train:
-                    one, two = _counts(c1), _counts(c2)
-                    keys.append((grade(contexts_of(one, starts) - 1) * CLASSES + grade(two - 1)) * CLASSES + grade(one - 1))
+            for row in zip(*(batch.column(c).to_pylist() for c in names)):
+                a, b, c = classes([_counts(x) for x in row])
+                keys.append((a * CLASSES + b) * CLASSES + c)
             if keys:
                 k, n = np.unique(np.concatenate(keys), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(n, pa.int64())], ["k", "n"])
 
-    return counted.select("train", "c1", "c2", "starts").mapInArrow(work, "k bigint, n bigint").groupBy("k").agg(F.sum("n").alias("n"))
+    found = counted.where("train").select(*names).mapInArrow(work, "k bigint, n bigint").groupBy("k").agg(F.sum("n").alias("n")).toArrow()
+    k = found.column("k").to_numpy()
+    return np.stack([k // CLASSES**2, k // CLASSES % CLASSES, k % CLASSES]), found.column("n").to_numpy().astype(float)
 
 
 def bucket_of(contexts: np.ndarray) -> np.ndarray:
@@ -222,63 +260,75 @@ def estimates(context, pair, word, total: float, vocabulary: float) -> np.ndarra
     ])
 
 
-def learn(counted: DataFrame, rounds: int = 100) -> tuple[np.ndarray, int, int]:
-    """Weights by bucket and estimate, the training tokens in all and the distinct ones.
-
-    The histogram that comes to the driver has at most ``CLASSES`` ** 3 rows, of which a corpus fills a small part
-    that grows with the logarithm of its size.
-    """
-    head = counted.select("total", "vocabulary").first()
-    total, vocabulary = (head.total, head.vocabulary) if head else (0, 0)
-    weights = np.full((66, 3), 1 / 3)
-    weights[0] = (0.0, 0.5, 0.5)
-    rows = histogram(counted).collect()
-    if not rows:
-        weights[:] = (0.0, 0.0, 1.0)
-        return weights, total, vocabulary
-    k, n = np.array([r.k for r in rows]), np.array([r.n for r in rows], dtype=float)
-    context, pair, word = (graded(x) for x in (k // CLASSES**2, k // CLASSES % CLASSES, k % CLASSES))
-    at = bucket_of(context)
-    each = estimates(context, np.minimum(pair, context), word, total - 1, vocabulary)
+def mixture(at: np.ndarray, each: np.ndarray, n: np.ndarray, weights: np.ndarray, rounds: int) -> np.ndarray:
+    """Weights by bucket and estimate, by expectation-maximisation from ``weights``; the first estimate has none in bucket 0."""
     for _ in range(rounds):
         share = weights[at].T * each
         share *= n / np.maximum(share.sum(axis=0), 1e-300)
-        mass = np.stack([np.bincount(at, weights=s, minlength=66) for s in share], axis=1) + (0.01, 0.01, 0.01)
+        mass = np.stack([np.bincount(at, weights=s, minlength=66) for s in share], axis=1) + 0.01
+        mass[0, 0] = 0.0
         now = mass / mass.sum(axis=1, keepdims=True)
-        now[0] = (0.0, *(mass[0, 1:] / mass[0, 1:].sum()))
         moved, weights = np.abs(now - weights).max(), now
         if moved < 1e-7:
             break
-    return weights, total, vocabulary
-
-
-def scored(counted: DataFrame, weights: np.ndarray) -> DataFrame:
+    return weights
+
+
+def learn(counted: DataFrame, rounds: int = 100) -> Model:
+    """The model of the training texts among the counted ones."""
+    head = counted.agg(F.sum(F.when(F.col("train"), F.col("n_tokens"))).alias("total"), F.sum("known").alias("known")).first()
+    model = Model(head.total or 0, head.known or 0)
+    if not model.total:
+        return model
+    (context, pair, word), n = histogram(counted, lambda c: (grade(contexts_of(c[0], int(c[0][-1])) - 1), grade(c[1] - 1), grade(c[0] - 1)))
+    context, pair, word = graded(context), graded(pair), graded(word)
+    each = estimates(context, np.minimum(pair, context), word, model.total - 1, model.vocabulary)
+    model.weights = mixture(bucket_of(context), each, n, model.weights, rounds)
+    for order in range(3, 1 + sum(c[0] == "c" for c in counted.columns)):
+        below = lambda c: np.clip(np.round(-PER_OCTAVE * np.log2(model.chances(c, 1))), 0, CLASSES - 1).astype(np.int64)
+        (context, gram, chance), n = histogram(counted, lambda c: (grade(contexts_of(c[order - 2], int(c[0][-1])) - 1), grade(c[order - 1] - 1), below(c)))
+        context, gram = graded(context), graded(gram)
+        each = np.stack([np.where(context > 0, np.minimum(gram, context) / np.maximum(context, 1), 0.0), 2.0 ** (-chance / PER_OCTAVE)])
+        start = np.full((66, 2), 0.5)
+        start[0] = (0.0, 1.0)
+        model.further.append(mixture(bucket_of(context), each, n, start, rounds)[:, 0])
+    return model
+
+
+def scored(counted: DataFrame, model: Model) -> DataFrame:
     """``doc_id``, ``train``, ``n_tokens``, ``n_known``, ``train_tokens``, ``base_score`` and ``score`` of every row."""
     key = counted.schema["doc_id"].dataType.simpleString()
     names = ["doc_id", "train", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
+    counts = [c for c in counted.columns if c[0] == "c"]
 
     def work(batches):
         for batch in batches:
             out = []
-            for c1, c2, total, vocabulary, starts in zip(*(batch.column(c).to_pylist() for c in ("c1", "c2", "total", "vocabulary", "starts"))):
-                one, two = _counts(c1), _counts(c2)
-                context = contexts_of(one, starts)
-                base = np.log10((one + 1) / (total + vocabulary + 1)).sum()
-                chance = (weights[bucket_of(context)].T * estimates(context, two, one, total, vocabulary)).sum(axis=0)
-                out.append((int((one > 0).sum()), total, float(base), float(np.log10(chance).sum())))
-            n_known, total, base, score = zip(*out) if out else ((),) * 4
+            for row in zip(*(batch.column(c).to_pylist() for c in counts)):
+                held = [_counts(x) for x in row]
+                base = np.log10((held[0] + 1) / (model.total + model.vocabulary + 1)).sum()
+                out.append((int((held[0] > 0).sum()), float(base), float(np.log10(model.chances(held)).sum())))
+            n_known, base, score = zip(*out) if out else ((),) * 3
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("train"), batch.column("n_tokens"), pa.array(n_known, pa.int64()), pa.array(total, pa.int64()), pa.array(base, pa.float64()), pa.array(score, pa.float64())], names,
+                [
+                    batch.column("doc_id"), batch.column("train"), batch.column("n_tokens"), pa.array(n_known, pa.int64()), pa.array([model.total] * len(out), pa.int64()),
+                    pa.array(base, pa.float64()), pa.array(score, pa.float64()),
+                ],
+                names,
             )
 
     return counted.mapInArrow(work, f"doc_id {key}, train boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")
 
 
-def score(docs: DataFrame, trains, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 6 << 20) -> DataFrame:
+def score(
+    docs: DataFrame, trains, id_col: str = "doc_id", text_col: str = "text", order: int = 2,
+    block_bytes: int = 8 << 20, bucket_bytes: int = 64 << 20, buckets: int = 32,
+) -> DataFrame:
     """Scores of all documents by the model of those for which ``trains``, from key column to condition, holds."""
-    counted = materialize(count_tokens(docs, trains, id_col, text_col, block_bytes), "token-counts")
-    weights, _, _ = learn(counted)
-    return scored(counted, weights)
+    if order < 2:
+        raise ValueError("order must be 2 at least")
+    counted = materialize(count_tokens(docs, trains, id_col, text_col, order, block_bytes, bucket_bytes, buckets), "token-counts")
+    return scored(counted, learn(counted))
 
 
 def op9_deleted_interpolation(spark, sf_dir):
