@@ -6,7 +6,8 @@ A pre-token's end depends only on where matching started and on what follows, so
 boundaries of two neighbouring chunks share one position they agree from there on. Each chunk's
 pre-tokens are taken from the position where it falls in step with its predecessor. Where two
 chunks never share a boundary (one pre-token longer than the overlap) the text is put together
-again from the chunks' ids and encoded whole.
+again from the chunks' ids and encoded whole. So it is where a chunk has characters that this process's splitter and the
+tokenizer's own may class differently, and the two give that chunk different ids.
 
 Defined results: null and empty texts have no ids and decode to no bytes; repeated rows and repeated
 or null keys are encoded row by row; every row of the input gives one row.
@@ -23,14 +24,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from curvewright.llm.columns import narrowed, utf8
+from curvewright.llm.columns import narrowed, parts
 from curvewright.session import ship
 
 #: White space as Unicode defines it, spelled out so that no regex library's version of it matters.
 SPACE = "\\t\\n\\x0b\\x0c\\r\\x20\\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
-#: Texts of these characters alone are split here; others are left to the tokenizer's own splitter.
+#: Texts of these characters alone are split here; others by the tokenizer's own splitter, or checked against it.
 PLAIN = "\\t\\n\\r\\x20-\\x7e\\xa1-\\u024f\\u2010-\\u2027\\u20ac"
-CACHE_ENTRIES = 300_000
+CACHE_ENTRIES, CACHE_CHARS = 120_000, 64
 
 
 class Codec:
@@ -59,7 +60,9 @@ class Codec:
         for piece in pieces:
             ids = known.get(piece)
             if ids is None:
-                ids = known[piece] = tuple(whole(piece))
+                ids = tuple(whole(piece))
+                if len(piece) <= CACHE_CHARS:
+                    known[piece] = ids
             out.append(ids)
         return out
 
@@ -86,17 +89,17 @@ def trimmed(chunk: bytes, first: bool, last: bool) -> tuple[int, str]:
     return skip, chunk[skip:].decode("utf-8", "strict" if last else "ignore")
 
 
-def joined(parts: list[dict], book: Codec) -> np.ndarray:
-    """One text's ids from its chunks, in order; ``parts`` have start, ends, counts and ids."""
-    kept = [parts[0]["ids"]]
-    head = parts[0]
+def joined(chunks: list[dict], book: Codec) -> np.ndarray:
+    """One text's ids from its chunks, in order; ``chunks`` have start, ends, counts and ids."""
+    kept = [chunks[0]["ids"]]
+    head = chunks[0]
     head_from = 0
-    for part in parts[1:]:
+    for part in chunks[1:]:
         inner = head["ends"][head_from:-1]
         common = np.intersect1d(inner, part["ends"][:-1], assume_unique=True)
         if not len(common):
             raw = bytearray()
-            for p in parts:
+            for p in chunks:
                 piece = book.decode(p["ids"].astype("<u4").tobytes())
                 raw[p["start"] :] = piece
             return np.array(book.whole(raw.decode("utf-8")), dtype="<u4")
@@ -121,19 +124,23 @@ def encode(
 
     def short(batches):
         book = codec(ranks_path, pattern)
-        for batch in batches:
+        for batch in parts(batches):
             ids = [book.encode(t or "").tobytes() for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.binary())], ["doc_id", "ids"])
 
     def chunks(batches):
         book = codec(ranks_path, pattern)
-        for batch in batches:
+        for batch in parts(batches):
             out = {k: [] for k in ("start", "ends", "counts", "ids")}
             for at, last, chunk in zip(*(batch.column(k).to_pylist() for k in ("at", "last", "chunk"))):
                 skip, text = trimmed(chunk, at == 0, last)
                 pieces = book.split(text)
                 ids = book.pretoken_ids(pieces)
                 ends = at + skip + np.cumsum([len(p.encode()) for p in pieces], dtype="<i8")
+                if book.odd(text):
+                    own = book.whole(text)
+                    if own != list(chain.from_iterable(ids)):
+                        ids, ends = [own], ends[:0]  # no boundary to share: the text is encoded whole
                 out["start"].append(at + skip)
                 out["ends"].append(ends.tobytes())
                 out["counts"].append(np.array([len(x) for x in ids], dtype="<u4").tobytes())
@@ -145,15 +152,15 @@ def encode(
 
     def stitch(table):
         book = codec(ranks_path, pattern)
-        parts = [
+        chunks_of = [
             {"start": p["start"], "ends": np.frombuffer(p["ends"], "<i8"), "counts": np.frombuffer(p["counts"], "<u4"), "ids": np.frombuffer(p["ids"], "<u4")}
             for p in sorted(table.select(["at", "start", "ends", "counts", "ids"]).to_pylist(), key=lambda p: p["at"])
         ]
-        return pa.Table.from_arrays([table.column("doc_id").slice(0, 1), pa.array([joined(parts, book).tobytes()], pa.binary())], ["doc_id", "ids"])
+        return pa.Table.from_arrays([table.column("doc_id").slice(0, 1), pa.array([joined(chunks_of, book).tobytes()], pa.binary())], ["doc_id", "ids"])
 
     size = F.coalesce(F.octet_length("text"), F.lit(0))
-    chunked = (size > chunk_bytes) & ~F.col("text").rlike(f"[^{PLAIN}]")
-    ones = rows.where(~F.coalesce(chunked, F.lit(False))).mapInArrow(short, f"doc_id {key}, ids binary")
+    chunked = size > chunk_bytes
+    ones = rows.where(~chunked).mapInArrow(short, f"doc_id {key}, ids binary")
     spread = (
         rows.where(chunked)
         .select(F.monotonically_increasing_id().alias("row"), "doc_id", F.encode("text", "UTF-8").alias("raw"))
@@ -179,7 +186,7 @@ def decode(encoded: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
 
     def work(batches):
         book = codec(ranks_path, pattern)
-        for batch in batches:
+        for batch in parts(batches):
             raw = [None if v is None else book.decode(v) for v in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(raw, pa.binary())], ["doc_id", "ids", "decoded"])
 
