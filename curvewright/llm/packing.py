@@ -59,7 +59,7 @@ class Words:
     No pre-token of its pattern reaches over white space, so each run without white space is encoded on its
     own, once, through a bounded memory. Its merges are the vocabulary's ranks if the mark of a word's end is
     one more byte (0xff, which no text has): that merge comes first, as all its results have the lowest ranks.
-    Texts with other than plain characters go through the tokenizer itself.
+    Texts with other than plain characters, and texts that spell out an added token, go through the tokenizer itself.
     """
 
     def __init__(self, path: str):
@@ -70,12 +70,15 @@ class Words:
         from tokenizers import Tokenizer
 
         self.full = Tokenizer.from_file(path)
-        self.full.encode_special_tokens = True
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         split = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
         unusual = re.compile(f"[^{PLAIN}]").search
-        self.odd = lambda text: any(c in text for c in "\x1c\x1d\x1e\x1f") if text.isascii() else unusual(text)
+        # a text that spells out a token such as the end mark has that token there, before any splitting
+        marks = [re.escape(t["content"]) for t in spec.get("added_tokens", ())]
+        marked = re.compile("|".join(marks) or r"(?!)", re.IGNORECASE).search
+        unlike = lambda text: any(c in text for c in "\x1c\x1d\x1e\x1f") if text.isascii() else unusual(text)
+        self.odd = lambda text: unlike(text) or marked(text)
         suffix = spec["model"]["end_of_word_suffix"]
         byte = byte_of_letter()
         ranks = {}
