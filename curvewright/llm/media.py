@@ -152,6 +152,12 @@ def read_headers(index: DataFrame, folder: str) -> DataFrame:
     return index.mapInArrow(work, f"{kinds}, {', '.join(f'{f} int' for f in fields)}")
 
 
+def dealt(index: DataFrame, task_bytes: int = 8 << 20) -> DataFrame:
+    """The index in tasks of about so many stored bytes, each a stretch of the shards, so that tasks stay as they are while the store grows."""
+    stored = index.agg(F.sum("length")).first()[0] or 0
+    return index.repartitionByRange(max(1, -(-stored // task_bytes)), "shard", "offset")
+
+
 def read_features(index: DataFrame, folder: str) -> DataFrame:
     """Adds, from the stored bytes: sizes, digests, checksum of the tail and the feature string."""
     ship(index.sparkSession)
@@ -185,7 +191,7 @@ def op8_media(spark, sf_dir):
     docs = load(spark, sf_dir, "documents", "doc_id", "text")
     folder = scratch_path(spark, "media")
     index = materialize(store(docs, folder), "media-index")
-    found = read_features(read_headers(index, folder), folder)
+    found = read_features(read_headers(dealt(index), folder), folder)
     return digests(docs).join(found, "digest").select(
         "doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "width", "height",
     )
