@@ -9,7 +9,7 @@ import zlib
 import pytest
 from pyspark.sql import functions as F
 
-from curvewright.llm import bytebpe, columns, language, media, ngramlm, packing, paragraphs, quality, simhash, suffixdedup, urlfilter
+from curvewright.llm import bytebpe, columns, language, media, ngramlm, packing, paragraphs, quality, setjoin, simhash, suffixdedup, urlfilter
 
 RANKS, PATTERN = "byte_bpe_multi_50k.tiktoken", None
 SCHEMA = "doc_id bigint, text string, lang string, block int, at int, row string, u string, fp string"
@@ -55,13 +55,19 @@ def test_bytebpe(docs, empty, texts):
 
     same([(r.doc_id, bytes(r.ids), bytes(r.decoded)) for r in out], [(d, np.array(ref.encode_ordinary(t), dtype="<u4").tobytes(), t.encode()) for d, t in texts])
     assert bytebpe.encode(empty, path, pattern).count() == 0
+    spark = docs.sparkSession
+    long = [("漢字かな交じり文、テスト。" * 900), ("Привет, мир! 🙂 " * 700), "é" * 9000, ("a b\u0378c " * 2500), None]
+    odd = spark.createDataFrame([(i % 3, t) for i, t in enumerate(long)], "doc_id bigint, text string")
+    out = bytebpe.decode(bytebpe.encode(odd, path, pattern, chunk_bytes=4096, margin=64), path, pattern).collect()
+    same([(r.doc_id, bytes(r.ids), bytes(r.decoded)) for r in out], [(i % 3, np.array(ref.encode_ordinary(t or ""), dtype="<u4").tobytes(), (t or "").encode()) for i, t in enumerate(long)])
 
 
 def test_packing(docs, empty, texts):
     from curvewright import _tokenizer_assets
+    from tokenizers import Tokenizer
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
-    book = packing.words(path)
+    book = Tokenizer.from_file(path)
     rows = packing.pack(docs, path, 2, window_tokens=5000).collect()
     total = collections.Counter()
     for r in rows:
@@ -69,7 +75,7 @@ def test_packing(docs, empty, texts):
         total[r.doc_id] += r.length
     want = collections.Counter()
     for d, t in texts:
-        want[d] += len(book.ids(t)) + 1
+        want[d] += len(book.encode(t, add_special_tokens=False).ids) + 1
     assert total == want
     by = collections.defaultdict(list)
     for r in rows:
@@ -97,22 +103,108 @@ def test_suffix_dedup(docs, empty):
                 gone[i : i + 50] = b"\1" * 50
         want.append((d, bytes(b for b, g in zip(x, gone) if not g), len(re.findall(b"\1+", bytes(gone)))))
     for hot, size in ((256, 1 << 20), (3, 60_000)):
-        out = suffixdedup.remove_repeats(docs, hot=hot, block_bytes=size).collect()
+        out = suffixdedup.remove_repeats(docs, hot=hot, block_bytes=size, shard_bytes=size // 2, bucket_bytes=size, buckets=2).collect()
         same([(r.doc_id, bytes(r.kept), len(r.spans)) for r in out if r.doc_id is not None], want)
         assert [bytes(r.kept) for r in out if r.doc_id is None] == [PASSAGE.encode()]
     assert suffixdedup.remove_repeats(empty).count() == 0
 
 
+def _paragraphs(text, least):
+    """Words of each paragraph, with the text's words before it: long lines, and short ones joined."""
+    out, held, at, seen = [], [], 0, 0
+    for line in text.lower().split("\n"):
+        words = line.split()
+        if not words:
+            continue
+        if len(words) >= least:
+            out.append((seen, words))
+            held = []
+        else:
+            at = at if held else seen
+            held = held + words
+            if len(held) >= least:
+                out.append((at, held))
+                held = []
+        seen += len(words)
+    return out
+
+
 def test_paragraphs(docs, empty):
-    out = {r.doc_id: r for r in paragraphs.repeated(docs).groupBy("doc_id").agg(F.count("*").alias("n"), F.min("first_doc").alias("f")).collect()}
-    assert {d: (out[d].n, out[d].f) for d in (2, 12, 13)} == {2: (1, 1), 12: (1, 1), 13: (1, 1)}
-    assert 1 not in out and 4 not in out and 10 not in out and None not in out
+    out = {r.doc_id: r for r in paragraphs.repeated(docs, least=5, span=8).groupBy("doc_id").agg(F.min("first_doc").alias("f")).collect()}
+    assert {d: out[d].f for d in (2, 3, 9, 12, 13)} == {2: 1, 3: 1, 9: 8, 12: 1, 13: 1}
+    assert 1 not in out and 4 not in out and 10 not in out and 11 not in out and None not in out
     near = docs.sparkSession.createDataFrame([(1, "a b c d e f g h i j k l m n o p q r s t u v w x y z."), (2, "a b c d e f g h i j k l m n o p q r s t u v w x y zz."), (3, "q w e r t y u i o p a s d f.")], "doc_id bigint, text string")
-    assert [(r.doc_id, r.first_doc) for r in paragraphs.repeated(near).collect()] == [(2, 1)]
-    assert [(r.doc_id, r.first_doc) for r in paragraphs.repeated(near, hot=1).collect()] == [(2, 1)]
+    assert [(r.doc_id, r.at, r.size, r.first_doc) for r in paragraphs.repeated(near).where("size > 50").collect()] == [(2, 0, 53, 1)]
     assert paragraphs.repeated(empty).count() == 0
 
 
+def test_paragraphs_of_repeated_rows_and_keys(spark):
+    passage = " ".join(f"word{i}" for i in range(40))
+    rows = [(1, passage), (2, passage), (2, passage), (3, "x " + passage + " y"), (3, "no such line here"), (None, passage), (4, passage + "\n" + passage)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    found = paragraphs.covered(paragraphs.repeated(docs)).join(paragraphs.keyed(docs, "doc_id", "text"), "r")
+    spans = sorted((r.doc_id, [(s.start, s.length) for s in r.spans]) for r in found.collect())
+    n = len(passage)
+    assert spans[:2] == [(2, [(0, n)])] * 2 and spans[-1] == (4, [(0, n), (n + 1, n)])
+    assert spans[2:3] == [(3, [(0, n + 4)])] and len(spans) == 4  # alike as a line
+    apart = docs.where("doc_id < 3").union(spark.createDataFrame([(5, " ".join(f"own{i}" for i in range(60)) + " " + passage + " y")], docs.schema))
+    (row,) = paragraphs.repeated(apart).where("doc_id = 5").groupBy().agg(F.min("at").alias("at"), F.max(F.col("at") + F.col("size")).alias("upto")).collect()
+    lead = len(" ".join(f"own{i}" for i in range(60))) + 1
+    assert lead <= row.at and row.upto <= lead + n and row.upto - row.at >= n // 2
+
+
+def test_paragraphs_by_jaccard(spark):
+    """Classes against brute force over all pairs; removed are all but the first of each."""
+    import random
+
+    rnd, rows, least = random.Random(3), [], 20
+    for base in range(60):
+        words = [f"w{rnd.randrange(4000)}" for _ in range(rnd.choice([22, 40, 80, 160]))]
+        for _ in range(4):
+            copy = list(words)
+            for _ in range(rnd.randint(0, max(1, len(words) // 35))):
+                copy[rnd.randrange(len(copy))] = f"x{rnd.randrange(5000)}"
+            rows.append((len(rows), f"heading {len(rows)}\n" + " ".join(copy) + "\n" + " ".join(f"own{len(rows)}n{i}" for i in range(25))))
+    rnd.shuffle(rows)
+    held = {(d, at): {tuple(w[i : i + 5]) for i in range(len(w) - 4)} for d, t in rows for at, w in _paragraphs(t, least)}
+    pairs = [(a, b) for a in held for b in held if a < b and len(held[a] & held[b]) >= 0.8 * len(held[a] | held[b])]
+    assert len(pairs) > 120 and sum(held[a] != held[b] for a, b in pairs) > 80
+    want = _components(pairs, held)
+    goes = {k for k in held if want[k] != k}
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    found = paragraphs.Units([t.encode() for _, t in rows], 5, least, 25)
+    assert found.n_paragraphs == len(held)
+    places = {(rows[d][0], int(at)) for d, at in zip(found.of[: found.n_paragraphs], found.at[: found.n_paragraphs])}
+    text = dict(rows)
+    start_of = {(d, len(text[d].encode()[:at].split())): (d, at) for d, at in places}
+    out = paragraphs.repeated(docs)
+    ends = {(rows[d][0], int(at)): int(n) for d, at, n in zip(found.of[: found.n_paragraphs], found.at[: found.n_paragraphs], found.size[: found.n_paragraphs])}
+    got = {(r.doc_id, r.at) for r in out.collect() if ends.get((r.doc_id, r.at)) == r.size}
+    gone = {start_of[k] for k in goes}
+    assert not got - gone  # nothing that no other paragraph is like
+    assert len(got) >= 0.97 * len(gone)
+    # no pair that agrees on a band is lost, so what is missed is what bands miss
+    assert setjoin.bands_for(0.8, 0.99) == 9 and (1 - 0.8**4) ** 9 < 0.01 < (1 - 0.8**4) ** 8
+
+
+def test_shared_passages_are_always_found():
+    import random
+
+    import numpy as np
+
+    rnd = random.Random(4)
+    for trial in range(200):
+        n = 25
+        common = [f"p{rnd.randrange(50)}" for _ in range(2 * n - 1)]
+        texts = [" ".join([f"{side}{rnd.randrange(9)}" for _ in range(rnd.randrange(60))] + common + [f"{side}{rnd.randrange(9)}" for _ in range(rnd.randrange(60))]).encode() for side in "ab"]
+        both = paragraphs.Units(texts, 5, 10_000, n)
+        assert set(both.hash[both.of == 0].tolist()) & set(both.hash[both.of == 1].tolist())
+        alone = [paragraphs.Units([t], 5, 10_000, n) for t in texts]
+        assert [set(x.hash.tolist()) for x in alone] == [set(both.hash[both.of == i].tolist()) for i in (0, 1)]
+        # passages of a text leave no gap
+        assert all(np.all(np.diff(x.start) <= n) for x in alone)
+
+
 def test_simhash(docs, empty, texts):
     out = simhash.near_duplicates(docs).collect()
     want = {}
@@ -156,8 +248,62 @@ def test_language(docs, empty, texts):
     assert language.identify(empty, (names, table)).count() == 0
 
 
+def _mixed(at, each, weights):
+    """Weights by EM over tokens, one by one, as the operator smooths them."""
+    for _ in range(100):
+        mass = {b: [0.01] * len(w) for b, w in weights.items()}
+        for b, e in zip(at, each):
+            shares = [w * x for w, x in zip(weights[b], e)]
+            for i, x in enumerate(shares):
+                mass[b][i] += x / max(sum(shares), 1e-300)
+        if 0 in mass:
+            mass[0][0] = 0.0
+        now = {b: [x / sum(m) for x in m] for b, m in mass.items()}
+        moved = max(abs(x - y) for b in now for x, y in zip(now[b], weights[b]))
+        weights = now
+        if moved < 1e-7:
+            break
+    return weights
+
+
+def _bucket(n):
+    return 0 if n < 1 else 1 + math.ceil(math.log2(n))
+
+
+def _brute_scores(words, trains, order):
+    """log10 probabilities of all texts by deleted interpolation, with dictionaries and loops."""
+    padded = [["<s>"] * (order - 1) + w for w in words]
+    count = [collections.Counter(tuple(w[i - n : i + 1]) for w, t in zip(padded, trains) if t for i in range(order - 1, len(w))) for n in range(order)]
+    total, known, texts = sum(count[0].values()), len(count[0]), sum(trains)
+    seen = lambda context: texts if set(context) == {"<s>"} else count[len(context) - 1][tuple(context)]
+
+    def estimate(w, i, n, minus):
+        context = seen(w[i - n : i]) - minus
+        return (count[n][tuple(w[i - n : i + 1])] - minus) / context if context > 0 else 0.0
+
+    def three(w, i, minus):
+        return estimate(w, i, 1, minus), (count[0][(w[i],)] - minus) / max(total - minus, 1), 1 / (known + 1)
+
+    places = [(w, i) for w, t in zip(padded, trains) if t for i in range(order - 1, len(w))]
+    at = [_bucket(seen(w[i - 1 : i]) - 1) for w, i in places]
+    weights = [_mixed(at, [three(w, i, 1) for w, i in places], {b: [1 / 3] * 3 if b else [0.0, 0.5, 0.5] for b in range(66)})]
+
+    def chance(w, i, upto, minus):
+        p = sum(x * y for x, y in zip(weights[0][_bucket(seen(w[i - 1 : i]) - minus)], three(w, i, minus)))
+        for n in range(2, upto):
+            own = weights[n - 1][_bucket(seen(w[i - n : i]) - minus)]
+            p = own[0] * estimate(w, i, n, minus) + own[1] * p
+        return p
+
+    for n in range(2, order):
+        at = [_bucket(seen(w[i - n : i]) - 1) for w, i in places]
+        each = [(estimate(w, i, n, 1), chance(w, i, n, 1)) for w, i in places]
+        weights.append(_mixed(at, each, {b: [0.5, 0.5] if b else [0.0, 1.0] for b in range(66)}))
+    return [sum(math.log10(chance(w, i, order, 0)) for i in range(order - 1, len(w))) for w in padded]
+
+
 def test_scores(docs, empty, texts):
-    out = ngramlm.score(docs, lambda key: columns.fold(key, 7) != 2, block_bytes=40_000).collect()
+    out = ngramlm.score(docs, lambda key: columns.fold(key, 7) != 2, block_bytes=40_000, bucket_bytes=100_000, buckets=3).collect()
     words = lambda t: [*re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t)), "\n"]
     trains = lambda d: d is not None and zlib.crc32(str(d).encode()) % 7 != 2
     count = collections.Counter(w for d, t in texts if trains(d) for w in words(t))
@@ -174,6 +320,21 @@ def test_scores(docs, empty, texts):
     assert {r.n_known for r in alone} == {0} and all(r.score == pytest.approx(0.0) for r in alone)
 
 
+@pytest.mark.parametrize("order", [2, 3])
+def test_scores_by_brute_force(spark, order):
+    import random
+
+    rnd = random.Random(5)
+    # counts stay under the classes' exact part, so that learning sees them unrounded
+    rows = [(d, " ".join(rnd.choice("abcdefghijklmnopqrstuvwxyz") + rnd.choice("xyz") for _ in range(rnd.randrange(12)))) for d in range(30)]
+    trains = [zlib.crc32(str(d).encode()) % 7 != 2 for d, _ in rows]
+    want = _brute_scores([t.split() + ["\n"] for _, t in rows], trains, order)
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    out = ngramlm.score(docs, lambda key: columns.fold(key, 7) != 2, order=order, block_bytes=300, bucket_bytes=500, buckets=2).collect()
+    # the end token alone comes often enough to be rounded, as are chances between orders
+    assert {r.doc_id: r.score for r in out} == pytest.approx({d: s for (d, _), s in zip(rows, want)}, rel=0.01)
+
+
 def test_model_is_a_distribution():
     import numpy as np
 
@@ -203,7 +364,7 @@ def test_url_filter(spark):
     pages = spark.createDataFrame([(*r, "k", "v") for r in rows], "page_id bigint, url string, key string, keys string")
     listed = spark.createDataFrame([("spam.net",), ("never.seen",)], "key string")
     want = [(1, "www.example.org", "/es/1", "example.org/es/", "block"), (2, "a.example.org", "/en/12", "example.org/en/1", "block"), (3, "b.com", "/fr/x", "com/fr/", "block"), (4, "spam.net", "/z", None, "block"), (5, "", "", None, "allow"), (6, "", "", None, "allow"), (7, "", "", None, "allow"), (8, "org", "", None, "allow"), (8, "org", "/", "org/", "allow"), (9, "notexample.org", "/es/", "org/", "allow"), (10, "c.net", "", None, "allow")]
-    for most in (64 << 20, 1):
+    for most in (64 << 20, 40):  # one cascade, and several asked in turn
         out = urlfilter.judge(pages, "page_id", "url", urlfilter.RULES["allow"], urlfilter.RULES["block"], listed, most)
         same([tuple(r) for r in out.collect()], want)
     assert urlfilter.judge(pages.limit(0), "page_id", "url", ["org/"], [], listed).count() == 0
@@ -211,41 +372,96 @@ def test_url_filter(spark):
 
 def test_cascade_levels(spark):
     keys = spark.range(3000).select(F.concat(F.lit("k"), F.col("id")).alias("key"), (F.col("id") % 3 == 0).alias("listed"))
-    one = urlfilter.build(keys.where("listed"), keys)
+    one = urlfilter.build(keys.where("listed").select("key"), keys.select("key"))
     assert len(one.levels) > 2
     held = keys.select("listed", urlfilter.member_column(one, spark, F.array("key"))[0].alias("said"))
     assert held.where("listed <> said").count() == 0
+    assert urlfilter.parts_for(1000, 3000, 100) > 1 == urlfilter.parts_for(1000, 3000, 1 << 20)
+    several = urlfilter.asked(keys.withColumn("keys", F.array("key")), "keys", "said", keys.where("listed").select("key"), keys.select("key"), 400)
+    assert several.where("listed <> said[0]").count() == 0 < several.count()
+
+
+def test_very_long_urls(spark):
+    long = "http://" + "a." * 300 + "example.org/es/" + "x" * 100_000
+    pages = spark.createDataFrame([(1, long), (2, "http://" + "b" * 100_000), (3, "://" * 30_000)], "page_id bigint, url string")
+    out = urlfilter.judge(pages, "page_id", "url", urlfilter.RULES["allow"], urlfilter.RULES["block"], spark.createDataFrame([], "key string")).collect()
+    assert {(r.page_id, r.rule, r.verdict) for r in out} == {(1, "example.org/es/", "block"), (2, None, "allow"), (3, None, "allow")}
+
+
+def _jaccard_pairs(texts):
+    sets = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for d, w in ((d, re.sub("[A-Z]", lambda m: m[0].lower(), t).split()) for d, t in texts.items())}
+    return [(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+
+
+def _without_repeats(rows):
+    """Texts (bytes) without the 50-byte strings that start in a row of smaller key."""
+    first = {}
+    for d, x in sorted(rows):
+        for i in range(len(x) - 49):
+            first.setdefault(x[i : i + 50], d)
+    out = []
+    for d, x in rows:
+        gone = bytearray(len(x))
+        for i in range(len(x) - 49):
+            if first[x[i : i + 50]] < d:
+                gone[i : i + 50] = b"\1" * 50
+        out.append((d, bytes(b for b, g in zip(x, gone) if not g)))
+    return out
 
 
 def test_pipeline(spark):
+    """Every stage on the smallest table, against a plain version of what it decides."""
     import corpus_pipeline
+    from curvewright.session import materialize
 
     sf = "/root/testdata/sf0.001"
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     kept = docs
     for name, stage in corpus_pipeline.STAGES[:-1]:
-        after = corpus_pipeline.materialize(stage(spark, kept, sf), name)
+        after = materialize(stage(spark, kept, sf), name)
         assert after.schema.names == docs.schema.names
-        assert after.select("doc_id").exceptAll(kept.select("doc_id")).count() == 0
+        was, now = ({r.doc_id: r.text for r in x.collect()} for x in (kept, after))
+        assert set(now) <= set(was)
+        if name == "language_id":
+            found = language.identify(kept, language.learn(kept, lambda key: F.lit(True))).collect()
+            assert set(now) == {r.doc_id for r in found if r.lang_pred != "und" and r.score >= 0.5}
+        if name == "quality_rules":
+            assert set(now) == {r.doc_id for r in quality.judged(kept).collect() if r.kept} and len(now) > 0.6 * len(was)
         if name == "simhash_near_dedup":
-            want = {min(g) for g in _groups({r.doc_id: simhash.fingerprint((r.text or "").encode(), 5) for r in kept.collect()})}
-            assert {r.doc_id for r in after.select("doc_id").collect()} == want
+            want = _components(_jaccard_pairs(was), was)
+            assert set(now) == {d for d in was if want[d] == d} and len(now) < len(was)
+        if name == "suffix_array_dedup":
+            want = {d: x.decode("utf-8", "ignore") for d, x in _without_repeats([(d, t.encode()) for d, t in was.items()])}
+            assert now == {d: t for d, t in want.items() if t.strip(" ")}
+        else:
+            assert all(now[d] == was[d] for d in now)
         kept = after
-    assert corpus_pipeline.STAGES[-1][1](spark, kept, sf).select("doc_id").distinct().count() == kept.count()
-
-
-def _groups(fps):
-    left, out = dict(fps), []
-    while left:
-        d, fp = left.popitem()
-        group, queue = {d}, [fp]
-        while queue:
-            fp = queue.pop()
-            for k in [k for k, f in left.items() if bin((f ^ fp) & (1 << 64) - 1).count("1") <= 3]:
-                group.add(k)
-                queue.append(left.pop(k))
-        out.append(group)
-    return out
+    pieces = corpus_pipeline.STAGES[-1][1](spark, kept, sf)
+    assert pieces.select("doc_id").distinct().count() == kept.count()
+
+
+def test_pipeline_stages_on_odd_rows(spark, docs, empty):
+    """Nulls, repeated rows and keys, no rows, and extra columns with names that stages use."""
+    import corpus_pipeline
+
+    filler = " ".join(f"word{i % 40}" for i in range(120))
+    other = " ".join(f"tail{i % 37} of it" for i in range(60))
+    rows = [(None, filler), (1, filler), (1, other), (2, other), (2, other), (None, other + " and more at the very end"), (3, None), (4, ""), (None, None)]
+    odd = spark.createDataFrame([(d, t, "en", "src", 7, "x", "y", 1) for d, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint, r string, u string, component_id int")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, odd, "")
+        assert out.schema.names == odd.schema.names
+        got = collections.Counter((r.doc_id, r.text) for r in out.collect())
+        assert not got - collections.Counter(rows)
+        if name == "language_id":
+            assert got == collections.Counter((d, t) for d, t in rows if t)
+        if name == "simhash_near_dedup":
+            assert got == collections.Counter([(1, filler), (1, other), (3, None)])
+        if name == "suffix_array_dedup":
+            assert got == collections.Counter([(None, filler), (1, filler), (1, other), (None, other + " and more at the very end")])
+        assert stage(spark, odd.limit(0), "").count() == 0
+    assert corpus_pipeline.STAGES[-1][1](spark, odd, "").agg(F.sum("length")).first()[0] > len(rows)
+    assert corpus_pipeline.STAGES[-1][1](spark, odd.limit(0), "").count() == 0
 
 
 def _components(edges, nodes):
@@ -279,7 +495,7 @@ def test_near_duplicates_by_jaccard(spark):
     assert sum(bin((prints[a] ^ prints[b]) & (1 << 64) - 1).count("1") > 3 for a, b in pairs) > len(pairs) // 3
     want = _components(pairs, sets)
     docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
-    assert {r.doc_id: r.component_id for r in simhash.alike(docs, 0.8, hot=2).collect()} == want
+    assert {r.doc_id: r.component_id for r in simhash.alike(docs, 0.8).collect()} == want
 
 
 def test_rare_language_is_learned(spark):

@@ -10,7 +10,7 @@ import pytest
 import tiktoken
 import xxhash
 
-from curvewright.llm import blocks, bytebpe, induced, language, media, ngramlm, packing, paragraphs, simhash, urlfilter
+from curvewright.llm import blocks, bytebpe, induced, language, media, ngramlm, packing, paragraphs, setjoin, simhash, urlfilter
 
 RANKS, PATTERN = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN
 
@@ -52,11 +52,10 @@ def test_word_ids_are_the_librarys():
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
     full = Tokenizer.from_file(path)
-    full.encode_special_tokens = True
     book = packing.words(path)
     rnd = random.Random(7)
     some = ["".join(rnd.choice("abcdefghijklmnopqrstuvwxyzéüß.,'!-#5 ") for _ in range(60)) for _ in range(300)]
-    for text in TEXTS + some + ["don't we'll a.b ...", "a\x1cb", "ÀÉ İ ǅ"]:
+    for text in TEXTS + some + ["don't we'll a.b ...", "a\x1cb", "ÀÉ İ ǅ", "a <|endoftext|> b", "<|startoftext|>x<|ENDOFTEXT|>", "é <|startoftext|>"]:
         assert book.ids(text).tolist() == full.encode(text, add_special_tokens=False).ids, text
 
 
@@ -165,11 +164,13 @@ def test_cascade_is_exact_where_it_was_built():
 
 
 def test_paragraph_bounds():
-    text = "One short. This sentence has seven words here!\nanother line with six words now\n".encode()
-    p = paragraphs.Paragraphs(text, 5)
-    assert [text[a : a + n].decode() for a, n in zip(p.at, p.size)] == ["This sentence has seven words here!", "another line with six words now"]
-    assert p.minima(np.arange(2)).shape == (2, len(paragraphs.SEEDS))
-    assert len(paragraphs.Paragraphs(b"", 5).at) == 0
+    text = "One two three\n\nfour five\nA line that has seven words here\nlast\nwords of\nthe text go together\nleft over".encode()
+    p = paragraphs.Units([text, b"", b"of five words, all alone"], 5, 5, 6)
+    spans = [(d, [text, b"", b"of five words, all alone"][d][a : a + n].decode()) for d, a, n in zip(p.of[: p.n_paragraphs], p.at, p.size)]
+    assert spans == [(0, "One two three\n\nfour five"), (0, "A line that has seven words here"), (0, "last\nwords of\nthe text go together"), (2, "of five words, all alone")]
+    assert p.shingles(np.arange(4))[1].tolist() == [0, 1, 4, 7, 8]
+    assert setjoin.band_values(*p.shingles(np.arange(4)), 9).shape == (4, 9)
+    assert len(paragraphs.Units([b""], 5, 20, 25).at) == len(paragraphs.Units([], 5, 20, 25).at) == 0
 
 
 def test_blocks_do_not_depend_on_row_order(monkeypatch):
