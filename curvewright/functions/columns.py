@@ -90,6 +90,26 @@ def h1_value(x, y, n: int) -> Column:
     return F.aggregate(arr, F.lit(0).cast("long"), lambda v, d: v * 4 + d)
 
 
+def h1_inverse(value, n: int) -> list[Column]:
+    """The point of a two-dimensional Hilbert value. Exchanges after a 0 and after a 3 touch different digits, so of those that a
+    digit has been through only whether they were even or odd in number matters: two bits carried along one fold."""
+    value = _long(value)
+    digits = F.array(*(F.shiftright(value, 2 * b).bitwiseAND(F.lit(3).cast("long")).cast("int") for b in range(n - 1, -1, -1)))
+    start = F.struct(F.lit(0).alias("x"), F.lit(0).alias("y"), F.lit(0).alias("zeros"), F.lit(0).alias("threes"))
+
+    def step(acc, d):
+        odd = F.when(d % 2 == 1, acc.zeros).otherwise(acc.threes)  # 1 and 3 are exchanged after zeros, 0 and 2 after threes
+        raw = d.bitwiseXOR(odd * 2)
+        x = F.when(raw >= 2, 1).otherwise(0)
+        return F.struct(
+            (acc.x * 2 + x).alias("x"), (acc.y * 2 + F.when(raw.isin(1, 2), 1).otherwise(0)).alias("y"),
+            acc.zeros.bitwiseXOR(F.when(d == 0, 1).otherwise(0)).alias("zeros"), acc.threes.bitwiseXOR(F.when(d == 3, 1).otherwise(0)).alias("threes"),
+        )
+
+    point = F.aggregate(digits, start, step)
+    return [F.when(value.isNotNull(), point[axis]) for axis in ("x", "y")]
+
+
 def _exchanged(i: int):
     return lambda a: F.transform(a, _exchange(a, i))
 
@@ -100,19 +120,24 @@ def _exchange(a: Column, i: int):
     return lambda d, j: F.when(j < i, d).when((head == 0) & (d % 2 == 1), 4 - d).when((head == 3) & (d % 2 == 0), 2 - d).otherwise(d)
 
 
+def _table(values: np.ndarray) -> Column:
+    """An array of 64-bit literals, parsed at once: thousands of single literals would take seconds to build."""
+    return F.expr(f"array({','.join(f'{int(v)}L' for v in values)})")
+
+
 def _fold(df: DataFrame, source: str, name: str, spec: CurveSpec, out: np.ndarray, nxt: np.ndarray) -> DataFrame:
     """Runs a machine over the digits of column ``source``: one projection for each level."""
     m = spec.machine
     k, bits = spec.k, m.state_bits
     if k * spec.n + bits > 63:
         raise ValueError("value and state do not fit 63 bits; use the Arrow form")
-    both = F.array(*(F.lit(int(o) << bits | int(t)).cast("long") for o, t in zip(out, nxt)))
+    both = _table(out.astype(np.int64) << bits | nxt)
     digit_mask, state_mask = F.lit((1 << k) - 1).cast("long"), F.lit((1 << bits) - 1).cast("long")
     df = df.withColumn(name, F.when(F.col(source).isNotNull(), F.lit(m.start).cast("long")))
     for level in range(spec.n - 1, -1, -1):
         digit = F.shiftright(source, level * k).bitwiseAND(digit_mask)
         at = F.shiftleft(F.col(name).bitwiseAND(state_mask), k).bitwiseOR(digit)
-        df = df.withColumn(name, F.shiftleft(F.shiftright(name, bits), k + bits).bitwiseOR(F.element_at(both, (at + 1).cast("int"))))
+        df = df.withColumn(name, F.shiftleft(F.shiftright(name, bits), k + bits).bitwiseOR(F.get(both, at.cast("int"))))
     return df.withColumn(name, F.shiftright(name, bits))
 
 
@@ -152,12 +177,12 @@ def value_column(cols: list, spec: CurveSpec) -> Column:
     if spec.kind == "r":
         return r_value(cols, spec.n)
     m = spec.machine
-    both = F.array(*(F.lit(int(o) << 16 | int(t)).cast("long") for o, t in zip(m.out, m.nxt)))
+    both = _table(m.out.astype(np.int64) << 16 | m.nxt)
     digits = F.array(*(sum(((F.shiftright(_long(c), b).bitwiseAND(F.lit(1).cast("long"))) * (1 << (spec.k - 1 - j)) for j, c in enumerate(cols)), F.lit(0)) for b in range(spec.n - 1, -1, -1)))
     start = F.struct(F.lit(0).cast("long").alias("v"), F.lit(m.start).cast("long").alias("s"))
 
     def step(acc, d):
-        hit = F.element_at(both, (acc.s * (1 << spec.k) + d + 1).cast("int"))
+        hit = F.get(both, (acc.s * (1 << spec.k) + d).cast("int"))
         return F.struct((acc.v * (1 << spec.k) + F.shiftright(hit, 16)).alias("v"), hit.bitwiseAND(F.lit(0xFFFF).cast("long")).alias("s"))
 
     return F.aggregate(digits, start, step, lambda acc: acc.v)
@@ -210,9 +235,8 @@ def successor(df: DataFrame, cols: list[str], spec: CurveSpec, names: list[str],
 
 
 def register_sql(spark) -> None:
-    """SQL functions ``sfc_z(a, b)``, ``sfc_r(a, b)`` and ``sfc_h(a, b)`` over 16 bits an axis, and Peano's inverse."""
+    """SQL functions ``sfc_z(a, b)``, ``sfc_r(a, b)`` and ``sfc_h(a, b)`` over 16 bits an axis, and their inverses ``sfc_z_cell(v)`` ..."""
     for kind in "zrh":
-        body = value_column(["a", "b"], CurveSpec(kind, 16, 2))
-        spark.udf.register(f"sfc_{kind}", arrow_value(CurveSpec(kind, 16, 2)))
-        del body
-    spark.udf.register("sfc_z_cell", arrow_cell(CurveSpec("z", 16, 2)))
+        spec = CurveSpec(kind, 16, 2)
+        spark.udf.register(f"sfc_{kind}", arrow_value(spec))
+        spark.udf.register(f"sfc_{kind}_cell", arrow_cell(spec))

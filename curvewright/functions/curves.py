@@ -17,13 +17,18 @@ import numpy as np
 
 @dataclass(frozen=True)
 class CurveSpec:
-    """A curve: ``kind`` z (Peano), r (reflected Gray), h (Hilbert) or rowmajor; bits per axis; axes; table policy."""
+    """A curve: ``kind`` z (Peano), r (reflected Gray), h (Hilbert) or rowmajor; bits per axis; axes; table policy.
+
+    A Hilbert curve may start from the matrix of any row of its table (``start_row``), and its table may follow any ``gray``
+    order of the corners that begins at 0 and ends one axis away from it.
+    """
 
     kind: str
     n: int
     k: int
     policy: str = "default"
-    start_state: int = 0
+    start_row: int | None = None
+    gray: tuple[int, ...] | None = None
 
     def __post_init__(self):
         if self.kind not in ("z", "r", "h", "rowmajor") or self.n < 1 or self.k < 1:
@@ -39,7 +44,11 @@ class CurveSpec:
 
     @property
     def machine(self) -> "Machine":
-        return compile_machine(self.kind, self.k, self.policy, self.start_state)
+        return compile_machine(self.kind, self.k, self.policy, self.start_row, self.gray)
+
+    @property
+    def table(self) -> tuple["TableRow", ...]:
+        return fundamental_table(self.k, self.policy, self.gray)
 
 
 @dataclass(frozen=True)
@@ -104,13 +113,19 @@ def linked_walks(k: int, words: list[int]):
 
 
 @lru_cache(maxsize=64)
-def fundamental_table(k: int, policy: str = "default") -> tuple[TableRow, ...]:
+def fundamental_table(k: int, policy: str = "default", order: tuple[int, ...] | None = None) -> tuple[TableRow, ...]:
     """The basic curve's table for ``k`` axes.
 
     Policies: ``closed_form`` (any ``k``), ``corrected`` and ``as_printed`` (four axes), ``search`` (the
-    first table that the joining rules allow, up to three axes), and ``default``.
+    first table that the joining rules allow, up to three axes), and ``default``. An ``order`` of the corners other than the
+    reflected Gray code is searched for, too.
     """
     words = [gray(i) for i in range(1 << k)]
+    if order is not None and list(order) != words:
+        ends = order[-1] if sorted(order) == list(range(1 << k)) and order[0] == 0 else 0
+        if ends & (ends - 1) or not ends or any((a ^ b) & ((a ^ b) - 1) for a, b in zip(order, order[1:])):
+            raise ValueError("corners must be in a Gray order that begins at 0 and ends one axis away from it")
+        words, policy = list(order), "search"
     if policy == "default":
         policy = {3: "published", 4: "corrected"}.get(k, "closed_form")
     if policy == "published" and k == 3:
@@ -140,8 +155,8 @@ def fundamental_table(k: int, policy: str = "default") -> tuple[TableRow, ...]:
         walk = next(linked_walks(k, words))
         rows = []
         for i, (enter, axis) in enumerate(walk):
-            column = k - axis.bit_length()
-            perm = next(p for p in permutations(range(k)) if p[0] == column)
+            column, last = k - axis.bit_length(), k - words[-1].bit_length()
+            perm = next(p for p in permutations(range(k)) if p[last] == column)
             rows.append(TableRow(i, words[i], enter, enter ^ axis, perm, signs_of(perm, enter)))
         return tuple(rows)
     raise ValueError(f"no table for {k} axes by {policy!r}")
@@ -201,9 +216,18 @@ class Machine:
         return max(1, (self.states - 1).bit_length())
 
 
+def first_state(k: int, policy: str = "default", start_row: int | None = None, order: tuple[int, ...] | None = None):
+    """The orientation that a Hilbert curve begins in: a table row's, or that under which its basic curve is the table's own order."""
+    table = fundamental_table(k, policy, order)
+    if start_row is None and (k != 4 or policy == "closed_form" or order is not None):
+        return tuple(range(k)), (1,) * k
+    row = table[start_row or 0]
+    return row.perm, row.sign
+
+
 @lru_cache(maxsize=256)
-def compile_machine(kind: str, k: int, policy: str = "default", start_state: int = 0) -> Machine:
-    """Closure of a curve's states under its digits; states are numbered as they are met."""
+def compile_machine(kind: str, k: int, policy: str = "default", start_row: int | None = None, order: tuple[int, ...] | None = None) -> Machine:
+    """Closure of a curve's states under its digits; states are numbered as they are met, the first one is 0."""
     size = 1 << k
     if kind in ("z", "rowmajor"):
         first, step = 0, lambda s, d: (d, 0)
@@ -216,10 +240,8 @@ def compile_machine(kind: str, k: int, policy: str = "default", start_state: int
             return out, d
         first = 0
     else:
-        table = fundamental_table(k, policy)
-        by_corner = {r.inp: r for r in table}
-        same = (tuple(range(k)), (1,) * k)
-        first = (table[0].perm, table[0].sign) if k == 4 and policy != "closed_form" else same
+        by_corner = {r.inp: r for r in fundamental_table(k, policy, order)}
+        first = first_state(k, policy, start_row, order)
 
         def step(s, d):
             row = by_corner[turned(*s, d)]
@@ -237,9 +259,7 @@ def compile_machine(kind: str, k: int, policy: str = "default", start_state: int
     slot = np.repeat(np.arange(len(queue)), size) * size + out
     back, back_nxt = np.empty_like(out), np.empty_like(nxt)
     back[slot], back_nxt[slot] = np.tile(np.arange(size), len(queue)), nxt
-    if not 0 <= start_state < len(queue):
-        raise ValueError(f"the machine has {len(queue)} states")
-    return Machine(k, out, nxt, back, back_nxt, start_state)
+    return Machine(k, out, nxt, back, back_nxt, 0)
 
 
 def digits_of(coords, n: int):
@@ -305,6 +325,21 @@ def h1_literal(x: int, y: int, n: int) -> int:
     return sum(d << 2 * (n - 1 - i) for i, d in enumerate(row))
 
 
+def h1_inverse_literal(value: int, n: int) -> tuple[int, int]:
+    """The point of a value by undoing the exchanges, the latest first; quadratic in ``n``, kept as a check."""
+    row = [value >> 2 * i & 3 for i in range(n - 1, -1, -1)]
+    digits = []
+    for i, d in enumerate(row):
+        for before in reversed(row[:i]):
+            pair = {0: (1, 3), 3: (0, 2)}.get(before, ())
+            d = pair[1 - pair.index(d)] if d in pair else d
+        digits.append((0b00, 0b01, 0b11, 0b10)[d])
+    x = y = 0
+    for d in digits:
+        x, y = x << 1 | d >> 1, y << 1 | d & 1
+    return x, y
+
+
 def all_boxes(spec: CurveSpec):
     """Every axis-aligned box of a grid, as (lo, hi) tuples."""
     sides = [(a, b) for a in range(spec.side) for b in range(a, spec.side)]

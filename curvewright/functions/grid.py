@@ -75,6 +75,38 @@ def bound(spark, sf_dir: str, name: str) -> tuple[DataFrame, int, list[str]]:
     return load(spark, sf_dir, table, *columns).withColumns(cells).select(*keys, *cells), n, list(cells)
 
 
+def bound_documents(spark, sf_dir: str) -> tuple[DataFrame, int, list[str]]:
+    """Documents on a grid of length (in octaves), language and source; the last two by rank among the distinct ones."""
+    docs = load(spark, sf_dir, "documents", "doc_id", "n_chars", "lang", "source").withColumn("c0", log2_bucket("n_chars"))
+    ranked = dictionary(dictionary(docs, "lang", "c1"), "source", "c2")
+    return ranked.select("doc_id", *(F.least(c, F.lit(31)).alias(c) for c in ("c0", "c1", "c2"))), 5, ["c0", "c1", "c2"]
+
+
+DOCUMENTS_SQL = (
+    "SELECT doc_id, least(c0, 31) AS c0, least(CASE WHEN lang IS NULL THEN NULL ELSE c1 END, 31) AS c1, least(CASE WHEN source IS NULL THEN NULL ELSE c2 END, 31) AS c2 FROM ("
+    "SELECT doc_id, lang, source, CAST(floor(log2(greatest(n_chars, 1))) AS INTEGER) AS c0, CAST(dense_rank() OVER (ORDER BY lang NULLS LAST) - 1 AS INTEGER) AS c1, "
+    "CAST(dense_rank() OVER (ORDER BY source NULLS LAST) - 1 AS INTEGER) AS c2 FROM documents) AS ranked"
+)
+
+#: Where the embeddings' cells begin, and how wide they are.
+EMBEDDING_CELLS = (-0.53, 0.0625)
+
+
+def bound_embeddings(spark, sf_dir: str, k: int) -> tuple[DataFrame, int, list[str]]:
+    """The first ``k`` dimensions of the embeddings in 16 cells each."""
+    lo, width = EMBEDDING_CELLS
+    e = load(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    at = lambda j: F.floor((F.element_at("embedding", j + 1).cast("double") - F.lit(lo)) / width)
+    cells = {f"c{j}": F.least(F.greatest(at(j), F.lit(0)), F.lit(15)).cast("int") for j in range(k)}
+    return e.withColumns(cells).drop("embedding"), 4, list(cells)
+
+
+def embeddings_sql(k: int) -> str:
+    lo, width = EMBEDDING_CELLS
+    cells = ", ".join(f"CAST(least(greatest(floor((CAST(embedding[{j + 1}] AS DOUBLE) - CAST({lo} AS DOUBLE)) / CAST({width} AS DOUBLE)), 0), 15) AS INTEGER) AS c{j}" for j in range(k))
+    return f"SELECT vec_id, {cells} FROM embeddings"
+
+
 def bound_sql(name: str) -> str:
     """The same cells in DuckDB's SQL."""
     table, n, keys, axes = BINDINGS[name]

@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from curvewright.functions.columns import decode
+from curvewright.functions.columns import decode, successor
 from curvewright.functions.curves import CurveSpec
 from curvewright.plans.ranges import decompose_box
 
@@ -39,6 +39,19 @@ def _steps(spark, spec):
     return decode(after, "w", spec, there), here, there
 
 
+def _boxes(spark: SparkSession, spec: CurveSpec, side: int | None) -> DataFrame:
+    """Every box, or every cube of one side, with corners ``a0`` ... and ``b0`` ...: its number is read as digits, row by row."""
+    if side:
+        base = spec.side - side + 1
+        found = spark.range(base**spec.k)
+        at = [F.expr(f"cast(id div {base ** j} % {base} as int)") for j in range(spec.k)]
+        return found.select(*(x.alias(f"a{j}") for j, x in enumerate(at)), *((x + side - 1).alias(f"b{j}") for j, x in enumerate(at)))
+    found = spark.range(spec.side ** (2 * spec.k))
+    at = [F.expr(f"cast(id div {spec.side ** j} % {spec.side} as int)") for j in range(2 * spec.k)]
+    found = found.select(*(x.alias(f"a{j}") for j, x in enumerate(at[: spec.k])), *(x.alias(f"b{j}") for j, x in enumerate(at[spec.k :])))
+    return found.where(reduce(lambda x, y: x & y, [F.col(f"a{j}") <= F.col(f"b{j}") for j in range(spec.k)]))
+
+
 def _product(terms):
     return reduce(lambda a, b: a * b, [t.cast(DECIMAL) for t in terms])
 
@@ -46,8 +59,9 @@ def _product(terms):
 def avg_clusters(spark: SparkSession, spec: CurveSpec, side: int | None = None, method: str = "weights") -> DataFrame:
     """``total`` clusters over all boxes (or all cubes of one side), ``queries`` and their ``average``.
 
-    ``weights`` counts as above; ``enumerate`` visits every point of every box; ``border`` visits border points only,
-    which is enough where every step has length one, and refuses other curves.
+    ``weights`` counts as above; ``enumerate`` visits every point of every box and asks where its successor is, each box
+    on its own row; ``border`` visits border points only, which is enough where every step has length one, and refuses
+    other curves. A total that may not fit 63 bits is a decimal.
     """
     steps, here, there = _steps(spark, spec)
     queries = num_queries(spec.n, spec.k, side)
@@ -65,28 +79,57 @@ def avg_clusters(spark: SparkSession, spec: CurveSpec, side: int | None = None,
     else:
         if method == "border" and continuity(spark, spec).first().jumps:
             raise ValueError("the border is not enough where the curve jumps")
-        sides = spark.range(spec.side).select(F.col("id").cast("int").alias("a")).select("a", F.explode(F.sequence("a", F.lit(spec.side - 1))).alias("b"))
-        if side:
-            sides = sides.where(F.col("b") - F.col("a") == side - 1)
-        boxes = reduce(lambda x, y: x.crossJoin(y), [sides.select(F.col("a").alias(f"a{j}"), F.col("b").alias(f"b{j}")) for j in range(spec.k)])
-        inside = reduce(lambda x, y: x & y, [F.col(f"c{j}").between(F.col(f"a{j}"), F.col(f"b{j}")) for j in range(spec.k)])
+        points = _boxes(spark, spec, side)
+        for j in range(spec.k):
+            points = points.withColumn(f"c{j}", F.explode(F.sequence(f"a{j}", f"b{j}")))
         if method == "border":
-            inside &= reduce(lambda x, y: x | y, [(F.col(f"c{j}") == F.col(f"a{j}")) | (F.col(f"c{j}") == F.col(f"b{j}")) for j in range(spec.k)])
-        leaves = ~reduce(lambda x, y: x & y, [F.col(f"d{j}").between(F.col(f"a{j}"), F.col(f"b{j}")) for j in range(spec.k)])
-        total = boxes.join(F.broadcast(steps), inside).where(F.col("w").isNull() | leaves).agg(F.count("*").cast(DECIMAL).alias("total"))
-    return total.select(F.col("total").cast("long").alias("total"), F.lit(queries).cast("long").alias("queries"), F.round(F.col("total").cast("double") / F.lit(float(queries)), 6).alias("average"))
+            points = points.where(reduce(lambda x, y: x | y, [(F.col(f"c{j}") == F.col(f"a{j}")) | (F.col(f"c{j}") == F.col(f"b{j}")) for j in range(spec.k)]))
+        after = successor(points, here, spec, there)
+        stays = reduce(lambda x, y: x & y, [F.col(f"d{j}").between(F.col(f"a{j}"), F.col(f"b{j}")) for j in range(spec.k)])
+        # an aggregate, as a filter on computed cells would repeat their expressions
+        total = after.select(F.when(F.coalesce(stays, F.lit(False)), 0).otherwise(1).cast(DECIMAL).alias("ends")).agg(F.sum("ends").cast(DECIMAL).alias("total"))
+    fits = queries * spec.cells < 1 << 62
+    kind = "long" if fits else DECIMAL
+    return total.select(F.col("total").cast(kind).alias("total"), F.lit(str(queries)).cast(kind).alias("queries"), F.round(F.col("total").cast("double") / F.lit(float(queries)), 6).alias("average"))
+
+
+# Multipliers and modulus of the draws, which are plain arithmetic so that any engine can repeat them.
+DRAW = (48271, 1103515245, 2147483647)
+
+
+def sampled_boxes(spark: SparkSession, spec: CurveSpec, first: int, count: int, seed: int = 1) -> DataFrame:
+    """Seeded boxes with uniform corners: ``id``, ``lo``, ``hi``; each depends on its number and the seed alone."""
+    a, b, m = DRAW
+
+    def draw(j, end):
+        # two rounds: one alone would leave neighbours' draws in step
+        once = f"((id + 1) * {a} + {(2 * j + end + 1) * 7919 + seed}) % {m}"
+        return F.expr(f"cast((({once}) * {b} % {m}) div 1024 % {spec.side} as int)")
+
+    pairs = [(draw(j, 0), draw(j, 1)) for j in range(spec.k)]
+    return spark.range(first, first + count).select("id", F.array(*(F.least(x, y) for x, y in pairs)).alias("lo"), F.array(*(F.greatest(x, y) for x, y in pairs)).alias("hi"))
 
 
-def sampled_clusters(spark: SparkSession, spec: CurveSpec, boxes: int, seed: int = 1) -> DataFrame:
+def sampled_clusters(spark: SparkSession, spec: CurveSpec, boxes: int, seed: int = 1, first: int = 0) -> DataFrame:
     """Average clusters over seeded uniform boxes with its standard error, for grids too large to go over."""
-    draw = lambda j, s: F.pmod(F.xxhash64("id", F.lit(seed), F.lit(j), F.lit(s)), F.lit(spec.side)).cast("int")
-    drawn = spark.range(boxes).select("id", F.array(*(F.least(draw(j, 0), draw(j, 1)) for j in range(spec.k))).alias("lo"), F.array(*(F.greatest(draw(j, 0), draw(j, 1)) for j in range(spec.k))).alias("hi"))
 
     @F.pandas_udf("long")
     def clusters(lo: pd.Series, hi: pd.Series) -> pd.Series:
         return pd.Series([len(decompose_box(spec, tuple(a), tuple(b))) for a, b in zip(lo, hi)])
 
-    return drawn.select(clusters("lo", "hi").alias("m")).agg(F.count("*").alias("boxes"), F.avg("m").alias("average"), (F.stddev("m") / F.sqrt(F.count("*"))).alias("error"))
+    counted = sampled_boxes(spark, spec, first, boxes, seed).select(clusters("lo", "hi").alias("m"))
+    return counted.agg(F.count("*").alias("boxes"), F.round(F.avg("m"), 6).alias("average"), F.round(F.stddev("m") / F.sqrt(F.count("*")), 6).alias("error"))
+
+
+def sampled_until(spark: SparkSession, spec: CurveSpec, error: float, first: int = 256, most: int = 1 << 22, seed: int = 1) -> DataFrame:
+    """The sampled average with as many boxes as bring its standard error to ``error``, doubling them up to ``most``."""
+    boxes = first
+    while True:
+        found = sampled_clusters(spark, spec, boxes, seed)
+        row = found.first()
+        if row.error <= error or 2 * boxes > most:
+            return spark.createDataFrame([(row.boxes, row.average, row.error)], found.schema)
+        boxes *= 2
 
 
 def clusters_in_box(spec: CurveSpec, lo: tuple, hi: tuple) -> int:
@@ -100,8 +143,8 @@ def continuity(spark: SparkSession, spec: CurveSpec) -> DataFrame:
     return steps.where(F.col("w").isNotNull()).select(length.cast("long").alias("d")).agg(F.count_if(F.col("d") != 1).alias("jumps"), F.max("d").alias("longest"))
 
 
-def avg_max_neighbor_distance(spark: SparkSession, spec: CurveSpec, reach: int | None = None) -> DataFrame:
-    """Over all cells, the greatest Manhattan distance to a cell within ``reach`` on the curve (half a side by default).
+def max_neighbor_distance(spark: SparkSession, spec: CurveSpec, reach: int | None = None) -> DataFrame:
+    """For each cell ``v`` the greatest Manhattan distance ``d`` to a cell within ``reach`` on the curve (half a side by default).
 
     The greatest distance is the greatest spread of a signed sum of coordinates, so windowed extremes of
     ``2 ** (k - 1)`` sums are enough. Windows run within blocks of the curve that carry a halo of their neighbours'
@@ -116,5 +159,21 @@ def avg_max_neighbor_distance(spark: SparkSession, spec: CurveSpec, reach: int |
     spread = base.withColumn("home", F.explode(homes))
     near = Window.partitionBy("home").orderBy("v").rangeBetween(-reach, reach)
     gaps = [F.greatest(F.max(f"u{i}").over(near) - F.col(f"u{i}"), F.col(f"u{i}") - F.min(f"u{i}").over(near)) for i in range(len(signs))]
-    far = spread.select("v", "home", (F.greatest(*gaps) if len(gaps) > 1 else gaps[0]).alias("d")).where(F.col("home") == F.floor(F.col("v") / block))
+    far = spread.select("v", "home", (F.greatest(*gaps) if len(gaps) > 1 else gaps[0]).alias("d"))
+    return far.where(F.col("home") == F.floor(F.col("v") / block)).select("v", F.col("d").cast("long").alias("d"))
+
+
+def max_neighbor_distance_each(spark: SparkSession, spec: CurveSpec, reach: int | None = None) -> DataFrame:
+    """The same by visiting each cell's neighbours one by one: ``2 * reach`` points for each cell, decoded on its row."""
+    reach = reach or spec.side // 2
+    here, there = [f"c{j}" for j in range(spec.k)], [f"d{j}" for j in range(spec.k)]
+    met = cells(spark, spec).withColumn("w", F.explode(F.sequence(F.col("v") - reach, F.col("v") + reach)))
+    met = decode(met.withColumn("w", F.when(F.col("w").between(0, spec.cells - 1), F.col("w"))), "w", spec, there)
+    length = reduce(lambda a, b: a + b, [F.abs(F.col(c) - F.col(d)) for c, d in zip(here, there)])
+    return met.select("v", length.cast("long").alias("d")).groupBy("v").agg(F.max("d").alias("d"))
+
+
+def avg_max_neighbor_distance(spark: SparkSession, spec: CurveSpec, reach: int | None = None, method: str = "windows") -> DataFrame:
+    """``total`` and ``average`` over all cells of their farthest neighbour's distance; ``method`` windows, or each for the loop over neighbours."""
+    far = (max_neighbor_distance if method == "windows" else max_neighbor_distance_each)(spark, spec, reach)
     return far.agg(F.sum("d").cast("long").alias("total"), F.count("*").alias("cells")).select("total", "cells", F.round(F.col("total") / F.col("cells"), 6).alias("average"))

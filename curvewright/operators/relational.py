@@ -6,6 +6,10 @@ join strategies and partition counts are the adaptive planner's.
 
 from __future__ import annotations
 
+import pandas as pd
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
 from curvewright.session import load
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
@@ -60,6 +64,14 @@ SHARED_SQL = {
     "labels_join": "SELECT quality, toxic, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY quality, toxic",
     "conversation_turns": "SELECT conv_id, count(*) AS turns, CAST(max(length(text)) AS BIGINT) AS longest FROM conversations GROUP BY conv_id",
     "benchmark_words": "SELECT item_id, CAST(length(text) - length(replace(text, ' ', '')) + 1 AS BIGINT) AS words FROM benchmark",
+    "join_right": "SELECT s_suppkey, count(c_custkey) AS n FROM customer RIGHT JOIN supplier ON c_custkey = s_suppkey * 100 GROUP BY s_suppkey",
+    "join_cross": "SELECT r_regionkey, count(*) AS n FROM region CROSS JOIN nation GROUP BY r_regionkey",
+    "aggregate_corr": "SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 6) AS c, round(covar_pop(l_quantity, l_tax), 6) AS v FROM lineitem GROUP BY l_returnflag",
+    "aggregate_percentile": "SELECT c_mktsegment, round(median(c_acctbal), 6) AS mid FROM customer GROUP BY c_mktsegment",
+    "aggregate_mode": "SELECT r_name, min(n_name) AS first_nation, max(n_name) AS last_nation FROM region JOIN nation ON n_regionkey = r_regionkey GROUP BY r_name",
+    "window_distribution": "SELECT o_orderkey, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey)",
+    "functions_regexp": "SELECT page_id, regexp_extract(url, 'page=([0-9]+)', 1) AS page_no, levenshtein(left(url, 12), right(url, 12)) AS apart FROM pages",
+    "functions_interval": "SELECT o_orderkey, o_orderdate + INTERVAL '3' MONTH AS later, o_orderdate - INTERVAL '36' HOUR AS before FROM orders",
     "cell_histogram_do3": "SELECT CAST(floor(log2(greatest(n_chars, 1))) AS INTEGER) AS c0, lang, count(*) AS n FROM documents GROUP BY 1, 2",
 }
 
@@ -76,3 +88,64 @@ def run_shared(name: str):
 
     query.__name__ = name
     return query
+
+
+def asof_join(left: DataFrame, right: DataFrame, by: str, on: str, take: str, direction: str = "backward", tolerance: int | None = None) -> DataFrame:
+    """Each row of ``left`` with ``take`` of the right row of the same ``by`` that is last at or before it, first at or after it, or nearest.
+
+    ``on`` is a number (ties: the greatest ``take`` before, the least after, the one before if both are as near); beyond ``tolerance``
+    nothing is taken. Both sides are put under one another and a running extreme carries the match, so rows of a key are sorted once
+    and never paired.
+    """
+    if direction not in ("backward", "forward", "nearest"):
+        raise ValueError(f"no such direction: {direction}")
+    none = F.lit(None)
+    a = left.withColumn("__own", F.struct(*left.columns)).select(F.col(by).alias("__by"), F.col(on).alias("__on"), "__own", none.cast(right.schema[take].dataType).alias("__take"))
+    b = right.select(F.col(by).alias("__by"), F.col(on).alias("__on"), none.cast(a.schema["__own"].dataType).alias("__own"), F.col(take).alias("__take"))
+    w = Window.partitionBy("__by").orderBy("__on")
+    seen = F.when(F.col("__own").isNull(), F.struct(F.col("__on").alias("at"), F.col("__take").alias("take")))
+    both = a.unionByName(b).withColumns({
+        "__before": F.max(seen).over(w.rangeBetween(Window.unboundedPreceding, Window.currentRow)),
+        "__after": F.min(seen).over(w.rangeBetween(Window.currentRow, Window.unboundedFollowing)),
+    })
+    back, ahead = F.col("__on") - F.col("__before.at"), F.col("__after.at") - F.col("__on")
+    if tolerance is not None:
+        back, ahead = F.when(back <= tolerance, back), F.when(ahead <= tolerance, ahead)
+    use_back = F.lit(direction == "backward") if direction != "nearest" else back.isNotNull() & (ahead.isNull() | (back <= ahead))
+    match = F.when(use_back & back.isNotNull(), F.col("__before.take")).when(~use_back & ahead.isNotNull(), F.col("__after.take"))
+    return both.where(F.col("__own").isNotNull()).select("__own.*", match.alias(f"matched_{take}"))
+
+
+def asof_cogrouped(left: DataFrame, right: DataFrame, by: str, on: str, take: str) -> DataFrame:
+    """The backward join by pandas, one pair of groups at a time: for rules that no expression says; a group must fit a task."""
+    fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in left.schema) + f", matched_{take} {right.schema[take].dataType.simpleString()}"
+
+    def match(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        if a.empty or b.empty:  # a missing group has no columns
+            return a.assign(**{f"matched_{take}": pd.Series([None] * len(a), dtype="Int64", index=a.index)})
+        b = b[["__on", "__take"]].sort_values(["__on", "__take"]).drop_duplicates("__on", keep="last").rename(columns={"__on": on, "__take": f"matched_{take}"})
+        b[f"matched_{take}"] = b[f"matched_{take}"].astype("Int64")
+        return pd.merge_asof(a.sort_values(on), b, on=on)
+
+    # names of its own, as both sides may come from one table
+    other = right.select(F.col(by).alias("__by"), F.col(on).alias("__on"), F.col(take).alias("__take"))
+    return left.groupBy(by).cogroup(other.groupBy("__by")).applyInPandas(match, fields)
+
+
+def distance_join(left: DataFrame, right: DataFrame, reach: int) -> DataFrame:
+    """Pairs ``a``, ``b`` of rows (``id``, ``c0``, ``c1`` on both sides) whose cells are within ``reach`` in Manhattan distance.
+
+    Bins are as wide as the reach; the right side is found in nine bins around the left one's.
+    """
+    width = max(1, reach)
+    around = F.sequence(F.lit(-1), F.lit(1))
+    a = left.select(F.col("id").alias("a"), F.col("c0").alias("a0"), F.col("c1").alias("a1")).withColumn("i", F.explode(around)).withColumn("j", F.explode(around))
+    a = a.withColumns({"x": F.floor(F.col("a0") / width) + F.col("i"), "y": F.floor(F.col("a1") / width) + F.col("j")})
+    b = right.select(F.col("id").alias("b"), F.col("c0").alias("b0"), F.col("c1").alias("b1")).withColumns({"x": F.floor(F.col("b0") / width), "y": F.floor(F.col("b1") / width)})
+    far = F.abs(F.col("a0") - F.col("b0")) + F.abs(F.col("a1") - F.col("b1"))
+    return a.join(b, ["x", "y"]).where(far <= reach).select("a", "b", far.cast("long").alias("dist"))
+
+
+def joined_by(left: DataFrame, right: DataFrame, on, strategy: str) -> DataFrame:
+    """An equi-join by a named strategy: ``broadcast``, ``shuffle_hash``, ``merge``, or ``auto`` for the planner's choice."""
+    return left.join(right if strategy == "auto" else right.hint(strategy), on)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from curvewright.functions.curves import CurveSpec
+from curvewright.functions.curves import CurveSpec, first_state
 
 
 def z_sql(cols: list[str], n: int) -> str:
@@ -36,7 +36,7 @@ def valued(cells: str, spec: CurveSpec) -> str:
         inner = f"(SELECT *, {z_sql([f'g{j}' for j in range(spec.k)], spec.n)} AS x FROM (SELECT *, {grays} FROM {some} AS dc) AS grayed)"
         x, source = _prefix_xor("x", spec.n * spec.k, inner)
         return f"SELECT {', '.join(names)}, {x} AS v FROM {source} AS decoded"
-    if spec.k == 2:  # quadrants, turned as they are entered
+    if spec.k == 2 and spec.start_row is None and spec.gray is None:  # quadrants, turned as they are entered
         return f"""
 WITH RECURSIVE walk(c0, c1, x, y, s, v) AS (
   SELECT c0, c1, CAST(c0 AS BIGINT), CAST(c1 AS BIGINT), CAST({spec.side // 2} AS BIGINT), CAST(0 AS BIGINT) FROM {some} AS dc
@@ -48,14 +48,18 @@ WITH RECURSIVE walk(c0, c1, x, y, s, v) AS (
     v + s * s * CASE WHEN x & s > 0 THEN CASE WHEN y & s > 0 THEN 2 ELSE 3 END ELSE CASE WHEN y & s > 0 THEN 1 ELSE 0 END END
   FROM walk WHERE s > 0
 ) SELECT c0, c1, v FROM walk WHERE s = 0"""
-    m = spec.machine
-    rows = ", ".join(f"({at >> spec.k}, {at & ((1 << spec.k) - 1)}, {o}, {t})" for at, (o, t) in enumerate(zip(m.out.tolist(), m.nxt.tolist())))
-    digit = " | ".join(f"(((w.{c} >> ({spec.n - 1} - w.l)) & 1) << {spec.k - 1 - j})" for j, c in enumerate(names))
+    # the matrix walk: a state is a list of columns and a list of signs, multiplied by the matrix of each sub-cube entered
+    perm, sign = first_state(spec.k, spec.policy, spec.start_row, spec.gray)
+    rows = ", ".join(f"({r.inp}, {r.out}, {list(r.perm)}, {list(r.sign)})" for r in spec.table)
+    bits = "[" + ", ".join(f"(w.{c} >> ({spec.n - 1} - w.l)) & 1" for c in names) + "]"
+    seen = " | ".join(f"(xor({bits}[w.p[{j + 1}] + 1], CASE WHEN w.g[{j + 1}] < 0 THEN 1 ELSE 0 END) << {spec.k - 1 - j})" for j in range(spec.k))
+    turned = ", ".join(f"w.p[b.p[{j + 1}] + 1]" for j in range(spec.k))
+    signed = ", ".join(f"b.g[{j + 1}] * w.g[b.p[{j + 1}] + 1]" for j in range(spec.k))
     return f"""
-WITH RECURSIVE machine(s, d, o, t) AS (VALUES {rows}), walk({', '.join(names)}, l, s, v) AS (
-  SELECT {', '.join(names)}, 0, {m.start}, CAST(0 AS BIGINT) FROM {some} AS dc
+WITH RECURSIVE basic(inp, o, p, g) AS (VALUES {rows}), walk({', '.join(names)}, l, p, g, v) AS (
+  SELECT {', '.join(names)}, 0, {list(perm)}, {list(sign)}, CAST(0 AS BIGINT) FROM {some} AS dc
   UNION ALL
-  SELECT {', '.join(f'w.{c}' for c in names)}, w.l + 1, m.t, w.v * {1 << spec.k} + m.o FROM walk w JOIN machine m ON m.s = w.s AND m.d = ({digit}) WHERE w.l < {spec.n}
+  SELECT {', '.join(f'w.{c}' for c in names)}, w.l + 1, [{turned}], [{signed}], w.v * {1 << spec.k} + b.o FROM walk w JOIN basic b ON b.inp = ({seen}) WHERE w.l < {spec.n}
 ) SELECT {', '.join(names)}, v FROM walk WHERE l = {spec.n}"""
 
 

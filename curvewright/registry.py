@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+import random
+import uuid
+
 from pyspark.sql import functions as F
 
-from curvewright.functions import grid, tablefunctions
-from curvewright.functions.columns import arrow_value, decode, encode, h1_value, r_value, successor, value_column, wide_value, z_value
+from curvewright.functions import general, grid, tablefunctions
+from curvewright.functions.columns import arrow_value, decode, encode, h1_inverse, h1_value, r_value, register_sql, successor, value_column, wide_value, z_value
 from curvewright.functions.curves import CurveSpec
-from curvewright.operators import layout, measures, nearest
+from curvewright.operators import layout, measures, nearest, relational
 from curvewright.operators.relational import SHARED_SQL, run_shared
 from curvewright.plans import ranges, sqltwin
-from curvewright.session import load
+from curvewright.session import load, scratch_path
 from curvewright.sources.grid_source import read_grid, roundtrip
 from curvewright.streaming import curvestream
 
@@ -25,7 +28,37 @@ BOXES = {
     "pa2": [(1, (10, 10), (30, 60)), (2, (1, 0), (50, 9)), (3, (40, 90), (45, 99))],
     "ev2": [(1, (100, 20), (300, 80)), (2, (0, 0), (719, 10)), (3, (500, 100), (520, 140))],
 }
-KEYS = {"li2": ["l_orderkey", "l_linenumber"], "li3": ["l_orderkey", "l_linenumber"], "li4": ["l_orderkey", "l_linenumber"], "or2": ["o_orderkey"], "pa2": ["p_partkey"], "ev2": ["event_id"], "cu2": ["c_custkey"], "su2": ["s_suppkey"]}
+#: Cells that each binding's rows occupy, by axis, and how many seeded boxes its workload has.
+OCCUPIED = {"li2": (50, 11), "li3": (50, 11, 9), "li4": (50, 11, 9, 8), "or2": (64, 64), "pa2": (51, 100), "ev2": (720, 150), "ev3": (720, 150, 491)}
+WORKLOAD_BOXES, WORKLOAD_SEED, WORKLOAD_PAGE = 16, 11, 64
+
+
+def seeded_boxes(name: str, count: int = WORKLOAD_BOXES, seed: int = WORKLOAD_SEED) -> list[tuple]:
+    """Seeded boxes over the cells that a binding occupies: sides up to a third of each axis, and some a single cell wide."""
+    draw = random.Random(f"{name}-{seed}")
+    boxes = []
+    for q in range(count):
+        lo, hi = [], []
+        for cells in OCCUPIED[name]:
+            a = draw.randrange(cells)
+            lo.append(a)
+            hi.append(min(cells - 1, a + (draw.randrange(max(1, cells // 3)) if draw.random() < 0.9 else 0)))
+        boxes.append((q, tuple(lo), tuple(hi)))
+    return boxes
+
+
+KEYS = {"ev3": ["event_id"], "li2": ["l_orderkey", "l_linenumber"], "li3": ["l_orderkey", "l_linenumber"], "li4": ["l_orderkey", "l_linenumber"], "or2": ["o_orderkey"], "pa2": ["p_partkey"], "ev2": ["event_id"], "cu2": ["c_custkey"], "su2": ["s_suppkey"]}
+
+
+#: Microseconds beyond which the nearest purchase is none, and static sites for a stream, as (id, hour, user).
+ASOF_TOLERANCE = 6 * 3600 * 1_000_000
+STREAM_SITES = [(1, 100, 20), (2, 101, 22), (3, 400, 75), (4, 650, 5)]
+
+#: Curves that the general route is asked for: the tables, another row to start from, another order of the corners.
+GENERAL = {
+    "li2": CurveSpec("h", 6, 2), "li3": CurveSpec("h", 6, 3), "li4": CurveSpec("h", 6, 4), "as_printed_li4": CurveSpec("h", 6, 4, "as_printed"),
+    "started_li3": CurveSpec("h", 6, 3, start_row=3), "other_gray_li3": CurveSpec("h", 6, 3, gray=(0, 1, 5, 7, 3, 2, 6, 4)),
+}
 
 
 def _coded(spark, sf_dir, name, kind, policy="default"):
@@ -74,8 +107,22 @@ def build() -> tuple[dict, dict]:
     add("z_value_expression_li3", direct(lambda c, n: z_value(c, n), "li3"), _coded_sql("li3", "z"))
     add("r_value_expression_li3", direct(lambda c, n: r_value(c, n), "li3"), _coded_sql("li3", "r"))
     add("h_value_wide_li4", direct(lambda c, n: F.conv(F.hex(wide_value(CurveSpec("h", n, 4))(*c)), 16, 10).cast("long"), "li4"), _coded_sql("li4", "h"))
-    add("h_value_em4", _embedding_values(4), None)
-    add("h_value_em5", _embedding_values(5), None)
+    for k in (4, 5):
+        add(f"h_value_em{k}", _embedding_values(k), sqltwin.rows_sql(grid.embeddings_sql(k), CurveSpec("h", 4, k)))
+    add("h_value_do3", _document_values, sqltwin.rows_sql(grid.DOCUMENTS_SQL, CurveSpec("h", 5, 3)))
+    # the general route by matrices, its inverse, and its choices of start and of the corners' order
+    for name, spec in GENERAL.items():
+        add(f"h_value_general_{name}", lambda s, d, spec=spec: _general(s, d, spec), sqltwin.rows_sql(grid.bound_sql(f"li{spec.k}"), spec))
+    spec = CurveSpec("h", 6, 4)
+    add("h_general_inverse_li4", lambda s, d, spec=spec: _general(s, d, spec).withColumn("d", general.general_cell(spec)("v")).select("l_orderkey", "l_linenumber", *(F.get("d", F.lit(j)).alias(f"d{j}") for j in range(4))),
+        f"SELECT l_orderkey, l_linenumber, {', '.join(f'c{j} AS d{j}' for j in range(4))} FROM ({grid.bound_sql('li4')}) AS b")
+    add("h_value_started_li3", lambda s, d: _with_spec(s, d, "li3", GENERAL["started_li3"]), sql["h_value_general_started_li3"])
+    add("h_value_other_gray_li3", lambda s, d: _with_spec(s, d, "li3", GENERAL["other_gray_li3"]), sql["h_value_general_other_gray_li3"])
+    add("h_value_transpose_li3", lambda s, d: (lambda b: b[0].withColumn("v", general.transpose_value(b[1])(*b[2])))(grid.bound(s, d, "li3")))
+    add("h_value_transpose_li2", lambda s, d: (lambda b: b[0].withColumn("v", general.transpose_value(b[1])(*b[2])).select("l_orderkey", "l_linenumber", F.expr("v >= 0 AND v < 4096").alias("inside")))(grid.bound(s, d, "li2")),
+        "SELECT l_orderkey, l_linenumber, true AS inside FROM lineitem")
+    add("h1_inverse_li2", lambda s, d: (lambda c: c[0].select("l_orderkey", "l_linenumber", *(x.alias(f"d{j}") for j, x in enumerate(h1_inverse("v", 6)))))(_coded(s, d, "li2", "h")),
+        f"SELECT l_orderkey, l_linenumber, c0 AS d0, c1 AS d1 FROM ({grid.bound_sql('li2')}) AS b")
     for kind in KINDS:
         def back(s, d, kind=kind):
             coded, spec, cols = _coded(s, d, "li3", kind)
@@ -107,18 +154,43 @@ def build() -> tuple[dict, dict]:
         spec = CurveSpec(kind, 3, 3)
         add(f"continuity_{kind}", lambda s, d, spec=spec: measures.continuity(s, spec),
             f"WITH g AS (SELECT c0, c1, c2, lead(c0) OVER (ORDER BY v) AS d0, lead(c1) OVER (ORDER BY v) AS d1, lead(c2) OVER (ORDER BY v) AS d2 FROM ({sqltwin.grid_sql(spec)}) AS g), s AS (SELECT CAST(abs(c0-d0)+abs(c1-d1)+abs(c2-d2) AS BIGINT) AS d FROM g WHERE d0 IS NOT NULL) SELECT count(*) FILTER (WHERE d <> 1) AS jumps, max(d) AS longest FROM s")
-        add(f"sampled_clusters_{kind}", lambda s, d, kind=kind: measures.sampled_clusters(s, CurveSpec(kind, 6, 2), 2000))
+        add(f"sampled_clusters_{kind}", lambda s, d, kind=kind: measures.sampled_clusters(s, CurveSpec(kind, 6, 2), 500), _sampled_sql(CurveSpec(kind, 6, 2), 500))
+        add(f"sampled_until_{kind}_n10", lambda s, d, kind=kind: measures.sampled_until(s, CurveSpec(kind, 10, 2), 8.0))
+        spec = CurveSpec(kind, 3, 2)
+        add(f"neighbor_distances_{kind}_n3", lambda s, d, spec=spec: measures.max_neighbor_distance(s, spec), _farthest_sql(spec, 4))
+        add(f"avg_neighbor_{kind}_each", lambda s, d, spec=spec: measures.avg_max_neighbor_distance(s, spec, method="each"), sqltwin.neighbors_sql(spec, 4))
+        add(f"avg_neighbor_{kind}_reach1", lambda s, d, spec=spec: measures.avg_max_neighbor_distance(s, spec, 1), sqltwin.neighbors_sql(spec, 1))
     spec = CurveSpec("h", 3, 2)
     add("avg_clusters_h_border_n3", lambda s, d: measures.avg_clusters(s, CurveSpec("h", 3, 2), method="border"), sqltwin.clusters_sql(spec, None, measures.num_queries(3, 2)))
     for k, n in ((5, 1), (5, 2)):
         add(f"avg_clusters_h_{k}d_n{n}_shape2", lambda s, d, k=k, n=n: measures.avg_clusters(s, CurveSpec("h", n, k), 2), sqltwin.clusters_sql(CurveSpec("h", n, k), 2, measures.num_queries(n, k, 2)))
+    # four axes by the table as printed and by the closed form; five axes
+    for policy in ("as_printed", "closed_form"):
+        for n in (2, 3):
+            spec = CurveSpec("h", n, 4, policy)
+            add(f"avg_clusters_h_4d_n{n}_shape3_{policy}", lambda s, d, spec=spec: measures.avg_clusters(s, spec, 3), sqltwin.clusters_sql(spec, 3, measures.num_queries(n, 4, 3)))
+        for n in (1, 2):
+            spec = CurveSpec("h", n, 4, policy)
+            add(f"avg_neighbor_h_4d_n{n}_{policy}", lambda s, d, spec=spec: measures.avg_max_neighbor_distance(s, spec), sqltwin.neighbors_sql(spec, spec.side // 2))
+    for policy in ("closed_form", "search"):
+        spec = CurveSpec("h", 2, 3, policy)
+        add(f"avg_clusters_h_3d_n2_{policy}", lambda s, d, spec=spec: measures.avg_clusters(s, spec), sqltwin.clusters_sql(spec, None, measures.num_queries(2, 3)))
+    for kind in KINDS:
+        spec = CurveSpec(kind, 1, 5)
+        add(f"avg_neighbor_{kind}_5d_n1", lambda s, d, spec=spec: measures.avg_max_neighbor_distance(s, spec), sqltwin.neighbors_sql(spec, 1))
+        spec = CurveSpec(kind, 5, 2)
+        add(f"avg_neighbor_{kind}_2d_n5", lambda s, d, spec=spec: measures.avg_max_neighbor_distance(s, spec), sqltwin.neighbors_sql(spec, 16))
     add("num_queries", lambda s, d: s.createDataFrame([(k, n, measures.num_queries(n, k)) for k in (2, 3) for n in (1, 2, 3, 4)], "k int, n int, q long"),
         "SELECT CAST(k AS INTEGER) AS k, CAST(n AS INTEGER) AS n, CAST(pow((1 << n) * ((1 << n) + 1) // 2, k) AS BIGINT) AS q FROM (VALUES (2), (3)) AS a(k), (VALUES (1), (2), (3), (4)) AS b(n)")
 
     # queries on stored points
+    for kind in (*KINDS, "rowmajor"):
+        for name in OCCUPIED:
+            if kind != "rowmajor" or name in ("or2", "pa2"):
+                add(f"range_workload_{kind}_{name}", lambda s, d, kind=kind, name=name: (lambda c: layout.workload(c[0], c[1], c[2], seeded_boxes(name), "v", KEYS[name], WORKLOAD_PAGE))(_coded(s, d, name, kind)), _workload_sql(name, kind))
     for kind in KINDS:
-        for name in ("li2", "or2", "li3"):
-            q_, lo, hi = BOXES[name][0]
+        for name in ("li2", "or2", "li3", "li4", "ev3"):
+            q_, lo, hi = BOXES[name][0] if name in BOXES else seeded_boxes(name)[0]
             def box(s, d, kind=kind, name=name, lo=lo, hi=hi):
                 stored, spec, cols = _stored(s, d, name, kind)
                 return ranges.range_query(stored, spec, cols, lo, hi).select(*KEYS[name], *cols)
@@ -127,7 +199,7 @@ def build() -> tuple[dict, dict]:
         add(f"range_query_capped_{kind}_or2", lambda s, d, kind=kind: (lambda c: ranges.range_query(c[0], c[1], c[2], *BOXES["or2"][0][1:], max_ranges=4).select("o_orderkey"))(_stored(s, d, "or2", kind)),
             f"SELECT o_orderkey FROM ({grid.bound_sql('or2')}) AS b WHERE {sqltwin.box_sql(*BOXES['or2'][0][1:])}")
         for name in ("pa2", "ev2"):
-            add(f"range_batch_{kind}_{name}", lambda s, d, kind=kind, name=name: (lambda c: ranges.range_query_batch(c[0], c[1], BOXES[name]).select("qid", *KEYS[name]))(_coded(s, d, name, kind)),
+            add(f"range_batch_{kind}_{name}", lambda s, d, kind=kind, name=name: (lambda c: ranges.range_query_batch(c[0], c[1], BOXES[name]).select("qid", *KEYS[name]))(_stored(s, d, name, kind)),
                 f"SELECT CAST(qid AS INTEGER) AS qid, {KEYS[name][0]} FROM ({grid.bound_sql(name)}) AS b JOIN {sqltwin.boxes_sql(BOXES[name])} ON c0 BETWEEN a0 AND b0 AND c1 BETWEEN a1 AND b1")
         add(f"range_runs_{kind}_or2", lambda s, d, kind=kind: (lambda c: layout.data_clusters(c[0], c[1], BOXES["or2"], "v", KEYS["or2"]))(_coded(s, d, "or2", kind)),
             f"WITH p AS (SELECT *, row_number() OVER (ORDER BY v, o_orderkey) AS rk FROM ({_coded_sql('or2', kind)}) AS b), f AS (SELECT qid, v - lag(v) OVER w AS dv, rk - lag(rk) OVER w AS dr FROM p JOIN {sqltwin.boxes_sql(BOXES['or2'])} ON c0 BETWEEN a0 AND b0 AND c1 BETWEEN a1 AND b1 WINDOW w AS (PARTITION BY qid ORDER BY rk)) SELECT CAST(qid AS INTEGER) AS qid, count(*) AS n_rows, count(*) FILTER (WHERE dv IS NULL OR dv > 1) AS runs_by_value, count(*) FILTER (WHERE dr IS NULL OR dr > 1) AS runs_by_rank FROM f GROUP BY qid")
@@ -167,6 +239,15 @@ def build() -> tuple[dict, dict]:
         add(f"nn_quality_{kind}", lambda s, d, spec=spec: nearest.nn_quality(*_sites(s, d), spec).select("queries", "met_dist", "true_dist", "hits"), coded + " SELECT count(*) AS queries, CAST(sum(dist) AS BIGINT) AS met_dist, CAST(sum(nearest) AS BIGINT) AS true_dist, count(*) FILTER (WHERE dist = nearest) AS hits FROM first WHERE place = 1")
         add(f"nn_work_{kind}", lambda s, d, spec=spec: nearest.nearest(*_sites(s, d), spec, explain=True).select("id", "bound", "examined"),
             coded + ", met AS (SELECT id, dist AS bound FROM first WHERE place = 1) SELECT m.id, m.bound, count(*) AS examined FROM met m JOIN near n ON m.id = n.id AND n.dist <= m.bound GROUP BY m.id, m.bound")
+        pages = f", grid AS ({sqltwin.grid_sql(spec)}), stored AS (SELECT *, (row_number() OVER (ORDER BY v, s_suppkey) - 1) // 8 AS page FROM s), box AS (SELECT m.id, m.bound, q.c0, q.c1 FROM met m JOIN q ON q.c_custkey = m.id), cut AS (SELECT b.id, g.v - row_number() OVER (PARTITION BY b.id ORDER BY g.v) AS island FROM box b JOIN grid g ON g.c0 BETWEEN b.c0 - b.bound AND b.c0 + b.bound AND g.c1 BETWEEN b.c1 - b.bound AND b.c1 + b.bound), i AS (SELECT id, count(DISTINCT island) AS intervals FROM cut GROUP BY id), r AS (SELECT b.id, count(DISTINCT page) AS pages, count(*) AS points, count(*) FILTER (WHERE abs(s.c0 - b.c0) + abs(s.c1 - b.c1) <= b.bound) AS examined FROM box b JOIN stored s ON s.c0 BETWEEN b.c0 - b.bound AND b.c0 + b.bound AND s.c1 BETWEEN b.c1 - b.bound AND b.c1 + b.bound GROUP BY b.id)"
+        add(f"nn_pages_{kind}", lambda s, d, spec=spec: nearest.nn_pages(*_sites(s, d), spec, 8), coded + ", met AS (SELECT id, dist AS bound FROM first WHERE place = 1)" + pages + " SELECT id, intervals, pages, points, examined FROM i JOIN r USING (id)")
+    for metric, far in (("linf", "greatest(abs(q.c0 - s.c0), abs(q.c1 - s.c1))"), ("l2sq", "((q.c0 - s.c0) * (q.c0 - s.c0) + (q.c1 - s.c1) * (q.c1 - s.c1))")):
+        by = true.replace("abs(q.c0 - s.c0) + abs(q.c1 - s.c1)", far)
+        add(f"nearest_{metric}", lambda s, d, metric=metric: nearest.nearest(*_sites(s, d), CurveSpec("h", 5, 2), metric=metric), by + " WHERE place = 1")
+        add(f"nearest_brute_{metric}", lambda s, d, metric=metric: nearest.nearest_brute(*_sites(s, d), metric), by + " WHERE place = 1")
+        add(f"k_nearest_{metric}", lambda s, d, metric=metric: nearest.k_nearest(*_sites(s, d), CurveSpec("h", 5, 2), 2, metric), by.replace("AS dist FROM", "AS dist, CAST(place AS INTEGER) AS place FROM", 1) + " WHERE place <= 2")
+    add("distance_join_cu2_su2", lambda s, d: relational.distance_join(*_sites(s, d), 3),
+        f"SELECT q.c_custkey AS a, s.s_suppkey AS b, CAST(abs(q.c0 - s.c0) + abs(q.c1 - s.c1) AS BIGINT) AS dist FROM {queries_} AS q, {sites} AS s WHERE abs(q.c0 - s.c0) + abs(q.c1 - s.c1) <= 3")
     add("k_nearest_cu2_su2", lambda s, d: nearest.k_nearest(*_sites(s, d), CurveSpec("h", 5, 2), 3), true.replace("AS dist FROM", "AS dist, CAST(place AS INTEGER) AS place FROM", 1) + " WHERE place <= 3")
     for kind in (*KINDS, "rowmajor"):
         add(f"curve_tour_{kind}", lambda s, d, kind=kind: nearest.curve_tour(_sites(s, d)[1], CurveSpec(kind, 5, 2)),
@@ -178,24 +259,54 @@ def build() -> tuple[dict, dict]:
     add("profile_orders", lambda s, d: grid.profile(load(s, d, "orders"), ["o_totalprice"]), "SELECT min(o_totalprice) AS o_totalprice_min, max(o_totalprice) AS o_totalprice_max, count(DISTINCT o_totalprice) AS o_totalprice_distinct, count(*) FILTER (WHERE o_totalprice IS NULL) AS o_totalprice_nulls FROM orders")
     add("udtf_ranges", _udtf, sql["decompose_box_h"].replace("CAST(qid AS INTEGER) AS qid, ", ""). replace(sqltwin.boxes_sql(BOXES["or2"]), sqltwin.boxes_sql(BOXES["or2"][:1])))
     add("udaf_cluster_count", _udaf, f"SELECT o_orderstatus, count(*) AS clusters FROM (SELECT o_orderstatus, v - lag(v) OVER (PARTITION BY o_orderstatus ORDER BY v) AS g FROM (SELECT DISTINCT o_orderstatus, v FROM ({_coded_sql('or2', 'h')}) AS b JOIN orders USING (o_orderkey)) AS u) AS w WHERE g IS NULL OR g > 1 GROUP BY o_orderstatus")
-    for fmt in ("csv", "json", "orc", "parquet"):
+    add("udtf_grid", _udtf_grid, f"SELECT v, c0, c1 FROM ({sqltwin.grid_sql(CurveSpec('h', 4, 2))}) AS g WHERE v BETWEEN 10 AND 99")
+    for kind in KINDS:
+        add(f"sql_functions_{kind}", lambda s, d, kind=kind: _sql_functions(s, d, kind), f"SELECT l_orderkey, l_linenumber, v, c0 AS d0, c1 AS d1 FROM ({sqltwin.rows_sql(grid.bound_sql('li2'), CurveSpec(kind, 16, 2))}) AS b")
+    for fmt in ("csv", "json", "orc", "parquet", "text"):
         add(f"roundtrip_{fmt}", lambda s, d, fmt=fmt: roundtrip(load(s, d, "nation"), fmt), "SELECT * FROM nation")
-    add("asof_events", _asof, "SELECT event_id, (SELECT max(b.event_id) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND (b.ts, b.event_id) = (SELECT max(ROW(c.ts, c.event_id)) FROM events c WHERE c.user_id = a.user_id AND c.event_type = 'purchase' AND c.ts <= a.ts)) AS bought FROM events a WHERE event_type = 'click'" if False else
-        "SELECT event_id, bought FROM (SELECT event_id, event_type, max(CASE WHEN event_type = 'purchase' THEN epoch_us(ts) END) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS bought FROM events) AS e WHERE event_type = 'click'")
+    bought = "SELECT user_id, epoch_us(ts) AS at, max(event_id) AS event_id FROM events WHERE event_type = 'purchase' GROUP BY 1, 2"
+    clicks = "SELECT event_id, user_id, epoch_us(ts) AS at FROM events WHERE event_type = 'click'"
+    add("asof_backward", lambda s, d: _asof(s, d, "backward"), f"SELECT c.event_id, b.event_id AS matched_event_id FROM ({clicks}) AS c ASOF LEFT JOIN ({bought}) AS b ON c.user_id = b.user_id AND c.at >= b.at")
+    add("asof_forward", lambda s, d: _asof(s, d, "forward"), f"SELECT c.event_id, b.event_id AS matched_event_id FROM ({clicks}) AS c ASOF LEFT JOIN ({bought.replace('max(event_id)', 'min(event_id)')}) AS b ON c.user_id = b.user_id AND c.at <= b.at")
+    near = f"SELECT c.event_id, (SELECT arg_min(b.event_id, abs(c.at - b.at) * 2 + CASE WHEN b.at > c.at THEN 1 ELSE 0 END) FROM ({bought}) AS b WHERE b.user_id = c.user_id AND abs(c.at - b.at) <= {ASOF_TOLERANCE}) AS matched_event_id FROM ({clicks}) AS c"
+    add("asof_nearest", lambda s, d: _asof(s, d, "nearest", ASOF_TOLERANCE), near)
+    add("asof_cogrouped", _asof_pandas, sql["asof_backward"])
+    for strategy in ("auto", "broadcast", "shuffle_hash", "merge"):
+        add(f"join_by_{strategy}", lambda s, d, strategy=strategy: relational.joined_by(load(s, d, "orders", "o_orderkey", "o_custkey"), load(s, d, "customer", "c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"), strategy).groupBy("c_nationkey").agg(F.count("*").alias("n")),
+            "SELECT c_nationkey, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_nationkey")
+    add("catalog_bucketed", _bucketed, "SELECT c_nationkey, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_nationkey")
+    add("file_stats_or2", lambda s, d: (lambda c: layout.overlapping_files(layout.clustered(c[0], "v", salt=["o_orderkey"]), "v").select(F.col("overlap"), (F.col("files") > 1).alias("several")))(_coded(s, d, "or2", "h")), "SELECT CAST(0 AS BIGINT) AS overlap, true AS several")
+    add("approx_distinct", lambda s, d: load(s, d, "lineitem", "l_orderkey").agg(F.approx_count_distinct("l_orderkey", 0.01).alias("n"), F.count_distinct("l_orderkey").alias("exact")).select((F.abs(F.col("n") - F.col("exact")) <= 0.05 * F.col("exact")).alias("close")), "SELECT true AS close")
+    add("collect_sets", lambda s, d: load(s, d, "nation").groupBy("n_regionkey").agg(F.array_join(F.sort_array(F.collect_set("n_name")), ",").alias("names"), F.size(F.collect_list("n_nationkey")).cast("long").alias("n")), "SELECT n_regionkey, string_agg(DISTINCT n_name, ',' ORDER BY n_name) AS names, count(*) AS n FROM nation GROUP BY n_regionkey")
+    add("functions_maps", lambda s, d: load(s, d, "nation").groupBy("n_regionkey").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("n_nationkey", "n_name")))).alias("m")).select("n_regionkey", F.explode("m").alias("k", "name")), "SELECT n_regionkey, n_nationkey AS k, n_name AS name FROM nation")
+    add("functions_arrays", lambda s, d: load(s, d, "embeddings", "vec_id", "embedding").select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("above"), F.size(F.filter(F.zip_with(F.slice("embedding", 1, 32), F.slice("embedding", 33, 32), lambda a, b: a < b), lambda t: t)).cast("long").alias("rising")),
+        "SELECT vec_id, CAST(len(list_filter(embedding, lambda x: x > 0)) AS BIGINT) AS above, CAST(len(list_filter(list_zip(embedding[1:32], embedding[33:64]), lambda t: t[1] < t[2])) AS BIGINT) AS rising FROM embeddings")
+    add("functions_variant", lambda s, d: load(s, d, "events", "event_id", "props").select("event_id", F.variant_get(F.parse_json("props"), "$.k", "int").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events")
+    add("functions_sha2", lambda s, d: load(s, d, "pages", "page_id", "url").select("page_id", F.sha2("url", 256).alias("digest")), "SELECT page_id, sha256(url) AS digest FROM pages")
     add("events_json", lambda s, d: load(s, d, "events", "event_id", "props").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events")
-    add("pivot_events", lambda s, d: load(s, d, "events").groupBy("event_type").agg(F.count("*").alias("n")), "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+    kinds = ["click", "view", "purchase"]
+    pivoted = "SELECT user_id, " + ", ".join(f"CAST(count(*) FILTER (WHERE event_type = '{k}') AS BIGINT) AS {k}" for k in kinds) + " FROM events GROUP BY user_id"
+    add("pivot_events", lambda s, d: load(s, d, "events", "user_id", "event_type").groupBy("user_id").pivot("event_type", kinds).count().na.fill(0), pivoted)
+    add("unpivot_events", lambda s, d: q["pivot_events"](s, d).unpivot(["user_id"], kinds, "event_type", "n"), " UNION ALL ".join(f"SELECT user_id, '{k}' AS event_type, {k} AS n FROM ({pivoted}) AS p" for k in kinds))
     add("hash_sample", lambda s, d: load(s, d, "lineitem", "l_orderkey", "l_linenumber").where((F.col("l_orderkey") * 7919 + F.col("l_linenumber") * 104729) % 100 < 10), "SELECT l_orderkey, l_linenumber FROM lineitem WHERE (l_orderkey * 7919 + l_linenumber * 104729) % 100 < 10")
-    hours = "date_trunc('hour', ts)"
     ev = _coded_sql("ev2", "h")
     add("stream_encode_ev2", lambda s, d: curvestream.drained(curvestream.encoded_events(curvestream.stream_events(s, d)).select("event_id", "v")), f"SELECT event_id, v FROM ({ev}) AS b")
     add("stream_subscriptions", lambda s, d: curvestream.drained(curvestream.subscriptions(curvestream.stream_events(s, d), BOXES["ev2"])), sql["range_batch_h_ev2"])
     add("stream_cell_counts", lambda s, d: curvestream.drained(curvestream.windowed_cells(curvestream.stream_events(s, d)), "complete").withColumn("begins", F.col("begins").cast("timestamp_ntz")), f"SELECT date_trunc('day', ts) AS begins, v >> 12 AS prefix, count(*) AS n FROM ({ev}) AS b JOIN events USING (event_id) GROUP BY 1, 2")
+    add("stream_sliding", lambda s, d: curvestream.drained(curvestream.windowed_cells(curvestream.stream_events(s, d), 11, "2 days", slide="1 day"), "complete").groupBy("begins").agg(F.sum("n").alias("n")).withColumn("begins", F.col("begins").cast("timestamp_ntz")),
+        "SELECT begins, count(*) AS n FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS begins FROM events) AS w GROUP BY begins")
+    add("stream_near_sites", lambda s, d: curvestream.drained(curvestream.near_sites(curvestream.stream_events(s, d), s.createDataFrame(STREAM_SITES, "site_id long, s0 int, s1 int"), 4)),
+        f"SELECT event_id, site_id, CAST(abs(c0 - s0) + abs(c1 - s1) AS BIGINT) AS dist FROM ({grid.bound_sql('ev2')}) AS b, (VALUES {', '.join(map(str, STREAM_SITES))}) AS sites(site_id, s0, s1) WHERE abs(c0 - s0) + abs(c1 - s1) <= 4")
+    add("stream_followed", lambda s, d: curvestream.drained(curvestream.followed(curvestream.stream_events(s, d, 4, "event_type = 'click'"), curvestream.stream_events(s, d, 4, "event_type = 'purchase'"), "6 HOURS", "40 days")),
+        "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
+    add("stream_append_compact", _append_compact, f"SELECT event_id, v FROM ({ev}) AS b")
     add("stream_dedup", lambda s, d: curvestream.drained(curvestream.deduplicated(curvestream.stream_events(s, d)).select("event_id")), "SELECT event_id FROM events")
-    add("stream_sessions", lambda s, d: curvestream.drained(curvestream.sessions(curvestream.stream_events(s, d))))
-    add("stream_moves", lambda s, d: curvestream.drained(curvestream.moves(curvestream.stream_events(s, d)), "update"))
+    add("stream_sessions", lambda s, d: curvestream.drained(curvestream.sessions(curvestream.stream_events(s, d, closing=True))).where(F.col("user_id") != curvestream.NOBODY).withColumn("begins", F.col("begins").cast("timestamp_ntz")),
+        "SELECT min(ts) AS begins, user_id, count(*) AS n FROM (SELECT user_id, ts, sum(CASE WHEN gap IS NULL OR gap >= INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM (SELECT *, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS gap FROM events) AS g) AS m GROUP BY user_id, session")
+    add("stream_moves", lambda s, d: curvestream.drained(curvestream.moves(curvestream.stream_events(s, d)), "update", ("user_id",)),
+        f"SELECT user_id, count(*) AS n, CAST(coalesce(sum(step), 0) AS BIGINT) AS moved FROM (SELECT user_id, abs(c0 - lag(c0) OVER (PARTITION BY user_id ORDER BY ts, event_id)) AS step FROM ({ev}) AS b JOIN events USING (event_id)) AS m GROUP BY user_id")
     for name in SHARED_SQL:
         add(name, run_shared(name), SHARED_SQL[name])
-    del hours
     return q, sql
 
 
@@ -220,13 +331,84 @@ def _bits(spark, sf_dir, kind):
 
 def _embedding_values(k):
     def run(spark, sf_dir):
-        e = load(spark, sf_dir, "embeddings", "vec_id", "embedding")
-        cells = {f"c{j}": F.least(F.greatest(F.floor((F.element_at("embedding", j + 1) + 0.53) / 0.0625), F.lit(0)), F.lit(15)).cast("int") for j in range(k)}
-        spec = CurveSpec("h", 4, k)
-        return encode(e.withColumns(cells), list(cells), spec, "v").drop("embedding")
+        df, n, cols = grid.bound_embeddings(spark, sf_dir, k)
+        return encode(df, cols, CurveSpec("h", n, k), "v")
     return run
 
 
+def _document_values(spark, sf_dir):
+    df, n, cols = grid.bound_documents(spark, sf_dir)
+    return encode(df, cols, CurveSpec("h", n, 3), "v").where("c0 IS NOT NULL AND c1 IS NOT NULL AND c2 IS NOT NULL")
+
+
+def _general(spark, sf_dir, spec):
+    df, _, cols = grid.bound(spark, sf_dir, f"li{spec.k}")
+    return df.withColumn("v", general.general_value(spec)(*cols))
+
+
+def _with_spec(spark, sf_dir, name, spec):
+    df, _, cols = grid.bound(spark, sf_dir, name)
+    return encode(df, cols, spec, "v")
+
+
+def _workload_sql(name, kind):
+    boxes = seeded_boxes(name)
+    inside = " AND ".join(f"c{j} BETWEEN a{j} AND b{j}" for j in range(len(OCCUPIED[name])))
+    keys = ", ".join(KEYS[name])
+    return f"WITH p AS (SELECT *, row_number() OVER (ORDER BY v, {keys}) - 1 AS rk FROM ({_coded_sql(name, kind)}) AS b), f AS (SELECT qid, rk, rk // {WORKLOAD_PAGE} AS page, rk - lag(rk) OVER (PARTITION BY qid ORDER BY rk) AS dr FROM p JOIN {sqltwin.boxes_sql(boxes)} ON {inside}) SELECT CAST(qid AS INTEGER) AS qid, count(*) AS n_rows, count(DISTINCT page) AS pages, count(*) FILTER (WHERE dr IS NULL OR dr > 1) AS runs FROM f GROUP BY qid"
+
+
+def _sampled_sql(spec, boxes):
+    a, b, m = measures.DRAW
+    draw = lambda j, end: f"((((id + 1) * {a} + {(2 * j + end + 1) * 7919 + 1}) % {m}) * {b} % {m}) // 1024 % {spec.side}"
+    corners = ", ".join(f"least({draw(j, 0)}, {draw(j, 1)}) AS a{j}, greatest({draw(j, 0)}, {draw(j, 1)}) AS b{j}" for j in range(spec.k))
+    inside = " AND ".join(f"c{j} BETWEEN a{j} AND b{j}" for j in range(spec.k))
+    return f"WITH g AS ({sqltwin.grid_sql(spec)}), x AS (SELECT id, {corners} FROM (SELECT range AS id FROM range({boxes})) AS r), i AS (SELECT id, v - row_number() OVER (PARTITION BY id ORDER BY v) AS island FROM x JOIN g ON {inside}), c AS (SELECT id, count(DISTINCT island) AS m FROM i GROUP BY id) SELECT count(*) AS boxes, round(avg(m), 6) AS average, round(stddev(m) / sqrt(count(*)), 6) AS error FROM c"
+
+
+def _farthest_sql(spec, reach):
+    far = " + ".join(f"abs(a.c{j} - b.c{j})" for j in range(spec.k))
+    return f"WITH curve AS ({sqltwin.grid_sql(spec)}) SELECT a.v, CAST(max({far}) AS BIGINT) AS d FROM curve a JOIN curve b ON b.v BETWEEN a.v - {reach} AND a.v + {reach} GROUP BY a.v"
+
+
+def _udtf_grid(spark, sf_dir):
+    tablefunctions.register(spark)
+    return spark.sql("SELECT v, cell[0] AS c0, cell[1] AS c1 FROM sfc_grid('h', 4, 2, 10, 99)")
+
+
+def _sql_functions(spark, sf_dir, kind):
+    register_sql(spark)
+    grid.bound(spark, sf_dir, "li2")[0].createOrReplaceTempView("li2_cells")
+    return spark.sql(f"SELECT l_orderkey, l_linenumber, v, cell[0] AS d0, cell[1] AS d1 FROM (SELECT *, sfc_{kind}_cell(v) AS cell FROM (SELECT l_orderkey, l_linenumber, sfc_{kind}(c0, c1) AS v FROM li2_cells))")
+
+
+def _bucketed(spark, sf_dir):
+    """Two tables bucketed on the join key: the join has no exchange."""
+    names = {side: f"curvewright_{side}_{uuid.uuid4().hex[:8]}" for side in ("orders", "customer")}
+    o = layout.clustered_table(load(spark, sf_dir, "orders", "o_orderkey", "o_custkey"), "o_orderkey", names["orders"], 8, ["o_custkey"])
+    c = layout.clustered_table(load(spark, sf_dir, "customer", "c_custkey", "c_nationkey"), "c_nationkey", names["customer"], 8, ["c_custkey"])
+    return relational.joined_by(o, c, F.col("o_custkey") == F.col("c_custkey"), "merge").groupBy("c_nationkey").agg(F.count("*").alias("n"))
+
+
+def _append_compact(spark, sf_dir):
+    store = curvestream.appended(curvestream.stream_events(spark, sf_dir), scratch_path(spark, "event-store"))
+    return curvestream.compacted(store).select("event_id", "v")
+
+
+def _clicks_and_purchases(spark, sf_dir):
+    e = load(spark, sf_dir, "events", "event_id", "user_id", "event_type", "ts").withColumn("at", F.unix_micros(F.col("ts").cast("timestamp")))
+    side = lambda kind: e.where(F.col("event_type") == kind).select("event_id", "user_id", "at")
+    return side("click"), side("purchase")
+
+
+def _asof(spark, sf_dir, direction, tolerance=None):
+    return relational.asof_join(*_clicks_and_purchases(spark, sf_dir), "user_id", "at", "event_id", direction, tolerance).select("event_id", "matched_event_id")
+
+
+def _asof_pandas(spark, sf_dir):
+    return relational.asof_cogrouped(*_clicks_and_purchases(spark, sf_dir), "user_id", "at", "event_id").select("event_id", "matched_event_id")
+
+
 def _udtf(spark, sf_dir):
     tablefunctions.register(spark)
     _, lo, hi = BOXES["or2"][0]
@@ -238,14 +420,6 @@ def _udaf(spark, sf_dir):
     return coded.join(load(spark, sf_dir, "orders", "o_orderkey", "o_orderstatus"), "o_orderkey").groupBy("o_orderstatus").agg(tablefunctions.cluster_count("v").alias("clusters"))
 
 
-def _asof(spark, sf_dir):
-    from pyspark.sql import Window
-
-    w = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    e = load(spark, sf_dir, "events", "event_id", "user_id", "event_type", "ts")
-    return e.withColumn("bought", F.max(F.when(F.col("event_type") == "purchase", F.unix_micros(F.col("ts").cast("timestamp")))).over(w)).where(F.col("event_type") == "click").select("event_id", "bought")
-
-
 _QUERIES, _SQL = build()
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from curvewright.session import scratch_path
@@ -57,7 +58,10 @@ def read_grid(spark, kind: str, n: int, k: int):
 
 
 def roundtrip(df, fmt: str):
-    """Writes and reads ``df`` as ``fmt`` (csv, json, orc or parquet) with its own schema."""
+    """Writes and reads ``df`` as ``fmt`` (csv, json, orc, parquet, or text of one JSON object a line) with its own schema."""
     path = scratch_path(df.sparkSession, f"as-{fmt}")
+    if fmt == "text":
+        df.select(F.to_json(F.struct(*df.columns)).alias("value")).write.mode("overwrite").text(path)
+        return df.sparkSession.read.text(path).select(F.from_json("value", df.schema).alias("row")).select("row.*")
     df.write.format(fmt).mode("overwrite").save(path)
     return df.sparkSession.read.format(fmt).schema(df.schema).load(path)

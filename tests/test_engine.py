@@ -1,5 +1,6 @@
 """The engine on complete grids and on the smallest tables, against exact totals and plain versions."""
 
+import time
 from itertools import product
 
 import pytest
@@ -90,15 +91,84 @@ def test_nearest_with_few_or_no_sites(spark):
         nearest.nearest_brute(q, s, max_sites=1)
 
 
+def _events(spark, rows):
+    return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
+
+
+def _stream(spark, path, *batches):
+    for i, batch in enumerate(batches):
+        batch.coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)  # files are taken in the order of their times, which have whole seconds
+    return spark.readStream.schema(batches[0].schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
 def test_streams_drop_late_rows(spark, tmp_path):
-    events = spark.createDataFrame([(1, "2024-01-01 00:00:00", 1), (2, "2024-01-03 00:00:00", 1)], "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
-    late = spark.createDataFrame([(3, "2024-01-01 01:00:00", 1), (4, "2024-01-05 00:00:00", 1)], "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
-    path = str(tmp_path / "in")
-    events.coalesce(1).write.parquet(path)
-    stream = lambda: spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(path)
-    late.coalesce(1).write.mode("append").parquet(path)
-    out = curvestream.drained(curvestream.windowed_cells(stream(), late="1 hour")).collect()
-    assert sum(r.n for r in out) <= 3
+    first = _events(spark, [(1, "2024-01-01 00:00:00", 1), (2, "2024-01-03 00:00:00", 1)])
+    late = _events(spark, [(3, "2024-01-01 01:00:00", 1), (4, "2024-01-05 00:00:00", 1), (5, "2024-01-09 00:00:00", 1)])
+    stream = _stream(spark, str(tmp_path / "in"), first, late, _events(spark, [(6, "2024-01-19 00:00:00", 1)]))
+    out = curvestream.drained(curvestream.windowed_cells(stream, late="1 hour")).collect()
+    # the late row 3 is in no window; the last window is still open
+    assert sorted((r.begins.day, r.n) for r in out) == [(1, 1), (3, 1), (5, 1), (9, 1)]
+
+
+def test_moves_and_latest_rows(spark, tmp_path):
+    first = _events(spark, [(1, "2024-01-01 00:00:00", 5000), (2, "2024-01-01 05:00:00", 5000), (3, "2024-01-01 01:00:00", 5001)])
+    then = _events(spark, [(4, "2024-01-01 02:00:00", 7), (5, "2024-01-01 07:00:00", 5000)])
+    stream = _stream(spark, str(tmp_path / "in"), first, then)
+    out = curvestream.drained(curvestream.moves(stream), "update", ("user_id",)).collect()
+    assert sorted((r.user_id, r.n, r.moved) for r in out) == [(7, 1, 0), (5000, 3, 7), (5001, 1, 0)]
+    with pytest.raises(ValueError):
+        curvestream.drained(stream, "update")
+
+
+def test_stream_joins(spark, tmp_path):
+    events = _events(spark, [(1, "2024-01-01 00:00:00", 5), (2, "2024-01-01 03:00:00", 6), (3, "2024-01-01 00:20:00", 5), (4, "2024-01-01 09:00:00", 5)])
+    sites = spark.createDataFrame([(10, 0, 4), (11, 3, 8), (12, 50, 50)], "site_id long, s0 int, s1 int")
+    near = curvestream.drained(curvestream.near_sites(_stream(spark, str(tmp_path / "a"), events), sites, 2)).collect()
+    assert sorted(tuple(r) for r in near) == [(1, 10, 1), (2, 11, 2), (3, 10, 1)]
+    pairs = curvestream.drained(curvestream.followed(_stream(spark, str(tmp_path / "b"), events), _stream(spark, str(tmp_path / "c"), events))).collect()
+    assert [tuple(r) for r in pairs] == [(1, 3)]
+
+
+def test_append_and_compact(spark, tmp_path):
+    rows = [(i, f"2024-01-{1 + i % 20:02d} {i % 24:02d}:00:00", i * 7 % 50) for i in range(400)]
+    stream = _stream(spark, str(tmp_path / "in"), _events(spark, rows[:200]), _events(spark, rows[200:]))
+    store = curvestream.appended(stream, str(tmp_path / "store"))
+    assert store.count() == 400 and layout.overlapping_files(store, "v").first().overlap > 0
+    whole = curvestream.compacted(store)
+    assert whole.count() == 400 and layout.overlapping_files(whole, "v").first().overlap == 0
+    assert whole.exceptAll(store.drop("batch")).count() == 0
+
+
+def test_large_boxes_stop_early():
+    spec = CurveSpec("h", 16, 3)
+    began = time.time()
+    capped = ranges.decompose_box(spec, (1000, 2000, 3000), (40000, 50001, 60003), 200)
+    assert time.time() - began < 1 and 100 < len(capped) <= 200
+    assert all(a <= b for a, b in capped) and all(b + 1 < c for (_, b), (c, _) in zip(capped, capped[1:]))
+    inside = encode_arrays([[1000, 40000, 20000], [2000, 50001, 30000], [3000, 60003, 3000]], spec)
+    assert all(any(a <= v <= b for a, b in capped) for v in inside.tolist())
+    wide = CurveSpec("z", 40, 2)
+    assert ranges.decompose_box(wide, (0, 0), (2**39 - 1, 2**39 - 1)) == [(0, 2**78 - 1)]
+
+
+def test_crowded_cells(spark, monkeypatch):
+    """Joins and walks whose rows are dealt to several tasks give what they give in one."""
+    from curvewright.operators import nearest as module
+
+    points = spark.range(300).selectExpr("id", "cast(if(id % 3 = 0, 5, id % 16) as int) c0", "cast(if(id % 3 = 0, 5, id div 16 % 16) as int) c1")
+    spec = CurveSpec("h", 4, 2)
+    boxes = [(1, (0, 0), (5, 5)), (2, (5, 5), (5, 5)), (3, (2, 0), (15, 9))]
+    coded = layout.clustered(encode(points, ["c0", "c1"], spec, "v"), "v")
+    want = sorted(tuple(r) for r in ranges.range_query_batch(coded, spec, boxes).select("qid", "id").collect())
+    q, s = points.where("id < 100"), points.where("id >= 200")
+    near = sorted(tuple(r) for r in nearest.nearest(q, s, spec).collect())
+    assert near == sorted((r.id, r.site_id, r.dist) for r in nearest.nearest_brute(q, s).collect())
+    monkeypatch.setattr(ranges, "ranges_for", lambda df, least=8, each=0: 3)
+    assert sorted(tuple(r) for r in ranges.range_query_batch(coded, spec, boxes).select("qid", "id").collect()) == want
+    for count in (1, 40):
+        monkeypatch.setattr(module, "ranges_for", lambda df, least=8, each=0, count=count: count)
+        assert sorted(tuple(r) for r in nearest.nearest(q, s, spec).collect()) == near
 
 
 def test_entry_and_keys(spark):
