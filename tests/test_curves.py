@@ -4,8 +4,9 @@ import numpy as np
 import pytest
 
 from curvewright.functions.curves import (
-    CurveSpec, compile_machine, decode_arrays, encode_arrays, encode_wide, fundamental_table, h1_literal, validate_table,
+    CurveSpec, compile_machine, decode_arrays, encode_arrays, encode_wide, fundamental_table, h1_inverse_literal, h1_literal, validate_table,
 )
+from curvewright.functions.general import matrix_decode, matrix_encode, transpose_encode
 
 
 def one(kind, n, *point, policy="default"):
@@ -68,3 +69,47 @@ def test_bad_specs():
         CurveSpec("q", 1, 2)
     with pytest.raises(ValueError):
         fundamental_table(5, "corrected")
+
+
+OTHER_GRAY = (0, 1, 5, 7, 3, 2, 6, 4)
+
+
+@pytest.mark.parametrize("spec", [
+    CurveSpec("h", 3, 2), CurveSpec("h", 3, 3), CurveSpec("h", 2, 4), CurveSpec("h", 2, 4, "as_printed"), CurveSpec("h", 2, 5),
+    CurveSpec("h", 3, 3, start_row=3), CurveSpec("h", 2, 4, start_row=5), CurveSpec("h", 3, 3, gray=OTHER_GRAY), CurveSpec("h", 3, 2, gray=(0, 2, 3, 1)),
+])
+def test_matrix_route_and_its_inverse(spec):
+    values = np.arange(spec.cells)
+    cells = decode_arrays(values, spec)
+    assert (np.stack(matrix_decode(values, spec)) == np.stack(cells)).all()
+    assert (matrix_encode(cells, spec) == values).all()
+    jumps = (np.abs(np.diff(np.stack(cells))).sum(axis=0) != 1).sum()
+    assert jumps == (2 if spec.policy == "as_printed" else 0)
+
+
+def test_matrix_route_on_worked_values():
+    assert matrix_encode([[2], [1], [3], [0]], CurveSpec("h", 2, 4, "as_printed")).tolist() == [109]
+    assert matrix_encode([[1], [2], [0]], CurveSpec("h", 3, 3)).tolist() == [15]
+    assert validate_table(CurveSpec("h", 1, 3, gray=OTHER_GRAY).table) == []
+    for wrong in ((0, 1, 2, 3), (1, 0, 2, 3), (0, 1, 3)):
+        with pytest.raises(ValueError):
+            fundamental_table(2, "default", wrong)
+
+
+def test_starts_and_orders_differ():
+    spec = CurveSpec("h", 2, 3)
+    grid = np.array(list(product(range(4), repeat=3))).T
+    seen = {tuple(encode_arrays(grid, s)) for s in (spec, CurveSpec("h", 2, 3, start_row=3), CurveSpec("h", 2, 3, gray=OTHER_GRAY), CurveSpec("h", 2, 3, "closed_form"))}
+    assert len(seen) >= 3
+
+
+@pytest.mark.parametrize("k,n", [(2, 4), (3, 3), (4, 2)])
+def test_transpose_form_is_continuous(k, n):
+    grid = np.array(list(product(range(1 << n), repeat=k))).T
+    values = transpose_encode(grid, n)
+    assert sorted(values) == list(range(1 << (n * k)))
+    assert (np.abs(np.diff(grid[:, np.argsort(values)])).sum(axis=0) == 1).all()
+
+
+def test_exchanges_are_undone():
+    assert all(h1_literal(*h1_inverse_literal(v, 4), 4) == v for v in range(256))
