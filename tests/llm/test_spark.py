@@ -302,6 +302,106 @@ def _brute_scores(words, trains, order):
     return [sum(math.log10(chance(w, i, order, 0)) for i in range(order - 1, len(w))) for w in padded]
 
 
+def _plain_mixture(logs, counts, rounds=12):
+    """Proportions by EM and the log-likelihood, over (slot, count) pairs with loops."""
+    k = len(next(iter(logs.values())))
+    share, total = [1 / k] * k, sum(counts.values())
+    if k > 1:
+        for _ in range(rounds):
+            now = [0.0] * k
+            for slot, n in counts.items():
+                parts = [p * math.exp(x) for p, x in zip(share, logs[slot])]
+                for i, x in enumerate(parts):
+                    now[i] += n * x / sum(parts) / total
+            moved = max(abs(a - b) for a, b in zip(now, share))
+            share = now
+            if moved < 1e-4:
+                break
+    return share, sum(n * math.log(sum(p * math.exp(x) for p, x in zip(share, logs[slot]))) for slot, n in counts.items())
+
+
+def test_language_by_brute_force(spark):
+    """Learning, EM and the choice of the language set against loops over dictionaries."""
+    import random
+
+    rnd = random.Random(6)
+    words = {"aa": ["alba", "nasa", "rana", "lasa", "bana"], "oo": ["soro", "toro", "moro", "vlo", "koro"], "ii": ["zini", "fiti", "gimi", "wix", "pili"]}
+    talk = lambda *langs, n: " ".join(rnd.choice(words[rnd.choice(langs)]) for _ in range(n))
+    rows = [(i, talk(lang, n=40), lang) for i, lang in enumerate(["aa", "oo", "ii"] * 10)]
+    rows += [(100, talk("aa", n=60) + " " + talk("oo", n=30), None), (101, talk("aa", "oo", "ii", n=90), None), (102, "rana", None), (103, "12 34", None), (104, None, None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string").repartition(3)
+    names, table = language.learn(docs, lambda key: F.lit(True))
+    tally = {lang: collections.Counter() for lang in names}
+    for _, text, lang in rows:
+        if lang:
+            tally[lang].update(language.trigram_slots(text).tolist())
+    whole = {lang: sum(c.values()) + 0.5 * language.SLOTS for lang, c in tally.items()}
+    log = lambda slot, lang: math.log((tally[lang][slot] + 0.5) / whole[lang])
+    out = {r.doc_id: r for r in language.identify(docs, (names, table)).collect()}
+    for key, text, _ in rows:
+        counts = collections.Counter(language.trigram_slots(text or "").tolist())
+        if not counts:
+            assert (out[key].lang_pred, out[key].score, out[key].languages) == ("und", 0.0, [])
+            continue
+        share, _ = _plain_mixture({s: [log(s, n) for n in names] for s in counts}, counts)
+        ranked = sorted(range(3), key=lambda i: -share[i])
+        ranked = ranked[: max(1, sum(share[i] >= 0.1 for i in ranked))]
+        fits = []
+        for k in range(1, len(ranked) + 1):
+            some = [names[i] for i in ranked[:k]]
+            p, fit = _plain_mixture({s: [log(s, n) for n in some] for s in counts}, counts)
+            fits.append((fit - 5.0 * (k - 1) * math.log(sum(counts.values()) + 1), sorted(zip(p, some), reverse=True)))
+        best = max(fits, key=lambda f: f[0])[1]
+        assert out[key].lang_pred == best[0][1] and out[key].score == pytest.approx(best[0][0], abs=1e-3) and out[key].languages == [n for _, n in best]
+    assert out[100].languages == ["aa", "oo"] and len(out[101].languages) == 3 and out[102].lang_pred == "aa"
+
+
+def test_quality_posterior_by_brute_force(spark):
+    """Votes, EM and posterior against loops over documents."""
+    import random
+
+    rnd = random.Random(2)
+    rows = []
+    for i in range(60):
+        good = i % 3
+        line = lambda: " ".join(rnd.choice(["plain", "words", "in", "some", "order", "here", "and", "there"]) + str(rnd.randrange(200) if not good else "") for _ in range(12))
+        text = "\n".join(line() for _ in range(12 if good else 3))
+        rows.append((i, text if good else (text.upper() + " !! # $$ " * rnd.randrange(9)) * rnd.choice([1, 2])))
+    out = quality.judged(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    say = lambda x, good, bad: 0 if x is None else 1 if good(x) else -1 if bad(x) else 0
+    part = lambda a, b: a / b if b else None
+
+    def votes(r):
+        return (
+            say(r.n_words, lambda x: x >= 100, lambda x: x < 50), say(part(r.word_chars, r.n_words), lambda x: 3.5 <= x <= 6.0, lambda x: x < 3.0 or x > 6.3),
+            say(part(r.n_symbols, r.n_words), lambda x: x == 0, lambda x: x > 0.1), say(part(r.n_marks, r.word_chars), lambda x: x < 0.08, lambda x: x > 0.18),
+            say(part(r.n_capitals, r.word_chars), lambda x: x < 0.1, lambda x: x > 0.3), say(part(r.n_exclaims, r.n_words), lambda x: x < 0.02, lambda x: x > 0.2),
+            say(part(r.n_dup_lines, r.n_lines), lambda x: x == 0, lambda x: x > 0.3), say(part(r.n_repeat_words, r.n_words), lambda x: x < 0.1, lambda x: x > 0.3),
+        )
+
+    cast = [votes(r) for r in out]
+    assert cast == [tuple(r[f"v_{n}"] for n in quality.RULES) for r in out] and len(set(cast)) > 4
+    start = ({1: 0.8, 0: 0.15, -1: 0.05}, {1: 0.4, 0: 0.2, -1: 0.4})
+    odds, share = [[dict(start[0]), dict(start[1])] for _ in quality.RULES], 0.8
+
+    def chance(vote):
+        sides = [p * math.prod(o[i][v] for o, v in zip(odds, vote)) for i, p in ((0, share), (1, 1 - share))]
+        return sides[0] / sum(sides)
+
+    for _ in range(200):
+        soft = [chance(v) for v in cast]
+        moved = abs(sum(soft) / len(soft) - share)
+        share = min(max(sum(soft) / len(soft), 1e-6), 1 - 1e-6)
+        odds = [[
+            {v: (sum(p if i == 0 else 1 - p for p, vote in zip(soft, cast) if vote[j] == v) + 2 * start[i][v]) / (sum(p if i == 0 else 1 - p for p in soft) + 2) for v in (1, 0, -1)}
+            for i in (0, 1)] for j in range(len(odds))]
+        if moved < 1e-9:
+            break
+    for r, vote in zip(out, cast):
+        assert r.quality == pytest.approx(chance(vote), abs=1e-6)
+        assert r.kept == (not r.base_failed and chance(vote) >= 0.5)
+
+
 def test_scores(docs, empty, texts):
     out = ngramlm.score(docs, lambda key: columns.fold(key, 7) != 2, block_bytes=40_000, bucket_bytes=100_000, buckets=3).collect()
     words = lambda t: [*re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t)), "\n"]
