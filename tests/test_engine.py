@@ -105,10 +105,11 @@ def _stream(spark, path, *batches):
 def test_streams_drop_late_rows(spark, tmp_path):
     first = _events(spark, [(1, "2024-01-01 00:00:00", 1), (2, "2024-01-03 00:00:00", 1)])
     late = _events(spark, [(3, "2024-01-01 01:00:00", 1), (4, "2024-01-05 00:00:00", 1), (5, "2024-01-09 00:00:00", 1)])
-    stream = _stream(spark, str(tmp_path / "in"), first, late, _events(spark, [(6, "2024-01-19 00:00:00", 1)]))
+    # a row is late by the watermark of the batch before the last one, so one batch lies between
+    stream = _stream(spark, str(tmp_path / "in"), first, _events(spark, [(7, "2024-01-03 02:00:00", 1)]), late, _events(spark, [(6, "2024-01-19 00:00:00", 1)]))
     out = curvestream.drained(curvestream.windowed_cells(stream, late="1 hour")).collect()
     # the late row 3 is in no window; the last window is still open
-    assert sorted((r.begins.day, r.n) for r in out) == [(1, 1), (3, 1), (5, 1), (9, 1)]
+    assert sorted((r.begins.day, r.n) for r in out) == [(1, 1), (3, 2), (5, 1), (9, 1)]
 
 
 def test_moves_and_latest_rows(spark, tmp_path):
