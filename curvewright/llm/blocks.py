@@ -15,8 +15,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from curvewright.llm.columns import narrowed
-
 U64 = np.uint64
 MASK = (1 << 64) - 1
 
@@ -31,10 +29,12 @@ def count_of(size: int, each: int) -> int:
     return max(1, -(-size // each))
 
 
-def blocked(docs: DataFrame, blocks: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``block``, ``r`` (a hash of key and text), ``doc_id`` and ``text``; rows of one key spread by their texts, so no key makes a block of its own."""
+def blocked(docs: DataFrame, blocks: int, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:
+    """``block``, ``r`` (a hash of key and text), ``doc_id``, ``text`` and the columns ``carry`` as ``x0``, ``x1`` ...; rows of one key
+    spread by their texts, so no key makes a block of its own."""
+    rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text"), *(docs[c].alias(f"x{i}") for i, c in enumerate(carry)))
     r = F.xxhash64("doc_id", "text")
-    return narrowed(docs, id_col, text_col).select(F.pmod(r, F.lit(blocks)).cast("int").alias("block"), r.alias("r"), "doc_id", "text")
+    return rows.select(F.pmod(r, F.lit(blocks)).cast("int").alias("block"), r.alias("r"), "*")
 
 
 def pack(values: np.ndarray) -> bytes:

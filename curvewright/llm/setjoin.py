@@ -4,9 +4,10 @@ Two sets of Jaccard similarity ``s`` have equal minima under a random order with
 under orders of its own; sets that agree on a whole band are candidates. ``bands_for`` tunes the number of bands so that a
 pair at the threshold is a candidate with the probability wanted; pairs above it are so more often.
 
-Only components are asked for, so a group that shares a band need not be compared with itself entirely: its members are
-compared with one of them, twice with different leaders, and after that only members that are in different components.
-Every compared pair is verified on the whole sets.
+Only components are asked for, so a group that shares a band need not be compared with itself entirely. Its members are
+compared with one of them, the one that meets most others in all its groups, as the text that copies were made from does.
+Groups that are still in several components are dealt to pieces of bounded size, and two pieces at a time are compared
+in one row, as matrices of members; pairs of members are never rows. Every comparison is of whole sets and exact.
 """
 
 from __future__ import annotations
@@ -14,6 +15,7 @@ from __future__ import annotations
 from math import ceil, log
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -21,7 +23,7 @@ from curvewright.llm.blocks import U64, mixed
 from curvewright.llm.graph import components
 from curvewright.session import materialize
 
-BAND_ROWS = 4
+BAND_ROWS, PIECE = 4, 256
 STEP = U64(0x9E3779B97F4A7C15)
 
 
@@ -55,10 +57,12 @@ def distinct_sets(shingles: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray
 
 
 def candidates(bands: DataFrame) -> DataFrame:
-    """Of the rows ``key`` (band value), ``u``, ``m`` (a set and its size) those whose key another ``u`` has too."""
+    """Of the rows ``key`` (band value), ``u``, ``m`` (a set and its size) those whose key another ``u`` has too, with ``w``, how many
+    members all the set's groups have together."""
     # the least and the greatest tell, without collecting a group
-    shared = bands.groupBy("key").agg(F.min("u").alias("lo"), F.max("u").alias("hi")).where("lo < hi").select("key")
-    return materialize(bands.join(shared, "key").select("key", "u", "m"), "band-members")
+    shared = bands.groupBy("key").agg(F.min("u").alias("lo"), F.max("u").alias("hi"), F.count("*").alias("n")).where("lo < hi").select("key", "n")
+    members = materialize(bands.join(shared, "key").select("key", "u", "m", "n"), "band-groups")
+    return materialize(members.join(members.groupBy("u").agg(F.sum("n").alias("w")), "u").select("key", "u", "m", "w"), "band-members")
 
 
 def verified(pairs: DataFrame, sets_of, similarity: float) -> DataFrame:
@@ -70,28 +74,83 @@ def verified(pairs: DataFrame, sets_of, similarity: float) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").where(common >= similarity * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
-def links(members: DataFrame, sets_of, similarity: float, known: DataFrame | None = None, leaders: int = 2) -> DataFrame:
+def links(members: DataFrame, sets_of, similarity: float, known: DataFrame | None = None) -> DataFrame:
     """Verified pairs ``a``, ``b`` that join all alike candidates into their components, with the pairs already ``known``."""
-    found = known
-    for turn in range(leaders + 1):
-        now = members.withColumn("root", F.col("u"))
-        if found is not None:
-            roots = components(found, "a", "b")
-            now = members.join(roots, members.u == roots.node, "left").select("key", "u", "m", F.coalesce("root", "u").alias("root"))
-            apart = now.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
-            now = materialize(now.join(apart, "key"), "set-members-open")
-            if now.isEmpty():
-                return found
-        one = now.toDF("key", "a", "ma", "ra")
-        if turn < leaders:
-            lead = now.groupBy("key").agg(F.min(F.struct(F.xxhash64("u", F.lit(turn)).alias("h"), "u", "m", "root")).alias("l"))
-            met = one.join(lead.select("key", F.col("l.u").alias("b"), F.col("l.m").alias("mb"), F.col("l.root").alias("rb")), "key").where("ra <> rb")
-        else:
-            roots = now.select("key", "root").distinct()
-            apart = roots.toDF("key", "ra").join(roots.toDF("key", "rb"), "key").where("ra < rb")
-            met = apart.join(one, ["key", "ra"]).join(now.toDF("key", "b", "mb", "rb"), ["key", "rb"])
-        sized = F.least("ma", "mb") >= similarity * F.greatest("ma", "mb") - 1e-9
-        pairs = met.where(sized).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        more = materialize(verified(pairs, sets_of, similarity), "set-links")
-        found = more if found is None else found.unionByName(more)
-    return found
+    now = opened(members, known)
+    lead = now.groupBy("key").agg(F.min(F.struct((-F.col("w")).alias("first"), F.xxhash64("u").alias("h"), "u", "m", "root")).alias("l"))
+    met = now.join(lead, "key").where("root <> l.root AND least(m, l.m) >= {} * greatest(m, l.m)".format(similarity - 1e-9))
+    pairs = met.select(F.least("u", "l.u").alias("a"), F.greatest("u", "l.u").alias("b")).distinct()
+    more = materialize(verified(pairs, sets_of, similarity), "set-links")
+    found = more if known is None else known.unionByName(more)
+    rest = opened(members, found)
+    sets = sets_of(rest.select("u").distinct())
+    return found.unionByName(materialize(across(rest, sets, similarity), "set-links-across"))
+
+
+def opened(members: DataFrame, found: DataFrame | None) -> DataFrame:
+    """The members, with their components' ``root``, of the groups that have several components."""
+    now = members.withColumn("root", F.col("u"))
+    if found is not None:
+        roots = components(found, "a", "b")
+        now = members.join(roots, members.u == roots.node, "left").select("key", "u", "m", "w", F.coalesce("root", "u").alias("root"))
+    apart = now.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("n")).where("lo < hi").select("key", "n")
+    return materialize(now.join(apart, "key"), "set-members-open")
+
+
+def across(rest: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """Pairs that join the components of each group: members are dealt to pieces of about ``PIECE``, and two pieces are compared as matrices.
+
+    A row is two pieces, never a pair of members, and of the pairs found only those that join components leave it.
+    """
+    piece = F.pmod(F.xxhash64("u", F.lit("piece")), F.ceil(F.col("n") / PIECE)).alias("piece")
+    pieces = rest.select("key", piece, "u", "root").join(sets, "u").groupBy("key", "piece").agg(F.collect_list("u").alias("u"), F.collect_list("root").alias("r"), F.collect_list("s").alias("s"))
+    one, two = (pieces.toDF("key", f"p{i}", f"u{i}", f"r{i}", f"s{i}") for i in "ab")
+    alone = F.col("pa") == F.col("pb")
+    both = one.join(two, "key").where("pa <= pb").select("ua", "ra", "sa", *(F.when(~alone, F.col(c)).alias(c) for c in ("ub", "rb", "sb")))
+
+    def work(batches):
+        for batch in batches:
+            out = []
+            for i in range(batch.num_rows):
+                us, roots, lists = [], [], []
+                for at in (0, 3):
+                    if batch.column(at)[i].is_valid:
+                        us += batch.column(at)[i].as_py()
+                        roots += batch.column(at + 1)[i].as_py()
+                        lists += [x.values.to_numpy() for x in batch.column(at + 2)[i]]
+                if len(set(roots)) > 1:
+                    out += joining(us, roots, lists, similarity)
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
+
+    return both.mapInArrow(work, "a bigint, b bigint")
+
+
+def joining(us: list[int], roots: list[int], lists: list[np.ndarray], similarity: float, slab: int = 4096) -> list[tuple[int, int]]:
+    """Alike pairs of sets, as many as join the components of all that are alike; each list has distinct members."""
+    sizes = np.array([len(x) for x in lists], np.float32)
+    owner = np.repeat(np.arange(len(lists)), [len(x) for x in lists])
+    _, place, count = np.unique(np.concatenate(lists), return_inverse=True, return_counts=True)
+    shared = count[place] > 1  # what one set alone has is in no intersection
+    owner, place = owner[shared], np.unique(place[shared], return_inverse=True)[1]
+    common = np.zeros((len(lists), len(lists)), np.float32)
+    for at in range(0, int(place.max()) + 1 if len(place) else 0, slab):
+        held = (place >= at) & (place < at + slab)
+        has = np.zeros((len(lists), slab), np.float32)
+        has[owner[held], place[held] - at] = 1
+        common += has @ has.T
+    # in whole numbers, as the test on whole sets is made
+    alike = common.astype(np.float64) >= similarity * (sizes[:, None].astype(np.float64) + sizes[None, :] - common)
+    top: dict[int, int] = {}
+
+    def find(x):
+        while top.get(x, x) != x:
+            x = top[x]
+        return x
+
+    out = []
+    for i, j in np.argwhere(np.triu(alike, 1)):
+        x, y = find(roots[i]), find(roots[j])
+        if x != y:
+            top[max(x, y)] = min(x, y)
+            out.append((min(us[i], us[j]), max(us[i], us[j])))
+    return out

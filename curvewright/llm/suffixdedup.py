@@ -246,8 +246,10 @@ def window_minima(strings: np.ndarray, sizes: np.ndarray, keys: np.ndarray, leng
 def remove_repeats(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 50, gram: int = 24, hot: int = 1 << 14,
     block_bytes: int = 8 << 20, shard_bytes: int = 4 << 20, bucket_bytes: int = 128 << 20, buckets: int = 32, memory: int = 16 << 20,
+    carry: tuple[str, ...] = (),
 ) -> DataFrame:
-    """``doc_id``, ``r`` (hash of key and text), ``n_bytes``, ``spans`` (start and length of every maximal removed run) and ``kept`` bytes of every row.
+    """``doc_id``, ``n_bytes``, ``spans`` (start and length of every maximal removed run) and ``kept`` bytes of every row, and
+    its values of the columns ``carry`` as ``x0``, ``x1`` ....
 
     Blocks, shards and buckets each stand for so many bytes of text; there are ``buckets`` at least.
     """
@@ -256,7 +258,9 @@ def remove_repeats(
     blocks, shards = count_of(size, block_bytes), count_of(size, shard_bytes)
     buckets = max(buckets, count_of(size, bucket_bytes))
     bits = min(64, max(16, size.bit_length() + 6))
-    rows = blocked(docs.withColumn(id_col, docs[id_col].cast("bigint")), blocks, id_col, text_col)
+    rows = blocked(docs.withColumn(id_col, docs[id_col].cast("bigint")), blocks, id_col, text_col, carry)
+    also = [f for f in rows.schema if f.name[0] == "x"]
+    extra = [f.name for f in also]
 
     def send_anchors(table):
         block = Block(table, length, gram, bits)
@@ -323,10 +327,11 @@ def remove_repeats(
         return _table(out)
 
     def cut(texts, replies):
-        names = ["doc_id", "r", "n_bytes", "spans", "kept"]
+        names = ["doc_id", "n_bytes", "spans", "kept", *extra]
         span = pa.struct([("start", pa.int64()), ("length", pa.int64())])
         if not texts.num_rows:
-            return pa.Table.from_arrays([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.int64(), pa.list_(span), pa.binary())], names)
+            kinds = [texts.schema.field(c).type for c in extra]
+            return pa.Table.from_arrays([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.list_(span), pa.binary(), *kinds)], names)
         block = Block(texts, length, gram, bits)
         found = block.regions(verdicts(replies), shards)
         back = sorted((k, a) for kind, k, a in zip(*(replies.column(c).to_pylist() for c in ("kind", "bucket", "a"))) if kind == 1)
@@ -353,7 +358,7 @@ def remove_repeats(
         spans = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.StructArray.from_arrays([pa.array(begin - block.starts[of], pa.int64()), pa.array(end - begin, pa.int64())], ["start", "length"]))
         relax()
         kept = [block.data[a : a + s][~covered[a : a + s]].tobytes() for a, s in zip(block.starts.tolist(), block.sizes.tolist())]
-        return pa.Table.from_arrays([pa.array(block.ids, pa.int64()), texts.column("r").combine_chunks().take(pa.array(block.order)), pa.array(block.sizes, pa.int64()), spans, pa.array(kept, pa.binary())], names)
+        return pa.Table.from_arrays([pa.array(block.ids, pa.int64()), pa.array(block.sizes, pa.int64()), spans, pa.array(kept, pa.binary()), *(texts.column(c).take(pa.array(block.order)) for c in extra)], names)
 
     texts = rows.groupBy("block")
     anchors = texts.applyInArrow(send_anchors, SCHEMA)
@@ -361,7 +366,7 @@ def remove_repeats(
     regions = texts.cogroup(judged.groupBy("block")).applyInArrow(send_regions, SCHEMA)
     sorted_ = regions.groupBy("bucket").applyInArrow(sort_regions, SCHEMA)
     replies = judged.unionByName(sorted_)
-    return texts.cogroup(replies.groupBy("block")).applyInArrow(cut, "doc_id bigint, r bigint, n_bytes bigint, spans array<struct<start:bigint,length:bigint>>, kept binary")
+    return texts.cogroup(replies.groupBy("block")).applyInArrow(cut, ", ".join(["doc_id bigint, n_bytes bigint, spans array<struct<start:bigint,length:bigint>>, kept binary", *(f"{f.name} {f.dataType.simpleString()}" for f in also)]))
 
 
 def op3_suffix_array_dedup(spark, sf_dir):

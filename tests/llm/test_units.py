@@ -202,3 +202,26 @@ def test_no_regions_at_all():
 
     none = np.zeros(0, np.int64)
     assert len(suffixdedup.window_minima(np.zeros(0, np.uint8), none, none, 50, 1 << 20)) == 0
+
+
+def test_joining_pairs_of_matrices():
+    rng = np.random.default_rng(8)
+    base = rng.integers(0, 1 << 60, 300)
+    lists, sets = [], []
+    for i in range(40):
+        keep = base[(i % 3) * 100 : (i % 3) * 100 + 100]
+        some = np.concatenate([keep[rng.random(100) > rng.choice([0.02, 0.1, 0.2])], rng.integers(0, 1 << 60, rng.integers(0, 20))])
+        lists.append(np.unique(some))
+        sets.append(set(lists[-1].tolist()))
+    pairs = {(i, j) for i in range(40) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])}
+
+    def parts(links):
+        root = list(range(40))
+        for _ in range(40):
+            for i, j in links:
+                root[i] = root[j] = min(root[i], root[j])
+        return root
+
+    for slab in (16, 4096):
+        found = setjoin.joining(list(range(40)), list(range(40)), lists, 0.8, slab)
+        assert {(max(p), min(p)) for p in found} <= pairs and parts(found) == parts(pairs) and len(found) == 40 - len(set(parts(pairs)))
