@@ -23,8 +23,8 @@ LEAST_SHARE = 0.5
 #: Jaccard similarity of two documents' five-word shingles from which they are near-duplicates.
 SIMILARITY = 0.8
 
-#: Names that stages give to columns of their own.
-ROW, CUT = "__row", "__cut"
+#: The name that stages give to a column of their own.
+ROW = "__row"
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -62,11 +62,14 @@ def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
     A cut inside a character removes the rest of it, so texts stay valid. Rows of one key remove nothing from each other; a row
     without key is left whole and removes nothing.
     """
-    found = suffixdedup.remove_repeats(docs).where(F.size("spans") > 0)
-    text = F.try_validate_utf8(F.col("kept").cast("string"))
-    cut = found.select(F.col("r").alias(ROW), F.coalesce(text, F.regexp_replace(F.make_valid_utf8(F.col("kept").cast("string")), "�", "")).alias(CUT)).dropDuplicates([ROW])
-    joined = rowed(docs).join(cut, ROW, "left").withColumn("text", F.coalesce(CUT, "text")).where(F.trim(F.col("text")) != "")
-    return joined.withColumn("n_chars", F.char_length("text").cast("long")).select(*docs.columns)
+    others = [c for c in docs.columns if c not in ("doc_id", "text")]
+    found = suffixdedup.remove_repeats(docs, carry=tuple(others))
+    whole = F.col("kept").cast("string")
+    text = F.coalesce(F.try_validate_utf8(whole), F.regexp_replace(F.make_valid_utf8(whole), "\ufffd", ""))
+    held = found.select(F.col("doc_id").cast(docs.schema["doc_id"].dataType).alias("doc_id"), text.alias("text"), *(F.col(f"x{i}").alias(c) for i, c in enumerate(others)))
+    if "n_chars" in others:
+        held = held.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType))
+    return held.where(F.trim(F.col("text")) != "").select(*docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
