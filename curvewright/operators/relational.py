@@ -70,7 +70,7 @@ SHARED_SQL = {
     "aggregate_percentile": "SELECT c_mktsegment, round(median(c_acctbal), 6) AS mid FROM customer GROUP BY c_mktsegment",
     "aggregate_mode": "SELECT r_name, min(n_name) AS first_nation, max(n_name) AS last_nation FROM region JOIN nation ON n_regionkey = r_regionkey GROUP BY r_name",
     "window_distribution": "SELECT o_orderkey, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey)",
-    "functions_regexp": "SELECT page_id, regexp_extract(url, 'page=([0-9]+)', 1) AS page_no, levenshtein(left(url, 12), right(url, 12)) AS apart FROM pages",
+    "functions_regexp": "SELECT page_id, regexp_extract(url, 'page=([0-9]+)', 1) AS page_no, CAST(levenshtein(left(url, 12), right(url, 12)) AS BIGINT) AS apart FROM pages",
     "functions_interval": "SELECT o_orderkey, o_orderdate + INTERVAL '3' MONTH AS later, o_orderdate - INTERVAL '36' HOUR AS before FROM orders",
     "cell_histogram_do3": "SELECT CAST(floor(log2(greatest(n_chars, 1))) AS INTEGER) AS c0, lang, count(*) AS n FROM documents GROUP BY 1, 2",
 }

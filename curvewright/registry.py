@@ -296,7 +296,7 @@ def build() -> tuple[dict, dict]:
     add("stream_sliding", lambda s, d: curvestream.drained(curvestream.windowed_cells(curvestream.stream_events(s, d), 11, "2 days", slide="1 day"), "complete").groupBy("begins").agg(F.sum("n").alias("n")).withColumn("begins", F.col("begins").cast("timestamp_ntz")),
         "SELECT begins, count(*) AS n FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS begins FROM events) AS w GROUP BY begins")
     add("stream_near_sites", lambda s, d: curvestream.drained(curvestream.near_sites(curvestream.stream_events(s, d), s.createDataFrame(STREAM_SITES, "site_id long, s0 int, s1 int"), 4)),
-        f"SELECT event_id, site_id, CAST(abs(c0 - s0) + abs(c1 - s1) AS BIGINT) AS dist FROM ({grid.bound_sql('ev2')}) AS b, (VALUES {', '.join(map(str, STREAM_SITES))}) AS sites(site_id, s0, s1) WHERE abs(c0 - s0) + abs(c1 - s1) <= 4")
+        f"SELECT event_id, CAST(site_id AS BIGINT) AS site_id, CAST(abs(c0 - s0) + abs(c1 - s1) AS BIGINT) AS dist FROM ({grid.bound_sql('ev2')}) AS b, (VALUES {', '.join(map(str, STREAM_SITES))}) AS sites(site_id, s0, s1) WHERE abs(c0 - s0) + abs(c1 - s1) <= 4")
     add("stream_followed", lambda s, d: curvestream.drained(curvestream.followed(curvestream.stream_events(s, d, 4, "event_type = 'click'"), curvestream.stream_events(s, d, 4, "event_type = 'purchase'"), "6 HOURS", "40 days")),
         "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
     add("stream_append_compact", _append_compact, f"SELECT event_id, v FROM ({ev}) AS b")
