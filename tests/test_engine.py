@@ -131,6 +131,18 @@ def test_stream_joins(spark, tmp_path):
     assert [tuple(r) for r in pairs] == [(1, 3)]
 
 
+def test_near_sites_never_broadcasts_events(spark):
+    rows = [(i, f"2024-01-{1 + i % 20:02d} {i % 24:02d}:00:00", i * 7 % 50) for i in range(400)]
+    events, sites = _events(spark, rows), spark.createDataFrame([(10, 0, 4), (11, 30, 8), (12, -1, 3), (13, 470, 48)], "site_id long, s0 int, s1 int")
+    cells = [(r.event_id, r.c0, r.c1) for r in curvestream.encoded_events(events).collect()]
+    want = sorted((e, s, abs(x - a) + abs(y - b)) for e, x, y in cells for s, a, b in sites.collect() if abs(x - a) + abs(y - b) <= 9)
+    for most, join in ((100_000, "BroadcastHashJoin"), (1, "SortMergeJoin")):  # sites to all, or both sides shuffled
+        near = curvestream.near_sites(events, sites, 9, most)
+        plan = near._jdf.queryExecution().sparkPlan().toString()
+        assert join in plan and "BuildLeft" not in plan
+        assert sorted(tuple(r) for r in near.collect()) == want and want
+
+
 def test_append_and_compact(spark, tmp_path):
     rows = [(i, f"2024-01-{1 + i % 20:02d} {i % 24:02d}:00:00", i * 7 % 50) for i in range(400)]
     stream = _stream(spark, str(tmp_path / "in"), _events(spark, rows[:200]), _events(spark, rows[200:]))
