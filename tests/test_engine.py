@@ -91,6 +91,33 @@ def test_nearest_with_few_or_no_sites(spark):
         nearest.nearest_brute(q, s, max_sites=1)
 
 
+def _sites_and_queries(spark):
+    """Crowded cells, ties between cells, and coordinates that are null."""
+    q = spark.range(600).selectExpr("id", "cast(if(id % 50 = 0, null, id % 7 * 3) as int) c0", "cast(id % 11 * 2 as int) c1")
+    s = spark.range(90).selectExpr("1000 - id id", "cast(id % 5 * 5 as int) c0", "cast(id % 4 * 6 as int) c1")
+    return q.where("c0 IS NOT NULL"), s, q.where("c0 IS NULL")
+
+
+def _brute_rows(q, s, far):
+    sites = [tuple(r) for r in s.collect()]
+    return sorted((i, *min((far(abs(x - a), abs(y - b)), n) for n, a, b in sites)[::-1]) for i, x, y in q.collect())
+
+
+def _no_pair_rows(spark, found):
+    """The plan has no join of rows with rows by nested loops but with the one row that holds all sites."""
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    return "collect_list" in plan and plan.count("Join Cross") + plan.count("Join Inner\n") <= 1
+
+
+def test_brute_compares_cells_l1(spark):
+    q, s, odd = _sites_and_queries(spark)
+    found = nearest.nearest_brute(q, s)
+    assert sorted(tuple(r) for r in found.collect()) == _brute_rows(q, s, lambda x, y: x + y)
+    assert _no_pair_rows(spark, found)
+    assert nearest.nearest_brute(q, s.limit(0)).count() == 0
+    assert {(r.site_id, r.dist) for r in nearest.nearest_brute(odd, s).collect()} == {(911, None)}
+
+
 def _events(spark, rows):
     return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
 
