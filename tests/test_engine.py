@@ -118,6 +118,13 @@ def test_brute_compares_cells_l1(spark):
     assert {(r.site_id, r.dist) for r in nearest.nearest_brute(odd, s).collect()} == {(911, None)}
 
 
+def test_brute_compares_cells_l2sq(spark):
+    q, s, _ = _sites_and_queries(spark)
+    found = nearest.nearest_brute(q, s, "l2sq")
+    assert sorted(tuple(r) for r in found.collect()) == _brute_rows(q, s, lambda x, y: x * x + y * y)
+    assert _no_pair_rows(spark, found)
+
+
 def _events(spark, rows):
     return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
 
