@@ -125,6 +125,13 @@ def test_brute_compares_cells_l2sq(spark):
     assert _no_pair_rows(spark, found)
 
 
+def test_brute_compares_cells_linf(spark):
+    q, s, _ = _sites_and_queries(spark)
+    found = nearest.nearest_brute(q, s, "linf")
+    assert sorted(tuple(r) for r in found.collect()) == _brute_rows(q, s, lambda x, y: max(x, y))
+    assert _no_pair_rows(spark, found)
+
+
 def _events(spark, rows):
     return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
 
