@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 from curvewright.functions.columns import arrow_value, decode, encode, register_sql, value_column, wide_value
 from curvewright.functions.curves import CurveSpec, all_boxes, encode_arrays
-from curvewright.operators import layout, measures, nearest
+from curvewright.operators import layout, measures, nearest, relational
 from curvewright.plans import ranges
 from curvewright.streaming import curvestream
 
@@ -132,6 +132,31 @@ def test_brute_compares_cells_linf(spark):
     assert _no_pair_rows(spark, found)
 
 
+def test_distance_classes_lose_no_pair(spark):
+    q, s, odd = _sites_and_queries(spark)
+    far = q.limit(1).selectExpr("cast(5000 as bigint) id", "900 c0", "900 c1")
+    everyone = q.unionByName(odd).unionByName(far)
+    want = sorted(tuple(r) for r in relational.distance_join(everyone, s, 3).collect())
+    assert len(want) > 1000
+    rows = relational.distance_classes(everyone, s, 3).collect()
+    of = {part: {r.id: r for r in rows if r.part == part} for part in ("left", "right")}
+    pairs = {(r.id, r.class_id): r for r in rows if r.part == "pair"}
+    assert len(rows) == everyone.count() + s.count() + len(pairs) and len(pairs) < len(want) // 10
+    assert sorted((a.id, b.id, pairs[a.class_id, b.class_id].dist) for a in of["left"].values() for b in of["right"].values() if (a.class_id, b.class_id) in pairs) == want
+    for part, at in (("left", 0), ("right", 1)):
+        assert all(r.links == sum(w[at] == r.id for w in want) for r in of[part].values())
+    assert sum(r.links for r in pairs.values()) == len(want) and of["left"][5000].links == 0
+
+
+def test_distance_query_and_its_sql(spark):
+    duckdb = pytest.importorskip("duckdb")
+    one = duckdb.connect()
+    for table in ("customer", "supplier"):
+        one.execute(f"CREATE VIEW {table} AS SELECT * FROM '{SF}/{table}.parquet'")
+    rows = sorted(map(str, (tuple(r) for r in entry.queries()["distance_join_cu2_su2"](spark, SF).collect())))
+    assert rows == sorted(map(str, one.execute(entry.oracle_sql()["distance_join_cu2_su2"]).fetchall()))
+
+
 def _events(spark, rows):
     return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
 
