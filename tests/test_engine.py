@@ -157,6 +157,20 @@ def test_distance_query_and_its_sql(spark):
     assert rows == sorted(map(str, one.execute(entry.oracle_sql()["distance_join_cu2_su2"]).fetchall()))
 
 
+def test_arg_extremes_settle_ties(spark, tmp_path):
+    duckdb = pytest.importorskip("duckdb")
+    rows = [(i, i % 3, None if i % 9 == 0 else float(i * 7 % 4)) for i in range(200)] + [(i, 7, None) for i in (300, 301)]
+    customers = spark.createDataFrame(rows, "c_custkey long, c_nationkey int, c_acctbal double")
+    customers.coalesce(1).write.parquet(str(tmp_path / "customer.parquet"))
+    spark.read.parquet(f"{SF}/nation.parquet").write.parquet(str(tmp_path / "nation.parquet"))  # the text's column names contain this table's
+    of = {k: [(b, i) for i, n, b in rows if n == k and b is not None] for k in {r[1] for r in rows}}
+    want = sorted((k, max(v, key=lambda x: (x[0], -x[1]))[1] if v else None, min(v)[1] if v else None) for k, v in of.items())
+    assert sorted(tuple(r) for r in entry.queries()["aggregate_arg_extremes"](spark, str(tmp_path)).collect()) == want
+    one = duckdb.connect(config={"threads": 1})  # with several threads the SQL's own choice among equals changes from run to run
+    one.execute(f"CREATE VIEW customer AS SELECT * FROM '{tmp_path}/customer.parquet/*.parquet'")
+    assert sorted(one.execute(entry.oracle_sql()["aggregate_arg_extremes"]).fetchall()) == want
+
+
 def _events(spark, rows):
     return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
 
