@@ -6,6 +6,7 @@ from itertools import product
 import pytest
 
 import __spark_entry__ as entry
+from curvewright import registry
 from curvewright.functions.columns import arrow_value, decode, encode, register_sql, value_column, wide_value
 from curvewright.functions.curves import CurveSpec, all_boxes, encode_arrays
 from curvewright.operators import layout, measures, nearest, relational
@@ -171,6 +172,43 @@ def test_arg_extremes_settle_ties(spark, tmp_path):
     assert sorted(one.execute(entry.oracle_sql()["aggregate_arg_extremes"]).fetchall()) == want
 
 
+def test_clusters_of_occupied_cells(spark):
+    spec = CurveSpec("h", 2, 2)
+    for keep in ("c0 <> c1 OR c0 = 2", "c0 < 0", "true"):
+        points = spark.range(32).selectExpr("cast(id % 4 as int) c0", "cast(id div 4 % 4 as int) c1").where(keep)
+        held = set(encode_arrays(list(map(list, zip(*points.collect()))), spec).tolist()) if points.count() else set()
+        want = 0
+        for lo, hi in all_boxes(spec):
+            inside = encode_arrays(list(map(list, zip(*product(*(range(a, b + 1) for a, b in zip(lo, hi)))))), spec).tolist()
+            inside = held & set(inside)
+            want += sum(v + 1 not in inside for v in inside)
+        assert measures.avg_clusters(spark, spec, points=points).first().total == want
+    with pytest.raises(ValueError):
+        measures.avg_clusters(spark, spec, method="enumerate", points=points)
+
+
+CLUSTER_QUERIES = [
+    ("avg_clusters_h_2d_n1", "orders"),
+]
+
+
+@pytest.mark.parametrize("name,table", CLUSTER_QUERIES)
+def test_clusters_read_their_table(spark, tmp_path, name, table):
+    duckdb = pytest.importorskip("duckdb")
+    # half of the rows fill less than the grid, which a query that reads the table must notice
+    some = {"orders": "o_totalprice < 200000", "lineitem": "l_quantity < 25"}[table]
+    spark.read.parquet(f"{SF}/{table}.parquet").where(some).coalesce(1).write.parquet(str(tmp_path / f"{table}.parquet"))
+    found = {}
+    for folder, files in ((SF, f"{SF}/{table}.parquet"), (str(tmp_path), f"{tmp_path}/{table}.parquet/*.parquet")):
+        one = duckdb.connect()
+        one.execute(f"CREATE VIEW {table} AS SELECT * FROM '{files}'")
+        found[folder] = [tuple(r) for r in entry.queries()[name](spark, folder).collect()]
+        assert found[folder] == one.execute(entry.oracle_sql()[name]).fetchall()
+    spec, side = registry.CLUSTERS_ON_TABLES[name]
+    whole = tuple(measures.avg_clusters(spark, spec, side).first())
+    assert found[SF] == [whole] and found[str(tmp_path)][0][0] < whole[0]
+
+
 def _events(spark, rows):
     return spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id")
 
