@@ -190,6 +190,7 @@ def test_clusters_of_occupied_cells(spark):
 CLUSTER_QUERIES = [
     ("avg_clusters_h_2d_n1", "orders"),
     ("avg_clusters_h_2d_n2", "orders"),
+    ("avg_clusters_h_2d_n3", "orders"),
 ]
 
 
