@@ -194,6 +194,7 @@ CLUSTER_QUERIES = [
     ("avg_clusters_h_2d_n4", "orders"),
     ("avg_clusters_h_3d_n1", "lineitem"),
     ("avg_clusters_h_3d_n2", "lineitem"),
+    ("avg_clusters_h_3d_n2_closed_form", "lineitem"),
 ]
 
 
