@@ -195,6 +195,7 @@ CLUSTER_QUERIES = [
     ("avg_clusters_h_3d_n1", "lineitem"),
     ("avg_clusters_h_3d_n2", "lineitem"),
     ("avg_clusters_h_3d_n2_closed_form", "lineitem"),
+    ("avg_clusters_h_3d_n2_search", "lineitem"),
 ]
 
 
