@@ -197,6 +197,7 @@ CLUSTER_QUERIES = [
     ("avg_clusters_h_3d_n2_closed_form", "lineitem"),
     ("avg_clusters_h_3d_n2_search", "lineitem"),
     ("avg_clusters_h_4d_n2_shape3", "lineitem"),
+    ("avg_clusters_h_4d_n2_shape3_as_printed", "lineitem"),
 ]
 
 
