@@ -198,6 +198,7 @@ CLUSTER_QUERIES = [
     ("avg_clusters_h_3d_n2_search", "lineitem"),
     ("avg_clusters_h_4d_n2_shape3", "lineitem"),
     ("avg_clusters_h_4d_n2_shape3_as_printed", "lineitem"),
+    ("avg_clusters_h_4d_n2_shape3_closed_form", "lineitem"),
 ]
 
 
